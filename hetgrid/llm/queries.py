@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from hetgrid import _tokenizer_assets
 
-from hetgrid.llm import packing
+from hetgrid.llm import near_dedup, packing
 from hetgrid.llm.common import table
 
 
@@ -13,5 +13,13 @@ def op4_packing(spark, sf_dir):
     return packing.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))
 
 
-QUERIES = {"op4_packing": op4_packing}
+
+def op8_minhash_near_dedup(spark, sf_dir):
+    return near_dedup.near_duplicates(table(spark, sf_dir, "documents"), words=2)
+
+
+QUERIES = {
+    "op4_packing": op4_packing,
+    "op8_minhash_near_dedup": op8_minhash_near_dedup,
+}
 ORACLES: dict[str, str] = {}
