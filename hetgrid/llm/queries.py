@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from hetgrid import _tokenizer_assets
 
-from hetgrid.llm import near_dedup, packing
+from hetgrid.llm import near_dedup, packing, toxicity
 from hetgrid.llm.common import table
 
 
@@ -18,8 +18,14 @@ def op8_minhash_near_dedup(spark, sf_dir):
     return near_dedup.near_duplicates(table(spark, sf_dir, "documents"), words=2)
 
 
+def op10_toxicity(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return toxicity.classify(docs, table(spark, sf_dir, "labels")).drop("text")
+
+
 QUERIES = {
     "op4_packing": op4_packing,
     "op8_minhash_near_dedup": op8_minhash_near_dedup,
+    "op10_toxicity": op10_toxicity,
 }
 ORACLES: dict[str, str] = {}
