@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from hetgrid import _tokenizer_assets
 
-from hetgrid.llm import near_dedup, packing, toxicity
+from hetgrid.llm import near_dedup, packing, quality, toxicity
 from hetgrid.llm.common import table
 
 
@@ -14,6 +14,12 @@ def op4_packing(spark, sf_dir):
 
 
 
+def op5_quality_rules(spark, sf_dir):
+    judged = quality.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+    first = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept"]
+    return judged.select(*first, "anomaly")
+
+
 def op8_minhash_near_dedup(spark, sf_dir):
     return near_dedup.near_duplicates(table(spark, sf_dir, "documents"), words=2)
 
@@ -25,6 +31,7 @@ def op10_toxicity(spark, sf_dir):
 
 QUERIES = {
     "op4_packing": op4_packing,
+    "op5_quality_rules": op5_quality_rules,
     "op8_minhash_near_dedup": op8_minhash_near_dedup,
     "op10_toxicity": op10_toxicity,
 }
