@@ -4,10 +4,14 @@ from __future__ import annotations
 
 from hetgrid import _tokenizer_assets
 
-from hetgrid.llm import near_dedup, packing, quality, toxicity
+from hetgrid.llm import near_dedup, packing, quality, secrets, toxicity
 from hetgrid.llm.common import table
 
 
+def op2_secret_scan(spark, sf_dir):
+    return secrets.report(table(spark, sf_dir, "documents"))
+
+
 def op4_packing(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
     return packing.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))
@@ -30,6 +34,7 @@ def op10_toxicity(spark, sf_dir):
 
 
 QUERIES = {
+    "op2_secret_scan": op2_secret_scan,
     "op4_packing": op4_packing,
     "op5_quality_rules": op5_quality_rules,
     "op8_minhash_near_dedup": op8_minhash_near_dedup,
