@@ -12,6 +12,7 @@ are separate documents with sequences of their own; an empty table gives no rows
 
 from __future__ import annotations
 
+import re
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
@@ -25,7 +26,7 @@ from hetgrid.llm.common import cut
 MAX_TOKENS = 2048
 END_ID = 1
 #: Words whose ids a worker remembers; a full memory is emptied.
-REMEMBERED = 300_000
+REMEMBERED = 500_000
 #: Pieces in one numbering group, on average.
 GROUP_ROWS = 200_000
 
@@ -39,25 +40,62 @@ def _tokenizer(path: str):
     return Tokenizer.from_file(path)
 
 
-class WordIds(dict):
-    """Ids of blank-separated words as little-endian 32-bit bytes, remembered.
+# Characters whose normal form is themselves and whose small letter is one letter.
+PLAIN = re.compile("[\\x21-\\x7e\\xc0-\\xd6\\xd8-\\xf6\\xf8-\\u012f\\u0131-\\u017f]*")
+# The tokenizer's own split, over those characters after they are made small.
+SPLIT = re.compile("'s|'t|'re|'ve|'m|'ll|'d|[a-z\\xdf-\\xf6\\xf8-\\u017f]+|[0-9]|[^a-z0-9\\xdf-\\xf6\\xf8-\\u017f]+")
+
+
+def _byte_letters() -> list[str]:
+    """The byte-level alphabet: printable bytes stand for themselves, the others for 256 and up."""
+    shown = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+    spare = iter(range(256, 512))
+    return [chr(b) if b in shown else chr(next(spare)) for b in range(256)]
+
+
+class Remembered(dict):
+    """A memory of bytes by word, emptied when full; very long words are not kept."""
+
+    def keep(self, word: str, found: bytes) -> bytes:
+        if len(word) <= 64:
+            if len(self) >= REMEMBERED:
+                self.clear()
+            self[word] = found
+        return found
+
+
+class PartIds(Remembered):
+    """Ids of one part as the tokenizer splits words, from its merge model alone."""
+
+    def __init__(self, model):
+        super().__init__()
+        self.tokenize, self.letters = model.tokenize, _byte_letters()
+
+    def __missing__(self, part: str) -> bytes:
+        shown = part if part.isascii() else "".join([self.letters[b] for b in part.encode()])
+        return self.keep(part, b"".join([t.id.to_bytes(4, "little") for t in self.tokenize(shown)]))
+
+
+class WordIds(Remembered):
+    """Ids of blank-separated words as little-endian 32-bit bytes.
 
     Blanks always separate tokens in this tokenizer and no normalisation rule reaches over a
-    blank, so a text's ids are those of its words one after another.
+    blank, so a text's ids are those of its words one after another.  Words of plain letters and
+    signs are split here and their parts remembered; any other word, and all that may hold a
+    special token, goes through the whole tokenizer.
     """
 
     def __init__(self, path: str):
         super().__init__()
-        self.encode = _tokenizer(path).encode
+        tokenizer = _tokenizer(path)
+        self.encode, self.parts = tokenizer.encode, PartIds(tokenizer.model)
 
     def __missing__(self, word: str) -> bytes:
-        if len(self) >= REMEMBERED:
-            self.clear()
+        if PLAIN.fullmatch(word) and "<|" not in word:
+            parts = self.parts
+            return self.keep(word, b"".join([parts[p] for p in SPLIT.findall(word.lower())]))
         ids = self.encode(word, add_special_tokens=False).ids
-        found = b"".join(i.to_bytes(4, "little") for i in ids)
-        if len(word) <= 64:
-            self[word] = found
-        return found
+        return self.keep(word, b"".join([i.to_bytes(4, "little") for i in ids]))
 
     def of(self, text: str | None) -> bytes:
         if not text:
