@@ -6,8 +6,7 @@ band are candidates.  A candidate pair's signatures are compared batch by batch,
 as soon as the posterior probability of reaching the threshold falls under the chosen miss
 probability; survivors are confirmed on the full sets.
 
-Candidates are drawn in two rounds.  First every member of a band meets the band's smallest
-member only, so a group of n near copies gives n - 1 pairs.  After those links are joined into
+Candidates are drawn in two rounds.  First every member of a band meets the band's smallest member only, so a group of n near copies gives n - 1 pairs.  After those links are joined into
 components, members of one band that still lie in different components meet each other; pairs
 inside a component cannot change the result and are never made.
 
@@ -28,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hetgrid.llm.common import components, cut
+from hetgrid.llm.common import batches_of, components, cut
 
 WORDS = 5
 PERCENT = 80
@@ -36,6 +35,10 @@ BANDS, ROWS = 25, 5
 #: Hashes compared at a time, and the chance of losing a pair at the threshold that each look may take.
 BATCH, MISS = 25, 1e-6
 SEED = 20240131
+#: Shingles in a block of sets and columns in a slice of its incidence matrix.
+BLOCK, SLICE = 60_000, 4096
+#: Arrow batches: rows with texts, pairs with two sets, and pairs of blocks.
+TEXT_ROWS, SET_ROWS, BLOCK_ROWS = 2000, 500, 16
 REMEMBERED = 400_000
 MASK = (1 << 64) - 1
 
@@ -152,22 +155,29 @@ def plausible(pairs: DataFrame, signs: DataFrame, percent: int, miss: float, ban
     one = signs.select(F.col("doc_id").alias("a"), F.col("sig").alias("sig_a"), F.col("n_shingles").alias("n_a"))
     two = signs.select(F.col("doc_id").alias("b"), F.col("sig").alias("sig_b"), F.col("n_shingles").alias("n_b"))
     near = 100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b")
-    both = pairs.join(one, "a").join(two, "b").where(near)
+    both = pairs.hint("merge").join(one, "a").hint("merge").join(two, "b").where(near)
     return both.select("a", "b", "sig_a", "sig_b").mapInPandas(look, "a long, b long")
 
 
-def confirm(pairs: DataFrame, docs: DataFrame, words: int, percent: int) -> DataFrame:
-    """Pairs whose full sets reach the threshold: ``100 * intersection >= percent * union``.
-
-    Only texts named by a pair are turned into sets.  The sets travel as bytes; a hot partner is
-    split by the skew handling of the joins.
-    """
+def full_sets(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
+    """``(doc_id, n, found)``: the sorted shingle hashes, as bytes, of the documents in ``wanted``."""
 
     def to_sets(batches):
         known = WordHash()
         for batch in batches:
-            made = [shingles(text, words, known).tobytes() for text in batch["text"]]
-            yield pd.DataFrame({"doc_id": batch["doc_id"], "found": made})
+            made = [shingles(text, words, known) for text in batch["text"]]
+            yield pd.DataFrame({"doc_id": batch["doc_id"], "n": [len(m) for m in made], "found": [m.tobytes() for m in made]})
+
+    texts = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
+    texts = texts.join(wanted.select("doc_id").distinct().hint("merge"), "doc_id", "left_semi")
+    return texts.mapInPandas(to_sets, "doc_id long, n long, found binary").where("n > 0")
+
+
+def confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Pairs whose full sets reach the threshold: ``100 * intersection >= percent * union``.
+
+    A hot partner is split by the skew handling of the joins.
+    """
 
     def compare(batches):
         for batch in batches:
@@ -178,12 +188,89 @@ def confirm(pairs: DataFrame, docs: DataFrame, words: int, percent: int) -> Data
                 keep.append(100 * shared >= percent * (len(one) + len(two) - shared))
             yield batch.loc[keep, ["a", "b"]]
 
-    named = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    texts = docs.select("doc_id", "text").join(named, "doc_id", "left_semi")
-    sets = cut(texts.mapInPandas(to_sets, "doc_id long, found binary"), "sets")
     one = sets.select(F.col("doc_id").alias("a"), F.col("found").alias("set_a"))
     two = sets.select(F.col("doc_id").alias("b"), F.col("found").alias("set_b"))
-    return pairs.join(one, "a").join(two, "b").mapInPandas(compare, "a long, b long").distinct()
+    return pairs.hint("merge").join(one, "a").hint("merge").join(two, "b").mapInPandas(compare, "a long, b long").distinct()
+
+
+def shared_counts(one: list[np.ndarray], two: list[np.ndarray]) -> np.ndarray:
+    """Sizes of all intersections of two lists of sorted sets, by products of slices of incidence matrices."""
+    out = np.zeros((len(one), len(two)), np.float32)
+    left, right = np.concatenate(one), np.concatenate(two)
+    common = np.intersect1d(left, right)
+    if not len(common):
+        return out.astype(np.int64)
+
+    def placed(sets, flat):
+        row = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+        spot = np.minimum(np.searchsorted(common, flat), len(common) - 1)
+        real = common[spot] == flat
+        order = np.argsort(spot[real], kind="stable")
+        return row[real][order], spot[real][order]
+
+    (r1, c1), (r2, c2) = placed(one, left), placed(two, right)
+    for low in range(0, len(common), SLICE):
+        high = min(low + SLICE, len(common))
+        dense = []
+        for n, r, c in ((len(one), r1, c1), (len(two), r2, c2)):
+            i, j = np.searchsorted(c, (low, high))
+            m = np.zeros((n, high - low), np.float32)
+            m[r[i:j], c[i:j] - low] = 1
+            dense.append(m)
+        out += dense[0] @ dense[1].T
+    return out.round().astype(np.int64)
+
+
+def across(members: DataFrame, labels: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links between members of one band that lie in different components.
+
+    ``members`` has ``(key, doc_id, keys)``.  In each band that several components share, the
+    documents outside its largest component are laid in blocks against all its members; a block
+    holds about ``BLOCK`` shingles, so its size does not grow with the band.  Two documents that
+    share several bands are compared in the first of them only.
+    """
+    labelled = members.hint("merge").join(labels.select(F.col("v").alias("doc_id"), "p").hint("merge"), "doc_id", "left")
+    labelled = labelled.select("key", "doc_id", F.coalesce("p", "doc_id").alias("comp"))
+    shares = labelled.groupBy("key", "comp").agg(F.count("*").alias("many"))
+    ruling = shares.groupBy("key").agg(F.max_by("comp", F.struct("many", "comp")).alias("main"), F.count("*").alias("comps"))
+    ruling = ruling.where("comps > 1").select("key", "main")
+    torn = labelled.hint("merge").join(ruling.hint("merge"), "key")
+    wide = cut(
+        torn.hint("merge").join(sets.hint("merge"), "doc_id").select("key", "doc_id", "comp", (F.col("comp") != F.col("main")).alias("outer"), "n", "found"),
+        "torn",
+    )
+    keys = cut(wide.select("doc_id", "key").groupBy("doc_id").agg(F.sort_array(F.collect_set("key")).alias("keys")), "keys")
+    sizes = wide.groupBy("key").agg(
+        F.ceil(F.sum("n") / BLOCK).alias("cols"), F.ceil(F.sum(F.when(F.col("outer"), F.col("n"))) / BLOCK).alias("rows")
+    )
+    dealt = wide.hint("merge").join(keys.hint("merge"), "doc_id").join(sizes, "key")
+
+    def packed(df: DataFrame, name: str, into: str) -> DataFrame:
+        spot = F.pmod(F.xxhash64("doc_id"), F.col(into)).cast("int").alias("_block")
+        rows = df.select("key", spot, F.struct("doc_id", "comp", "outer", "found", "keys").alias("x"))
+        lists = rows.groupBy("key", "_block").agg(F.collect_list("x").alias("x"))
+        parts = [F.col("x").getField(c).alias(f"{name}_{c}") for c in ("doc_id", "comp", "outer", "found", "keys")]
+        return lists.select("key", *parts)
+
+    def compare(batches):
+        for batch in batches:
+            for row in batch.itertuples(index=False):
+                one = [np.frombuffer(x, np.uint64) for x in row.l_found]
+                two = [np.frombuffer(x, np.uint64) for x in row.r_found]
+                n1, n2 = np.array([len(x) for x in one]), np.array([len(x) for x in two])
+                shared = shared_counts(one, two)
+                hit = 100 * shared >= percent * (n1[:, None] + n2[None, :] - shared)
+                hit &= np.asarray(row.l_comp)[:, None] != np.asarray(row.r_comp)[None, :]
+                found = [(int(row.l_doc_id[i]), int(row.r_doc_id[j])) for i, j in np.argwhere(hit) if _first_shared(row.l_keys[i], row.r_keys[j]) == row.key]
+                yield pd.DataFrame(found, columns=["a", "b"], dtype="int64")
+
+    left, right = packed(dealt.where("outer"), "l", "rows"), packed(dealt, "r", "cols")
+    return left.hint("merge").join(right.hint("merge"), "key").mapInPandas(compare, "a long, b long")
+
+
+def _first_shared(one, two) -> int | None:
+    """The smallest band key that two documents share."""
+    return min(set(map(int, one)) & set(map(int, two)), default=None)
 
 
 def near_duplicates(
@@ -195,10 +282,12 @@ def near_duplicates(
     miss: float = MISS,
 ) -> DataFrame:
     """``(doc_id, n_shingles, component_id, kept)`` for every row of ``docs``."""
-    signed = cut(sign(docs, words, bands, rows), "signed")
+    spark = docs.sparkSession
+    with batches_of(spark, TEXT_ROWS):
+        signed = cut(sign(docs, words, bands, rows), "signed")
     named = signed.where("set_hi is not null and doc_id is not null")
     firsts = named.groupBy("set_hi", "set_lo").agg(F.min("doc_id").alias("first"))
-    named = named.join(firsts, ["set_hi", "set_lo"])
+    named = named.hint("merge").join(firsts.hint("merge"), ["set_hi", "set_lo"])
     copies = named.where("doc_id <> first").select(F.col("doc_id").alias("a"), F.col("first").alias("b"))
     signs = cut(named.where("doc_id = first").select("doc_id", "n_shingles", "sig", "keys"), "signs")
 
@@ -206,28 +295,20 @@ def near_duplicates(
     spread = signs.select("doc_id", F.explode("keys").alias("key"))
     heads = spread.groupBy("key").agg(F.min("doc_id").alias("head"), F.max("doc_id").alias("tail"))
     heads = heads.where("head <> tail").select("key", "head")
-    members = cut(spread.join(heads, "key"), "members")
-    star = cut(members.where("doc_id <> head").select(F.col("doc_id").alias("a"), F.col("head").alias("b")).distinct(), "star")
+    members = cut(spread.hint("merge").join(heads.hint("merge"), "key"), "members")
+    star = members.where("doc_id <> head").select(F.col("doc_id").alias("a"), F.col("head").alias("b")).distinct()
     seen = cut(plausible(star, signs, percent, miss, bands, rows), "plausible")
-    links = confirm(seen, docs, words, percent).unionByName(copies)
-    linked = cut(links, "links")
+    with batches_of(spark, TEXT_ROWS):
+        sets = cut(full_sets(docs, members, words), "sets")
+    with batches_of(spark, SET_ROWS):
+        linked = cut(confirm(seen, sets, percent).unionByName(copies), "links")
 
     labels = components(linked)
-    labelled = members.join(labels.select(F.col("v").alias("doc_id"), "p"), "doc_id", "left")
-    labelled = labelled.select("key", "doc_id", F.coalesce("p", "doc_id").alias("comp"))
-    torn = labelled.groupBy("key").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low <> high")
-    rest = cut(labelled.join(torn.select("key"), "key"), "torn")
-    two = rest.select("key", F.col("doc_id").alias("b"), F.col("comp").alias("comp_b"))
-    across = rest.withColumnRenamed("doc_id", "a").join(two, "key").where("comp < comp_b").select("a", "b")
-    star_pairs = star.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
-    across = across.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-    across = cut(across.join(star_pairs, ["a", "b"], "left_anti"), "across")
-    if not across.isEmpty():
-        more = cut(plausible(across, signs, percent, miss, bands, rows), "plausible")
-        more = cut(confirm(more, docs, words, percent), "links")
-        if not more.isEmpty():
-            labels = components(linked.unionByName(more))
-
-    out = signed.select("doc_id", "n_shingles").join(labels.select(F.col("v").alias("doc_id"), "p"), "doc_id", "left")
+    with batches_of(spark, BLOCK_ROWS):
+        more = cut(across(members.select("key", "doc_id"), labels, sets, percent), "links")
+    if not more.isEmpty():
+        labels = components(linked.unionByName(more))
+
+    out = signed.select("doc_id", "n_shingles").hint("merge").join(labels.select(F.col("v").alias("doc_id"), "p").hint("merge"), "doc_id", "left")
     out = out.select("doc_id", "n_shingles", F.coalesce("p", "doc_id").alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
