@@ -4,10 +4,14 @@ from __future__ import annotations
 
 from hetgrid import _tokenizer_assets
 
-from hetgrid.llm import near_dedup, packing, quality, secrets, toxicity
+from hetgrid.llm import line_dedup, near_dedup, packing, quality, secrets, toxicity
 from hetgrid.llm.common import table
 
 
+def op1_line_dedup(spark, sf_dir):
+    return line_dedup.judge_lines(table(spark, sf_dir, "documents")).drop("mark")
+
+
 def op2_secret_scan(spark, sf_dir):
     return secrets.report(table(spark, sf_dir, "documents"))
 
@@ -34,6 +38,7 @@ def op10_toxicity(spark, sf_dir):
 
 
 QUERIES = {
+    "op1_line_dedup": op1_line_dedup,
     "op2_secret_scan": op2_secret_scan,
     "op4_packing": op4_packing,
     "op5_quality_rules": op5_quality_rules,
