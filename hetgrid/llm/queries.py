@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from hetgrid import _tokenizer_assets
 
-from hetgrid.llm import line_dedup, near_dedup, packing, quality, secrets, toxicity
+from hetgrid.llm import line_dedup, near_dedup, packing, piece_sampling, quality, secrets, toxicity
 from hetgrid.llm.common import table
 
 
@@ -32,6 +32,11 @@ def op8_minhash_near_dedup(spark, sf_dir):
     return near_dedup.near_duplicates(table(spark, sf_dir, "documents"), words=2)
 
 
+def op9_piece_sampling(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    return piece_sampling.sample_segmentations(docs, _tokenizer_assets.path("piece_bpe_32k.model"), with_ids=False)
+
+
 def op10_toxicity(spark, sf_dir):
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     return toxicity.classify(docs, table(spark, sf_dir, "labels")).drop("text")
@@ -43,6 +48,7 @@ QUERIES = {
     "op4_packing": op4_packing,
     "op5_quality_rules": op5_quality_rules,
     "op8_minhash_near_dedup": op8_minhash_near_dedup,
+    "op9_piece_sampling": op9_piece_sampling,
     "op10_toxicity": op10_toxicity,
 }
 ORACLES: dict[str, str] = {}
