@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from hetgrid import _tokenizer_assets
 
-from hetgrid.llm import line_dedup, near_dedup, packing, piece_sampling, quality, secrets, toxicity
+from hetgrid.llm import licenses, line_dedup, near_dedup, packing, piece_sampling, quality, secrets, tool_calls, toxicity
 from hetgrid.llm.common import table
 
 
@@ -28,6 +28,15 @@ def op5_quality_rules(spark, sf_dir):
     return judged.select(*first, "anomaly")
 
 
+def op6_tool_call_linking(spark, sf_dir):
+    calls, results = tool_calls.from_messages(table(spark, sf_dir, "conversations"))
+    return tool_calls.link(calls, results, tool_calls.schema_table(spark))
+
+
+def op7_license_scan(spark, sf_dir):
+    return licenses.match(table(spark, sf_dir, "documents"), licenses.notices(spark))
+
+
 def op8_minhash_near_dedup(spark, sf_dir):
     return near_dedup.near_duplicates(table(spark, sf_dir, "documents"), words=2)
 
@@ -47,6 +56,8 @@ QUERIES = {
     "op2_secret_scan": op2_secret_scan,
     "op4_packing": op4_packing,
     "op5_quality_rules": op5_quality_rules,
+    "op6_tool_call_linking": op6_tool_call_linking,
+    "op7_license_scan": op7_license_scan,
     "op8_minhash_near_dedup": op8_minhash_near_dedup,
     "op9_piece_sampling": op9_piece_sampling,
     "op10_toxicity": op10_toxicity,
