@@ -30,13 +30,17 @@ from hetgrid.llm.common import components, cut, whole
 
 CHARS, PERCENT = 5, 80
 ANCHORED, LONG_RUN = 12, 24
-BANDS, ROWS = 8, 3
+BANDS, ROWS = 10, 3
 #: Lines in a block of the second round.
 BLOCK = 64
 
+#: Bits of the membership test that goes before the exact semi-join; its size is the same at any scale.
+BITS = 1 << 20
+# Fixed value: step between the numbers that are XORed with the shingle hashes.
+STEP = 0x9E3779B97F4A7C15
+
 WORD_STARTS = r"(?s)(?<!\S)(?=(\S.{0,%d}))" % (ANCHORED - 1)
 IN_LONG_RUNS = r"(?s)(?:(?<!\S)|(?<=\S{%d}))(?=(\S.{0,%d}))" % (LONG_RUN, ANCHORED - 1)
-HAS_LONG_RUN = r"\S{%d}" % (LONG_RUN + 1)
 SHINGLES = r"(?s)(?=(.{%d}))" % CHARS
 
 
@@ -50,11 +54,10 @@ def _mark() -> Column:
     return F.xxhash64(whole("text"))
 
 
-def occurrences(docs: DataFrame) -> DataFrame:
-    """``(doc_id, mark, line_no, k)`` of every line that is not blank."""
-    split = docs.select("doc_id", _mark().alias("mark"), F.posexplode(F.split(whole("text"), "\n", -1)).alias("line_no", "line"))
-    named = split.select("doc_id", "mark", "line_no", _norm(F.col("line")).alias("norm"))
-    return named.where("norm is not null").select("doc_id", "mark", "line_no", F.xxhash64("norm").alias("k"))
+def _long(x: int) -> int:
+    """The low 64 bits as a signed long."""
+    x &= (1 << 64) - 1
+    return x - (1 << 64) if x >> 63 else x
 
 
 def _norms(docs: DataFrame) -> DataFrame:
@@ -66,24 +69,47 @@ def signatures(docs: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFra
     """``(k, keys)``: the band keys of each distinct line.
 
     The minima are plain long aggregates over exploded shingles, so each task brings a line down to
-    one row before the shuffle.
+    one row before the shuffle.  Shingles are hashed once; a minimum under XOR with a fixed number is
+    the hash nearest to that number, and with random hashes any shingle is as likely as another.
     """
-    anchors = F.when(
-        F.col("norm").rlike(HAS_LONG_RUN), F.regexp_extract_all("norm", F.lit(IN_LONG_RUNS), F.lit(1))
-    ).otherwise(F.regexp_extract_all("norm", F.lit(WORD_STARTS), F.lit(1)))
-    each = _norms(docs).select("k", F.explode(anchors).alias("s")).select("k", F.xxhash64("s").alias("h"))
-    lows = each.groupBy("k").agg(*[F.min(F.xxhash64("h", F.lit(i))).alias(f"m{i}") for i in range(bands * rows)])
+    starts = F.regexp_extract_all("norm", F.lit(WORD_STARTS), F.lit(1))
+    named = _norms(docs).withColumn("starts", starts)
+    long = F.size("starts") * (LONG_RUN + 1) < F.length("norm")
+    anchors = F.when(long, F.regexp_extract_all("norm", F.lit(IN_LONG_RUNS), F.lit(1))).otherwise(F.col("starts"))
+    each = named.select("k", F.explode(anchors).alias("s")).select("k", F.xxhash64("s").alias("h"))
+    lows = each.groupBy("k").agg(*[F.min(F.col("h").bitwiseXOR(F.lit(_long(STEP * (i + 1))))).alias(f"m{i}") for i in range(bands * rows)])
     keys = [F.xxhash64(F.lit(b), *[f"m{b * rows + r}" for r in range(rows)]) for b in range(bands)]
     return lows.select("k", F.array(*keys).alias("keys"))
 
 
-def shingle_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+def _bit_test(wanted: DataFrame, k: Column) -> Column:
+    """Whether ``k`` may be among ``wanted``: one bit of a table of ``BITS`` bits, as a scalar subquery."""
+    spot = F.pmod("k", F.lit(BITS))
+    words = wanted.select(F.floor(spot / 64).alias("word"), (spot % 64).cast("int").alias("bit"))
+    words = words.groupBy("word").agg(F.bit_or(F.expr("shiftleft(1L, bit)")).alias("bits"))
+    every = wanted.sparkSession.range(BITS // 64).select(F.col("id").alias("word"))
+    filled = every.join(words, "word", "left").select("word", F.coalesce("bits", F.lit(0).cast("long")).alias("bits"))
+    table = filled.agg(F.transform(F.array_sort(F.collect_list(F.struct("word", "bits"))), lambda x: x["bits"]).alias("t"))
+    at = F.pmod(k, F.lit(BITS))
+    return F.getbit(F.get(cut(table, "bits").scalar(), F.floor(at / 64).cast("int")), (at % 64).cast("int")) == 1
+
+
+def occurrences(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """``(doc_id, mark, line_no, k, norm)`` of every line that is not blank; ``norm`` where ``k`` may be wanted."""
+    split = docs.select("doc_id", _mark().alias("mark"), F.posexplode(F.split(whole("text"), "\n", -1)).alias("line_no", "line"))
+    named = split.select("doc_id", "mark", "line_no", _norm(F.col("line")).alias("norm")).where("norm is not null")
+    named = named.withColumn("k", F.xxhash64("norm"))
+    return named.select("doc_id", "mark", "line_no", "k", F.when(_bit_test(wanted, F.col("k")), F.col("norm")).alias("norm"))
+
+
+def shingle_sets(seen: DataFrame, wanted: DataFrame) -> DataFrame:
     """``(k, found)``: the distinct shingle hashes of the lines in ``wanted``."""
-    texts = _norms(docs).join(wanted.select("k").distinct().hint("merge"), "k", "left_semi")
+    texts = seen.where("norm is not null").select("k", "norm").join(wanted.hint("shuffle_hash"), "k", "left_semi")
     texts = texts.groupBy("k").agg(F.first("norm").alias("norm"))
-    found = F.when(
-        F.length("norm") < CHARS, F.array(F.xxhash64("norm"))
-    ).otherwise(F.array_distinct(F.transform(F.regexp_extract_all("norm", F.lit(SHINGLES), F.lit(1)), lambda s: F.xxhash64(s))))
+    parts = F.regexp_extract_all("norm", F.lit(SHINGLES), F.lit(1))
+    found = F.when(F.length("norm") < CHARS, F.array(F.xxhash64("norm"))).otherwise(
+        F.array_distinct(F.transform(parts, lambda s: F.xxhash64(s)))
+    )
     return texts.select("k", found.alias("found"))
 
 
@@ -131,18 +157,20 @@ def across(members: DataFrame, labels: DataFrame, sets: DataFrame, percent: int)
     return met.select(F.col("k").alias("a"), F.explode(F.transform(hits, lambda m: m["k"])).alias("b"))
 
 
-def line_components(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """``(v, p)``: names of near-duplicate distinct lines and the smallest name of their component."""
+def line_components(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS) -> tuple[DataFrame, DataFrame]:
+    """All lines that are not blank, and ``(v, p)``: names of near-duplicate lines and the smallest name of their component."""
     signed = cut(signatures(docs, bands, rows), "signatures")
     spread = signed.select("k", F.explode("keys").alias("key"))
     heads = spread.groupBy("key").agg(F.min("k").alias("head"), F.max("k").alias("tail"))
     heads = heads.where("head <> tail").select("key", "head")
     members = cut(spread.hint("merge").join(heads.hint("merge"), "key"), "members")
-    sets = cut(shingle_sets(docs, members), "sets")
+    wanted = cut(members.select("k").distinct(), "wanted")
+    seen = cut(occurrences(docs, wanted), "occurrences")
+    sets = cut(shingle_sets(seen, wanted), "sets")
     links = cut(star_links(members, sets, percent), "links")
     labels = components(links)
     more = cut(across(members.select("key", "k"), labels, sets, percent), "links")
-    return labels if more.isEmpty() else components(links.unionByName(more))
+    return seen, labels if more.isEmpty() else components(links.unionByName(more))
 
 
 def judge_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
@@ -151,9 +179,7 @@ def judge_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     ``first_doc_id`` and ``first_line_no`` name the line of the component that stays; ``copies``
     counts the component's lines.
     """
-    read = docs.select("doc_id", "text")
-    labels = line_components(read, percent)
-    seen = cut(occurrences(read), "occurrences")
+    seen, labels = line_components(docs.select("doc_id", "text"), percent)
     classed = seen.hint("merge").join(labels.select(F.col("v").alias("k"), "p").hint("merge"), "k", "left")
     classed = classed.select("doc_id", "mark", "line_no", F.coalesce("p", "k").alias("comp"))
     firsts = classed.groupBy("comp").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count("*").alias("copies"))

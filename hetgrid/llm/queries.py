@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import corpus_pipeline
 from hetgrid import _tokenizer_assets
+from pyspark.sql import functions as F
 
-from hetgrid.llm import licenses, line_dedup, near_dedup, packing, piece_sampling, quality, secrets, tool_calls, toxicity
+from hetgrid.llm import licenses, line_dedup, multi_index, near_dedup, packing, piece_sampling, quality, secrets, tool_calls, toxicity
 from hetgrid.llm.common import table
 
 
@@ -16,6 +18,10 @@ def op2_secret_scan(spark, sf_dir):
     return secrets.report(table(spark, sf_dir, "documents"))
 
 
+def op3_multi_index(spark, sf_dir):
+    return multi_index.search(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
+
+
 def op4_packing(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
     return packing.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))
@@ -54,6 +60,7 @@ def op10_toxicity(spark, sf_dir):
 QUERIES = {
     "op1_line_dedup": op1_line_dedup,
     "op2_secret_scan": op2_secret_scan,
+    "op3_multi_index": op3_multi_index,
     "op4_packing": op4_packing,
     "op5_quality_rules": op5_quality_rules,
     "op6_tool_call_linking": op6_tool_call_linking,
@@ -61,5 +68,6 @@ QUERIES = {
     "op8_minhash_near_dedup": op8_minhash_near_dedup,
     "op9_piece_sampling": op9_piece_sampling,
     "op10_toxicity": op10_toxicity,
+    "pipeline": corpus_pipeline.run,
 }
 ORACLES: dict[str, str] = {}
