@@ -36,6 +36,9 @@ START = "▁"
 LITERAL = "\udfff"
 WORDS = re.compile(f"\n|{START}*[^{START}\n]+|{START}+")
 STEPS = 1 << 20
+NO_PIECE = (-1, {})
+# Fixed value: signs that often close a word.
+CLOSING = ".,;:!?"
 GOLD = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -62,6 +65,18 @@ def vocabulary(path: str) -> tuple[dict[str, int], list[float], list[bytes], lis
     return pieces, ranks, spelled, of_byte
 
 
+class Ends(dict):
+    """End nodes by word; a new word is filtered when it is asked for."""
+
+    def __init__(self, filtered):
+        super().__init__()
+        self.filtered = filtered
+
+    def __missing__(self, word: str) -> int:
+        at = self[word] = self.filtered(word)
+        return at
+
+
 class Lattice:
     """Filtered lattices of words in flat arrays.
 
@@ -75,15 +90,23 @@ class Lattice:
         last = max((r for r in ranks if r < 1e8), default=1.0)
         self.weight = [(min(r, last) + 1) ** -alpha for r in ranks]
         self.fallback = (last + 2) ** -alpha
-        #: ids of pieces, and -1 for the other openings of a piece
-        self.known = dict.fromkeys((p[:k] for p in self.pieces for k in range(1, len(p))), -1) | self.pieces
+        #: letter tree of the pieces: (id or -1, further letters) by letter
+        self.tree: dict = {}
+        for text, number in self.pieces.items():
+            branch = self.tree
+            for letter in text[:-1]:
+                branch = branch.setdefault(letter, (-1, {}))[1]
+            branch[text[-1]] = (number, branch.get(text[-1], (-1, {}))[1])
         self.longest = max(map(len, self.pieces), default=1)
+        #: signs that no piece puts behind a letter: behind a word they are a step of their own
+        crossed = {b for p in self.pieces for a, b in zip(p, p[1:], strict=False) if a.isalpha()}
+        self.closing = frozenset(c for c in CLOSING if c in self.pieces and c not in crossed)
         self.chars: dict[str, int] = {}
         self.char_ids: list[list[int]] = []
         self.reset()
 
     def reset(self) -> None:
-        self.ends: dict[str, int] = {}
+        self.ends = Ends(self._filter)
         self.first, self.share, self.source, self.piece = array("i"), array("d"), array("i"), array("i")
         self.nodes = 0
 
@@ -97,17 +120,21 @@ class Lattice:
             self.char_ids.append([self.of_byte[b] for b in raw])
         return len(self.spelled) + number, len(raw)
 
-    def end(self, word: str) -> int:
-        """The end node of a word, filtered if it is new."""
-        at = self.ends.get(word)
-        if at is None:
-            at = self.ends[word] = self._filter(word)
-        return at
-
     def _filter(self, word: str) -> int:
-        """Weights are kept as plain products; a long word is scaled as it goes."""
+        """Weights are kept as plain products; a long word is scaled as it goes.
+
+        A closing sign hangs on the lattice of the word before it.
+        """
+        if word[-1] in self.closing and len(word) > 1 and word[-2].isalpha():
+            before, edges = self.ends[word[:-1]], len(self.piece)
+            self.first.append(edges)
+            self.share.append(1.0)
+            self.source.append(before)
+            self.piece.append(self.pieces[word[-1]])
+            self.nodes += 1
+            return self.nodes - 1
         n, base = len(word), self.nodes
-        known, weight, total = self.known, self.weight, [0.0] * (n + 1)
+        tree, weight, total = self.tree, self.weight, [0.0] * (n + 1)
         arriving: list[list[tuple[int, int, float]]] = [[] for _ in range(n + 1)]
         total[0] = 1.0
         for i in range(n):
@@ -118,23 +145,25 @@ class Lattice:
                     total[j] *= 1e200
                     arriving[j] = [(s, p, r * 1e200) for s, p, r in arriving[j]]
                 here = total[i]
-            found = known.get(word[i])
-            if found is None or found < 0:
+            source = base + i
+            found, branch = tree.get(word[i], NO_PIECE)
+            if found < 0:
                 spelled, size = self.spelling(word[i])
                 run = total[i + 1] = total[i + 1] + here * self.fallback**size
-                arriving[i + 1].append((base + i, spelled, run))
-                if found is None:
-                    continue
+                arriving[i + 1].append((source, spelled, run))
             else:
                 run = total[i + 1] = total[i + 1] + here * weight[found]
-                arriving[i + 1].append((base + i, found, run))
-            for j in range(i + 2, n + 1):
-                found = known.get(word[i:j])
-                if found is None:
+                arriving[i + 1].append((source, found, run))
+            j = i + 1
+            while branch and j < n:
+                step = branch.get(word[j])
+                if step is None:
                     break
+                found, branch = step
+                j += 1
                 if found >= 0:
                     run = total[j] = total[j] + here * weight[found]
-                    arriving[j].append((base + i, found, run))
+                    arriving[j].append((source, found, run))
         first, edges = [-1], len(self.piece)
         new_share, new_source, new_piece = [], [], []
         for j in range(1, n + 1):
@@ -160,11 +189,7 @@ class Lattice:
         counts = []
         for text in texts:
             words = WORDS.findall(START + text.replace(START, LITERAL).replace(" ", START)) if text else []
-            known = self.ends
-            for w in words:
-                if w not in known:
-                    self.end(w)
-            ends.extend([known[w] for w in words])
+            ends.extend(map(self.ends.__getitem__, words))
             counts.append(len(words))
         first, share = np.frombuffer(self.first, np.int32), np.frombuffer(self.share, np.float64)
         source, piece = np.frombuffer(self.source, np.int32), np.frombuffer(self.piece, np.int32)
