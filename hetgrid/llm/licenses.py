@@ -7,6 +7,10 @@ template)``.  A unit is laid only against templates whose size lets it reach the
 ``t * (a + b) <= 200 * min(a, b)`` for a threshold of t percent.  Templates are a small table given by the caller, of at most
 ``MOST_TEMPLATES`` rows, which is checked before it is broadcast.
 
+A unit that reaches the threshold shares so many of a template's bigrams that of any few more than
+the rest at least one is there.  For each template such few are chosen, those with the longest
+words, and a text that holds none of these words is left out before it is cut up; no match is lost.
+
 Cases: null and empty texts and units or templates of fewer than two words match nothing; repeated
 rows give repeated matches; null ids are kept; an empty table gives no rows; other columns are not
 read.
@@ -67,22 +71,33 @@ def units(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", F.posexplode(every).alias("unit", "text"))
 
 
+def needed_words(templates: list[list[str]], percent: int) -> list[str]:
+    """Words of which any text with a match holds one; ``templates`` are lists of bigrams."""
+    words = set()
+    for t in templates:
+        b = len(t)
+        least_unit = -(-b * percent // (200 - percent))
+        least_shared = -(-percent * (least_unit + b) // 200)
+        longest = [max(x.split(" "), key=len) for x in t]
+        words.update(sorted(longest, key=lambda w: (-len(w), w))[: b - least_shared + 1])
+    return sorted(words)
+
+
 def match(docs: DataFrame, templates: DataFrame, percent: int = PERCENT) -> DataFrame:
     """``(doc_id, unit, template_id, license, shared, unit_size, template_size, dice)`` of all matches."""
     known = templates.select("template_id", "license", bigrams(F.col("text")).alias("t")).where(F.size("t") > 0)
-    if known.limit(MOST_TEMPLATES + 1).count() > MOST_TEMPLATES:
+    held = known.limit(MOST_TEMPLATES + 1).collect()
+    if len(held) > MOST_TEMPLATES:
         raise ValueError(f"more than {MOST_TEMPLATES} templates")
-    bounds = known.agg(F.min(F.size("t")), F.max(F.size("t"))).first()
-    if bounds[0] is None:
-        bounds = (1, 0)
+    words = needed_words([r["t"] for r in held], percent)
+    hint = F.lower("text").rlike("|".join(words)) if words else F.lit(False)
+    docs = docs.select("doc_id", "text").where(hint)
+    sizes = [len(r["t"]) for r in held]
     # the two sizes may differ by this factor at most
-    low = bounds[0] * percent // (200 - percent)
-    high = -(-bounds[1] * (200 - percent) // percent)
-    # a bigram takes three characters and a separator, so short units need no splitting
+    low = min(sizes, default=1) * percent // (200 - percent)
+    high = -(-max(sizes, default=0) * (200 - percent) // percent)
     text = F.col("text")
-    each = units(docs).where(F.length(text) >= 3)
-    # words of a unit lie between its separators: too many words can't have too few distinct bigrams
-    # only where bigrams repeat, so the upper bound is taken on the distinct set
+    each = units(docs)
     each = each.select("doc_id", "unit", bigrams(text).alias("u")).where(F.size("u").between(max(1, low), high))
     a, b = F.size("u"), F.size("t")
     near = percent * (a + b) <= 200 * F.least(a, b)
