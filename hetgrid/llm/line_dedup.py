@@ -1,9 +1,10 @@
 """Fuzzy line dedup by MinHash, in DataFrame functions only.
 
-Lines are trimmed and put in small letters.  A line's signature holds ``HASHES`` minima over its
-anchored character shingles: the ``ANCHORED`` characters from each word start (and from every
-character of a run longer than ``LONG_RUN``), so that shingle count follows the words.  Bands of
-few hashes give high recall.  Candidates are verified exactly: the Jaccard similarity of the sets
+Lines are trimmed and put in small letters.  A signature holds ``BANDS * ROWS`` minima over
+character shingles: for lines of up to ``SHORT`` characters all shingles of ``CHARS``, for lines of
+``LONG`` or more the ``ANCHORED`` characters from each word start (and from every character of a run
+longer than ``LONG_RUN``), so that their number follows the words.  Lines between have both
+signatures, so two similar lines always share a kind.  Bands of few hashes give high recall.  Candidates are verified exactly: the Jaccard similarity of the sets
 of all ``CHARS``-character shingles reaches ``PERCENT``; lines too short for one shingle are
 compared as they are.  Verified links are joined by a distributed union-find, and of each
 component the first line in (doc_id, line_no) order stays.
@@ -29,10 +30,12 @@ from pyspark.sql import functions as F
 from hetgrid.llm.common import components, cut, whole
 
 CHARS, PERCENT = 5, 80
-ANCHORED, LONG_RUN = 12, 24
+ANCHORED, LONG_RUN = 8, 24
+#: LONG is the threshold's share of SHORT: of two similar lines, one above SHORT means both above LONG.
+SHORT, LONG = 80, 64
 BANDS, ROWS = 10, 3
-#: Lines in a block of the second round.
-BLOCK = 64
+#: Characters in a block of the second round.
+BLOCK_CHARS = 20_000
 
 #: Bits of the membership test that goes before the exact semi-join; its size is the same at any scale.
 BITS = 1 << 20
@@ -45,7 +48,8 @@ SHINGLES = r"(?s)(?=(.{%d}))" % CHARS
 
 
 def _norm(line: Column) -> Column:
-    norm = F.lower(F.trim(line, F.lit(" \t\r\x0b\x0c")))
+    """A trimmed line of a small-letter text, null if blank."""
+    norm = F.trim(line, F.lit(" \t\r\x0b\x0c"))
     return F.when(norm != "", norm)
 
 
@@ -61,24 +65,28 @@ def _long(x: int) -> int:
 
 
 def _norms(docs: DataFrame) -> DataFrame:
-    lines = docs.select(F.explode(F.split(whole("text"), "\n", -1)).alias("line")).select(_norm(F.col("line")).alias("norm"))
+    lines = docs.select(F.explode(F.split(F.lower(whole("text")), "\n", -1)).alias("line")).select(_norm(F.col("line")).alias("norm"))
     return lines.where("norm is not null").select(F.xxhash64("norm").alias("k"), "norm")
 
 
 def signatures(docs: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """``(k, keys)``: the band keys of each distinct line.
+    """``(k, keys)``: the band keys of each distinct line, a row for each kind of signature.
 
     The minima are plain long aggregates over exploded shingles, so each task brings a line down to
     one row before the shuffle.  Shingles are hashed once; a minimum under XOR with a fixed number is
     the hash nearest to that number, and with random hashes any shingle is as likely as another.
     """
     starts = F.regexp_extract_all("norm", F.lit(WORD_STARTS), F.lit(1))
-    named = _norms(docs).withColumn("starts", starts)
-    long = F.size("starts") * (LONG_RUN + 1) < F.length("norm")
-    anchors = F.when(long, F.regexp_extract_all("norm", F.lit(IN_LONG_RUNS), F.lit(1))).otherwise(F.col("starts"))
-    each = named.select("k", F.explode(anchors).alias("s")).select("k", F.xxhash64("s").alias("h"))
-    lows = each.groupBy("k").agg(*[F.min(F.col("h").bitwiseXOR(F.lit(_long(STEP * (i + 1))))).alias(f"m{i}") for i in range(bands * rows)])
-    keys = [F.xxhash64(F.lit(b), *[f"m{b * rows + r}" for r in range(rows)]) for b in range(bands)]
+    size = F.length("norm")
+    named = _norms(docs).withColumn("starts", F.when(size >= LONG, starts))
+    runs = F.size("starts") * (LONG_RUN + 1) < size
+    anchors = F.when(runs, F.regexp_extract_all("norm", F.lit(IN_LONG_RUNS), F.lit(1))).otherwise(F.col("starts"))
+    short = F.when(size < CHARS, F.array("norm")).when(size <= SHORT, F.regexp_extract_all("norm", F.lit(SHINGLES), F.lit(1)))
+    kinds = F.array(F.struct(F.lit(0).alias("kind"), short.alias("shingles")), F.struct(F.lit(1).alias("kind"), anchors.alias("shingles")))
+    each = named.select("k", F.inline(kinds)).where("shingles is not null").select("k", "kind", F.explode("shingles").alias("s"))
+    each = each.select("k", "kind", F.xxhash64("s").alias("h"))
+    lows = each.groupBy("k", "kind").agg(*[F.min(F.col("h").bitwiseXOR(F.lit(_long(STEP * (i + 1))))).alias(f"m{i}") for i in range(bands * rows)])
+    keys = [F.xxhash64("kind", F.lit(b), *[f"m{b * rows + r}" for r in range(rows)]) for b in range(bands)]
     return lows.select("k", F.array(*keys).alias("keys"))
 
 
@@ -96,21 +104,27 @@ def _bit_test(wanted: DataFrame, k: Column) -> Column:
 
 def occurrences(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     """``(doc_id, mark, line_no, k, norm)`` of every line that is not blank; ``norm`` where ``k`` may be wanted."""
-    split = docs.select("doc_id", _mark().alias("mark"), F.posexplode(F.split(whole("text"), "\n", -1)).alias("line_no", "line"))
+    split = docs.select("doc_id", _mark().alias("mark"), F.posexplode(F.split(F.lower(whole("text")), "\n", -1)).alias("line_no", "line"))
     named = split.select("doc_id", "mark", "line_no", _norm(F.col("line")).alias("norm")).where("norm is not null")
     named = named.withColumn("k", F.xxhash64("norm"))
     return named.select("doc_id", "mark", "line_no", "k", F.when(_bit_test(wanted, F.col("k")), F.col("norm")).alias("norm"))
 
 
-def shingle_sets(seen: DataFrame, wanted: DataFrame) -> DataFrame:
-    """``(k, found)``: the distinct shingle hashes of the lines in ``wanted``."""
+def line_texts(seen: DataFrame, wanted: DataFrame) -> DataFrame:
+    """``(k, norm)``: one text of each line in ``wanted``.
+
+    Texts travel, not sets of shingles, which are eight times as large; a pair's sets are made where
+    the pair is verified.
+    """
     texts = seen.where("norm is not null").select("k", "norm").join(wanted.hint("shuffle_hash"), "k", "left_semi")
-    texts = texts.groupBy("k").agg(F.first("norm").alias("norm"))
-    parts = F.regexp_extract_all("norm", F.lit(SHINGLES), F.lit(1))
-    found = F.when(F.length("norm") < CHARS, F.array(F.xxhash64("norm"))).otherwise(
-        F.array_distinct(F.transform(parts, lambda s: F.xxhash64(s)))
-    )
-    return texts.select("k", found.alias("found"))
+    return texts.groupBy("k").agg(F.first("norm").alias("norm"))
+
+
+def _set_of(norm: Column) -> Column:
+    """The distinct shingle hashes of a line."""
+    parts = F.regexp_extract_all(norm, F.lit(SHINGLES), F.lit(1))
+    hashed = F.array_distinct(F.transform(parts, lambda s: F.xxhash64(s)))
+    return F.when(F.length(norm) < CHARS, F.array(F.xxhash64(norm))).otherwise(hashed)
 
 
 def _alike(one: Column, two: Column, percent: int) -> Column:
@@ -123,38 +137,63 @@ def _fits(one: Column, two: Column, percent: int) -> Column:
     return 100 * F.least(F.size(one), F.size(two)) >= percent * F.greatest(F.size(one), F.size(two))
 
 
-def star_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def star_links(members: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     """Verified links of each line to the smallest line of its bands."""
     pairs = members.where("k <> head").select(F.col("k").alias("a"), F.col("head").alias("b")).distinct()
-    one = sets.select(F.col("k").alias("a"), F.col("found").alias("x"))
-    two = sets.select(F.col("k").alias("b"), F.col("found").alias("y"))
+    one = texts.select(F.col("k").alias("a"), F.col("norm").alias("x"))
+    two = texts.select(F.col("k").alias("b"), F.col("norm").alias("y"))
     both = pairs.hint("merge").join(one, "a").hint("merge").join(two, "b")
+    both = both.select("a", "b", _set_of(F.col("x")).alias("x"), _set_of(F.col("y")).alias("y"))
     return both.where(_fits(F.col("x"), F.col("y"), percent)).where(_alike(F.col("x"), F.col("y"), percent)).select("a", "b")
 
 
-def across(members: DataFrame, labels: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Verified links between lines of one band that lie in different components."""
+def across(members: DataFrame, labels: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
+    """Verified links between lines of one band that lie in different components.
+
+    Lines outside a band's largest component and all its members are packed into blocks of about
+    ``BLOCK_CHARS`` characters, and every block of the former meets every block of the latter.  Only
+    texts travel; sets are made once a line and pair of blocks.  Two lines that share several bands
+    are compared in the first of them only.
+    """
     labelled = members.hint("merge").join(labels.select(F.col("v").alias("k"), "p").hint("merge"), "k", "left")
     labelled = labelled.select("key", "k", F.coalesce("p", "k").alias("comp"))
     shares = labelled.groupBy("key", "comp").agg(F.count("*").alias("many"))
-    ruling = shares.groupBy("key").agg(
-        F.max_by("comp", F.struct("many", "comp")).alias("main"),
-        F.count("*").alias("comps"),
-        F.ceil(F.sum("many") / BLOCK).cast("int").alias("blocks"),
-    )
+    ruling = shares.groupBy("key").agg(F.max_by("comp", F.struct("many", "comp")).alias("main"), F.count("*").alias("comps"))
     ruling = ruling.where("comps > 1").drop("comps")
     torn = labelled.hint("merge").join(ruling.hint("merge"), "key")
-    torn = cut(torn.hint("merge").join(sets.hint("merge"), "k"), "torn")
-    block = F.pmod(F.xxhash64("k"), F.col("blocks")).cast("int")
-    laid = torn.select("key", block.alias("block"), F.struct("k", "comp", "found").alias("m"))
-    laid = laid.groupBy("key", "block").agg(F.collect_list("m").alias("members"))
-    outer = torn.where("comp <> main").select("key", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), "k", "comp", "found")
-    met = outer.hint("merge").join(laid.hint("merge"), ["key", "block"])
+    torn = cut(torn.select("key", "k", "comp", (F.col("comp") != F.col("main")).alias("outer")), "torn")
+    keys = torn.groupBy("k").agg(F.collect_set("key").alias("keys"))
+    wide = cut(torn.hint("merge").join(texts.join(keys, "k").hint("merge"), "k"), "wide")
+    size = F.length("norm")
+    sizes = wide.groupBy("key").agg(
+        F.ceil(F.sum(size) / BLOCK_CHARS).cast("int").alias("cols"), F.ceil(F.sum(F.when(F.col("outer"), size)) / BLOCK_CHARS).cast("int").alias("rows")
+    )
+    dealt = wide.hint("merge").join(sizes.hint("merge"), "key")
+
+    def packed(df: DataFrame, into: str, name: str) -> DataFrame:
+        spot = F.pmod(F.xxhash64("k"), F.col(into)).cast("int").alias(f"{name}_block")
+        rows = df.select("key", spot, "cols", F.struct("k", "comp", "keys", "norm").alias("x"))
+        return rows.groupBy("key", f"{name}_block").agg(F.collect_list("x").alias(name), F.first("cols").alias("cols"))
+
+    outer = packed(dealt.where("outer"), "rows", "mine")
+    outer = outer.select("key", F.explode(F.sequence(F.lit(0), F.col("cols") - 1)).alias("theirs_block"), "mine")
+    met = outer.hint("merge").join(packed(dealt, "cols", "theirs").drop("cols").hint("merge"), ["key", "theirs_block"])
+
+    def with_sets(name: str) -> Column:
+        return F.transform(name, lambda x: F.struct(x["k"].alias("k"), x["comp"].alias("comp"), x["keys"].alias("keys"), _set_of(x["norm"]).alias("found")))
+
+    # explode stands between, so that the sets are made before and not for each comparison
+    rows = met.select("key", with_sets("mine").alias("mine"), with_sets("theirs").alias("theirs"))
+    rows = rows.select("key", "theirs", F.explode("mine").alias("one"))
+    one = F.col("one")
     hits = F.filter(
-        "members",
-        lambda m: (m["comp"] != F.col("comp")) & _fits(m["found"], F.col("found"), percent) & _alike(m["found"], F.col("found"), percent),
+        "theirs",
+        lambda m: (m["comp"] != one["comp"])
+        & _fits(m["found"], one["found"], percent)
+        & (F.array_min(F.array_intersect(m["keys"], one["keys"])) == F.col("key"))
+        & _alike(m["found"], one["found"], percent),
     )
-    return met.select(F.col("k").alias("a"), F.explode(F.transform(hits, lambda m: m["k"])).alias("b"))
+    return rows.select(one["k"].alias("a"), F.explode(F.transform(hits, lambda m: m["k"])).alias("b"))
 
 
 def line_components(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS) -> tuple[DataFrame, DataFrame]:
@@ -166,10 +205,10 @@ def line_components(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS,
     members = cut(spread.hint("merge").join(heads.hint("merge"), "key"), "members")
     wanted = cut(members.select("k").distinct(), "wanted")
     seen = cut(occurrences(docs, wanted), "occurrences")
-    sets = cut(shingle_sets(seen, wanted), "sets")
-    links = cut(star_links(members, sets, percent), "links")
+    texts = cut(line_texts(seen, wanted), "texts")
+    links = cut(star_links(members, texts, percent), "links")
     labels = components(links)
-    more = cut(across(members.select("key", "k"), labels, sets, percent), "links")
+    more = cut(across(members.select("key", "k"), labels, texts, percent), "links")
     return seen, labels if more.isEmpty() else components(links.unionByName(more))
 
 
@@ -205,19 +244,18 @@ def drop_repeated_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """
     judged = cut(judge_lines(docs, percent).select("doc_id", "mark", "line_no", "kept"), "judged")
     touched = judged.where(~F.col("kept")).select("doc_id", "mark", "line_no").distinct()
-    gone = touched.groupBy("doc_id", "mark").agg(F.sort_array(F.collect_list("line_no")).alias("_gone"))
-    gone = gone.select(F.col("doc_id").alias("_doc"), F.col("mark").alias("_was"), "_gone")
-    marked = docs.withColumn("_mark", _mark())
-    parts = F.split(whole("text"), "\n", -1)
-    joined = marked.join(gone, F.col("doc_id").eqNullSafe(F.col("_doc")) & (F.col("_mark") == F.col("_was")), "left")
-    joined = joined.withColumn("_parts", F.when(F.col("_gone").isNotNull(), parts))
+    gone = touched.groupBy("doc_id", "mark").agg(F.sort_array(F.collect_list("line_no")).alias("gone"))
+    # every row travels as one struct, whatever its columns are called
+    rows = docs.select(F.struct(*docs.columns).alias("row"), F.col("doc_id").alias("_id"), _mark().alias("_was"))
+    joined = rows.join(gone, F.col("_id").eqNullSafe(F.col("doc_id")) & (F.col("_was") == F.col("mark")), "left")
+    old, changed = F.col("row.text"), F.col("gone").isNotNull()
+    joined = joined.select("row", "gone", F.when(changed, F.split(whole(old), "\n", -1)).alias("parts"))
     # array_except looks numbers up in a hash set, so this stays linear in the lines
-    staying = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col("_gone"))
-    left = F.transform(staying, lambda i: F.get(F.col("_parts"), i))
-    changed = F.col("_gone").isNotNull()
-    out = joined.withColumn("_new", F.when(changed, F.array_join(left, "\n")).otherwise(F.col("text")))
-    out = out.where(~changed | (F.trim("_new", F.lit(" \t\r\n\x0b\x0c")) != ""))
-    new = {"text": F.col("_new")}
+    staying = F.array_except(F.sequence(F.lit(0), F.size("parts") - 1), F.col("gone"))
+    left = F.array_join(F.transform(staying, lambda i: F.get("parts", i)), "\n")
+    out = joined.select("row", changed.alias("changed"), F.when(changed, left).otherwise(old).alias("left"))
+    out = out.where(~F.col("changed") | (F.trim("left", F.lit(" \t\r\n\x0b\x0c")) != ""))
+    new = {"text": F.col("left")}
     if "n_chars" in docs.columns:
-        new["n_chars"] = F.when(changed, F.length("_new").cast("long")).otherwise(F.col("n_chars"))
-    return out.select(*[new[c].alias(c) if c in new else F.col(c) for c in docs.columns])
+        new["n_chars"] = F.when(F.col("changed"), F.length("left").cast("long")).otherwise(F.col("row.n_chars"))
+    return out.select(*[new.get(c, F.col("row")[c]).alias(c) for c in docs.columns])

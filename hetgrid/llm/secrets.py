@@ -122,14 +122,12 @@ def find(docs: DataFrame, owner: str = "source", repository: tuple[str, ...] = (
 
 
 def with_spans(docs: DataFrame, owner: str = "source", repository: tuple[str, ...] = ("lang",), example_owners: int = EXAMPLE_OWNERS) -> DataFrame:
-    """Every row and column of ``docs`` with ``_spans``, empty where nothing was found."""
+    """``(row, spans)``: every row of ``docs`` as one struct, whatever its columns are called, and its spans."""
     found = find(docs, owner, repository, example_owners)
     names = [F.coalesce(F.col(c).cast("string"), F.lit("")) for c in (owner, *repository)]
-    marked = docs.withColumn("_mark", F.xxhash64(whole("text"), *names))
-    found = found.select(F.col("_doc").alias("_key"), F.col("_mark").alias("_found"), "spans")
-    joined = marked.join(found, F.col("doc_id").eqNullSafe(F.col("_key")) & (F.col("_mark") == F.col("_found")), "left")
-    spans = F.coalesce("spans", F.array().cast(f"array<struct<{SPAN}>>"))
-    return joined.select(*docs.columns, spans.alias("_spans"))
+    rows = docs.select(F.struct(*docs.columns).alias("row"), F.col("doc_id").alias("_id"), F.xxhash64(whole("text"), *names).alias("_was"))
+    joined = rows.join(found, F.col("_id").eqNullSafe(F.col("_doc")) & (F.col("_was") == F.col("_mark")), "left")
+    return joined.select("row", F.coalesce("spans", F.array().cast(f"array<struct<{SPAN}>>")).alias("spans"))
 
 
 def named(spans: Column) -> Column:
@@ -141,13 +139,13 @@ def named(spans: Column) -> Column:
 def report(docs: DataFrame, owner: str = "source", repository: tuple[str, ...] = ("lang",), example_owners: int = EXAMPLE_OWNERS) -> DataFrame:
     """Counts, span lists and verdicts for every row of ``docs``."""
     read = docs.select("doc_id", "text", *dict.fromkeys((owner, *repository)))
-    rows = with_spans(read, owner, repository, example_owners).drop("text", owner, *repository)
-    spans = F.col("_spans")
+    rows = with_spans(read, owner, repository, example_owners)
+    spans = F.col("spans")
     base = F.filter(spans, lambda s: s["rank"] < BASE_KINDS)
     ranks = F.transform(base, lambda s: s["rank"])
     counts = [(F.size(base) - F.size(F.array_remove(ranks, n))).cast("long").alias(f"n_{KINDS[n][0]}") for n in range(BASE_KINDS)]
     return rows.select(
-        "doc_id",
+        F.col("row.doc_id").alias("doc_id"),
         *counts,
         F.sha2(named(base), 256).alias("base_sha256"),
         named(spans).alias("spans"),
@@ -162,23 +160,21 @@ def redact(docs: DataFrame, owner: str = "source", repository: tuple[str, ...] =
     ``n_chars``, where there is such a column, is the new length of a text that changed.
     """
     rows = with_spans(docs, owner, repository, example_owners)
-    live = F.filter("_spans", lambda s: s["live"])
+    live, old = F.filter("spans", lambda s: s["live"]), F.col("row.text")
     done = F.aggregate(
         live,
         F.struct(F.lit(0).alias("at"), F.lit("").alias("out")),
         lambda acc, s: F.struct(
             F.greatest(acc["at"], s["end"]).alias("at"),
             # spans of different kinds may overlap: only what lies past the last one is new
-            F.when(
-                s["start"] >= acc["at"],
-                F.concat(acc["out"], F.col("text").substr(acc["at"] + 1, s["start"] - acc["at"]), F.lit(REDACTED)),
-            )
+            F.when(s["start"] >= acc["at"], F.concat(acc["out"], old.substr(acc["at"] + 1, s["start"] - acc["at"]), F.lit(REDACTED)))
             .otherwise(acc["out"])
             .alias("out"),
         ),
-        lambda acc: F.concat(acc["out"], F.col("text").substr(acc["at"] + 1, F.length("text"))),
+        lambda acc: F.concat(acc["out"], old.substr(acc["at"] + 1, F.length(old))),
     )
-    text = F.when(F.size(live) > 0, done).otherwise(F.col("text"))
-    out = rows.withColumn("_new", text)
-    columns = {"text": F.col("_new"), "n_chars": F.when(F.size(live) > 0, F.length("_new").cast("long")).otherwise(F.col("n_chars")) if "n_chars" in docs.columns else None}
-    return out.select(*[columns[c].alias(c) if c in columns else F.col(c) for c in docs.columns])
+    changed = F.size(live) > 0
+    new = {"text": F.when(changed, done).otherwise(old)}
+    if "n_chars" in docs.columns:
+        new["n_chars"] = F.when(changed, F.length(done).cast("long")).otherwise(F.col("row.n_chars"))
+    return rows.select(*[new.get(c, F.col("row")[c]).alias(c) for c in docs.columns])
