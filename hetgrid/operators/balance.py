@@ -252,3 +252,18 @@ def diffusive(loads: dict[int, int], grains_of: list[tuple[int, int]], rounds: i
         if not moved:
             break
     return owners
+
+
+def assign_diffusive(work: DataFrame, start: DataFrame, processors: int, rounds: int) -> DataFrame:
+    """``(P, curve, owner)`` after neighbourhood rounds from the assignment ``start``; one task walks one list."""
+
+    def shift(group: pd.DataFrame) -> pd.DataFrame:
+        if len(group) > MOST_SEQUENTIAL:
+            raise ValueError(f"{len(group)} blocks in one list; use the rule prefix or lazy")
+        group = group.sort_values("curve")
+        loads = dict.fromkeys(range(processors), 0) | group.groupby("owner")["load"].sum().to_dict()
+        owners = diffusive(loads, list(zip(group["owner"], group["load"], strict=True)), rounds)
+        return group.assign(owner=owners)[["P", "curve", "owner"]].astype({"owner": "int32"})
+
+    rows = start.join(work.select("curve", "load"), "curve").select("P", "curve", "owner", "load")
+    return rows.groupBy("P").applyInPandas(shift, "P int, curve long, owner int")

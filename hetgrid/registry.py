@@ -5,13 +5,14 @@ from __future__ import annotations
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-from hetgrid.functions import curve
+from hetgrid.functions import curve, sqlapi
 from hetgrid.operators import adapt, balance, baselines, lists, metrics, relops, remap, weights
 from hetgrid.plans import experiments as x
 from hetgrid.plans import sql
 from hetgrid.rd import kernel, workloads
-from hetgrid.sources import grids
+from hetgrid.sources import grids, hotspot
 from hetgrid.streaming import events as stream
+from hetgrid.streaming import tracker
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -457,6 +458,53 @@ add(
     sql.with_(" UNION ALL ".join(f"SELECT CAST({n} AS INT) AS n, P, CAST(max(l) AS BIGINT) AS max_load FROM (SELECT P, owner, sum(load) AS l FROM o{n} JOIN g{n} USING (curve) GROUP BY ALL) GROUP BY P" for n in (64, 128)), **_scale),
 )
 
+# ---------------------------------------------------------------- SQL functions, data source, neighbourhood balancing, state
+
+
+def _from_sql(s, d):
+    sqlapi.register(s, grids.g_emb(s, d, N), bits=BITS)
+    return s.sql("SELECT grain_of(hilbert_key(i, j), 2) AS curve, count(*) AS n_pts, sum(w) AS load FROM grid_w GROUP BY 1")
+
+
+add("sql_grain_loads", _from_sql, sql.with_("SELECT curve, n_pts, load FROM grains", **_emb))
+
+
+def _bisected(s, d):
+    sqlapi.register(s, bits=BITS)
+    return s.sql("SELECT b.curve AS parent, c.curve, c.size FROM (SELECT id AS curve, 8 AS size FROM range(4)) b, LATERAL bisect_block(b.curve, b.size, 4) c")
+
+
+add("sql_bisect_block", _bisected, "SELECT c AS parent, c * 4 + q AS curve, CAST(4 AS INT) AS size FROM range(4) t(c), range(4) u(q)")
+
+
+def _spots(s, d):
+    s.dataSource.register(hotspot.HotspotSource)
+    return s.read.format("hotspot").option("n", N).load()
+
+
+add("hotspot_source", _spots, sql.with_("SELECT i, j, w FROM cells WHERE epoch = 0", **sql.epoch_cells("g_move", N)))
+
+
+def _diffused(s, d):
+    """Neighbourhood-only balancing from the uniform cut; the walk is over one small list, as the rules ``strict`` and ``half`` are."""
+    work = emb_work(s, d)
+    return balance.assign_diffusive(work, baselines.uniform_curve(work, [P]), P, 50)
+
+
+add("assign_diffusive", _diffused)
+
+
+def _tracked(s, d):
+    rows = stream.events(s, d).select(F.lit(0).alias("grid"), (F.col("user_id") % P).cast("int").alias("owner"), F.round(F.col("value") * 100).cast("long").alias("w"))
+    return stream.finished(tracker.load_tracker(rows, P, 0.05)).drop("imbalance")
+
+
+add(
+    "stream_load_tracker",
+    _tracked,
+    f"SELECT CAST(0 AS INT) AS grid, CAST(sum(l) AS BIGINT) AS total, CAST(max(l) AS BIGINT) AS max_load, max(l) * {P} / sum(l) - 1 > 0.05 AS repartition FROM (SELECT user_id % {P} AS o, sum(CAST(round(value * 100) AS BIGINT)) AS l FROM events GROUP BY 1)",
+)
+
 # ---------------------------------------------------------------- kernel, relational surround, streams
 
 for _module in (workloads, relops, stream):
