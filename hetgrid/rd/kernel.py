@@ -201,7 +201,7 @@ def diffuse_blocks(blocks: DataFrame, n: int, size: int, dt: float, h: float = 1
                             out.append((hi, hj, di, dj, t[span[di], span[dj]].ravel(), y[span[di], span[dj]].ravel(), b.nsub if di == dj == 0 else []))
             yield pd.DataFrame(out, columns=list(kinds))
 
-    def assemble(key, group: pd.DataFrame) -> pd.DataFrame:
+    def assemble(key: tuple, group: pd.DataFrame) -> pd.DataFrame:
         wide = {c: np.full((size + 2 * RIM, size + 2 * RIM), np.nan) for c in ("temp", "y")}
         span = {-1: (slice(0, RIM), RIM), 0: (slice(RIM, RIM + size), size), 1: (slice(RIM + size, None), RIM)}
         nsub = []
