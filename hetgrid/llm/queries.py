@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from hetgrid.llm import licenses, line_dedup, multi_index, near_dedup, packing, piece_sampling, quality, secrets, tool_calls, toxicity
 from hetgrid.llm.common import table
+from hetgrid.llm.oracles import ORACLES
 
 
 def op1_line_dedup(spark, sf_dir):
@@ -70,4 +71,5 @@ QUERIES = {
     "op10_toxicity": op10_toxicity,
     "pipeline": corpus_pipeline.run,
 }
-ORACLES: dict[str, str] = {}
+
+__all__ = ["ORACLES", "QUERIES"]
