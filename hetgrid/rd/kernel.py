@@ -245,6 +245,14 @@ def split_step(blocks: DataFrame, n: int, size: int, dt: float, h: float = 1.0,
     return diffuse_blocks(react_blocks(half, dt, method), n, size, dt / 2, h, diffusivity)
 
 
+def _checkpointed(df: DataFrame) -> DataFrame:
+    """The lineage cut in the shared folder that the session names; a folder of its own only where it names none."""
+    context = df.sparkSession.sparkContext
+    if not context._jsc.sc().getCheckpointDir().isDefined():
+        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints")
+    return df.checkpoint()
+
+
 def run(spark: SparkSession, n: int, steps: int, centres: list[tuple[int, int]], size: int = 16, dt: float = 0.1, width: float | None = None, method: str = "euler_adaptive", keep=None, cut_every: int = 4) -> DataFrame:
     """A whole run in block form from the hot-spot start.
 
@@ -256,7 +264,7 @@ def run(spark: SparkSession, n: int, steps: int, centres: list[tuple[int, int]],
     for step in range(1, steps + 1):
         state = split_step(state, n, size, dt, method=method)
         if step % cut_every == 0 or step == steps:
-            state = state.checkpoint()
+            state = _checkpointed(state)
             if keep:
                 keep(state, step)
     return state

@@ -2,14 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 from hetgrid.functions import curve, sqlapi
 from hetgrid.operators import adapt, balance, baselines, lists, metrics, relops, remap, weights
 from hetgrid.plans import experiments as x
 from hetgrid.plans import sql
-from hetgrid.rd import kernel, workloads
+from hetgrid.rd import workloads
 from hetgrid.sources import grids, hotspot
 from hetgrid.streaming import events as stream
 from hetgrid.streaming import tracker
@@ -510,5 +509,3 @@ add(
 for _module in (workloads, relops, stream):
     for _name, (_query, _oracle) in _module.QUERIES.items():
         add(_name, _query, _oracle)
-
-__all__ = ["ORACLES", "QUERIES", "Column", "kernel"]
