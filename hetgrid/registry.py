@@ -457,6 +457,39 @@ add(
     sql.with_(" UNION ALL ".join(f"SELECT CAST({n} AS INT) AS n, P, CAST(max(l) AS BIGINT) AS max_load FROM (SELECT P, owner, sum(load) AS l FROM o{n} JOIN g{n} USING (curve) GROUP BY ALL) GROUP BY P" for n in (64, 128)), **_scale),
 )
 
+# ---------------------------------------------------------------- finest grid, triggers, reports
+
+
+def _finest(s, d):
+    """Points and point updates of the hierarchy against one grid at its finest resolution."""
+    rows = metrics.space_time_ratio(x.hierarchy(s, d, BITS, 3, DEPTH).select(F.inline("levels")))
+    finest = N * N * 16
+    return rows.select("points", "updates", F.lit(finest).cast("long").alias("finest_points"), F.lit(finest * 4).cast("long").alias("finest_updates"), metrics.improvement(F.lit(finest * 4), F.col("updates")).alias("saved_pct"))
+
+
+add(
+    "finest_vs_adaptive",
+    _finest,
+    sql.with_(f"SELECT points, updates, CAST({N * N * 16} AS BIGINT) AS finest_points, CAST({N * N * 64} AS BIGINT) AS finest_updates, round(100 * ({N * N * 64} - updates) / {N * N * 64}, 6) AS saved_pct FROM (SELECT CAST(sum(n_pts) AS BIGINT) AS points, CAST(sum(n_pts * (1 << level)) AS BIGINT) AS updates FROM filled)", **_filled),
+)
+TOLERANCE = 20.0
+add(
+    "regrid_trigger",
+    lambda s, d: x.by_epoch(s, d, "g_move", _ebits, _edepth, P).where("strategy = 'lag1'").select("epoch", "imbalance_pct", (F.col("imbalance_pct") > TOLERANCE).alias("repartition")),
+    sql.with_(f"SELECT epoch, imbalance_pct, imbalance_pct > {TOLERANCE} AS repartition FROM stats WHERE strategy = 'lag1'", **_epochs("g_move")),
+)
+add(
+    "weight_histogram",
+    lambda s, d: grids.g_emb(s, d, N).groupBy(F.expr("w div 100").alias("bin")).agg(F.count("*").alias("points"), F.sum("w").cast("long").alias("load")),
+    sql.with_("SELECT w // 100 AS bin, count(*) AS points, CAST(sum(w) AS BIGINT) AS load FROM cells GROUP BY 1", **sql.cells("g_emb", N)),
+)
+add("load_cube", lambda s, d: emb_loads(s, d).cube("strategy", "owner").agg(F.sum("load").alias("load"), F.count("*").alias("parts")), sql.with_("SELECT strategy, owner, CAST(sum(load) AS BIGINT) AS load, count(*) AS parts FROM loads GROUP BY CUBE (strategy, owner)", **_loads))
+add(
+    "owner_load_map",
+    lambda s, d: emb_loads(s, d).groupBy("strategy").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("owner", "load")))).alias("m")).select("strategy", F.size("m").alias("owners"), F.array_max(F.map_values("m")).alias("most"), F.size(F.map_filter("m", lambda k, v: v > 500)).alias("heavy")),
+    sql.with_("SELECT strategy, CAST(count(*) AS INT) AS owners, max(load) AS most, CAST(count(*) FILTER (load > 500) AS INT) AS heavy FROM loads GROUP BY 1", **_loads),
+)
+
 # ---------------------------------------------------------------- SQL functions, data source, neighbourhood balancing, state
 
 
