@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 MOST_SEQUENTIAL = 1_000_000
+MOST_TOP = 100_000
 #: Bits of the curve index that one bucket spans.
 BUCKET_BITS = 8
 SEQUENTIAL = ("strict", "half", "optimal")
@@ -147,41 +148,55 @@ def assign_sequential(work: DataFrame, processors: list[int], rule: str, by: lis
     return rows.groupBy(*by, "P").applyInPandas(cut, schema)
 
 
-def assign_lazy(work: DataFrame, processors: int, top: int) -> DataFrame:
-    """``(curve, depth, owner)`` of settled blocks; equals ``prefix`` on their grains.
+def assign_lazy(work: DataFrame, processors: list[int], top: int = 4) -> DataFrame:
+    """``(P, curve, depth, owner)`` of settled blocks; equals ``prefix`` on their grains.
 
-    Starts at the block ``top`` bisections above the grains.  A block is settled when the middles of
-    all its grains must fall in one share; only blocks that a cut goes through are taken apart, so
-    about ``processors * top`` rows are looked at.
+    Starts at the blocks ``top`` bisections above the grains, of which there may be ``MOST_TOP``.  A
+    block is settled when the middles of all its grains must fall in one share; only blocks that a cut
+    goes through are taken apart, at most one for each cut and level, so the driver sees about
+    ``4 * processors`` rows a level however long the list is.  Sums are summed once, for all levels.
     """
     from hetgrid.operators.lists import pyramid
 
-    tree = pyramid(work, top)
-    total = work.agg(F.sum("load").cast("long").alias("total"))
-    front = tree.where(F.col("depth") == top).select("curve", "depth", "load")
-    up = Window.orderBy("curve").rowsBetween(Window.unboundedPreceding, -1)
-    front = front.withColumn("before", F.coalesce(F.sum("load").over(up), F.lit(0).cast("long"))).join(F.broadcast(total))
-    settled = None
-    for depth in range(top, -1, -1):
-        ends = [
-            F.expr(f"least({processors} - 1, (cast(2 * ({at}) as decimal(38,0)) * {processors}) div (2 * cast(total as decimal(38,0))))")
-            for at in ("before", "before + load")
-        ]
-        # a middle lies strictly inside a block, so the upper end counts only up to, not at, a cut
-        upper = F.expr(f"least({processors} - 1, (greatest(cast(2 * (before + load) as decimal(38,0)) * {processors} - 1, 0)) div (2 * cast(total as decimal(38,0))))")
-        seen = front.withColumn("_low", ends[0]).withColumn("_high", upper)
-        if depth == 0:
-            done = seen.select("curve", "depth", F.expr(middle_owner("before", "load", "total", str(processors))).alias("owner"))
-        else:
-            done = seen.where("_low = _high").select("curve", "depth", F.col("_low").cast("int").alias("owner"))
-        settled = done if settled is None else settled.unionByName(done)
-        if depth:
-            parents = seen.where("_low <> _high").select(F.col("curve").alias("_parent"), F.col("before").alias("_ahead"), "total")
-            children = tree.where(F.col("depth") == depth - 1).select("curve", "depth", "load", F.shiftright("curve", 2).alias("_parent"))
-            among = Window.partitionBy("_parent").orderBy("curve").rowsBetween(Window.unboundedPreceding, -1)
-            front = children.join(parents, "_parent").withColumn("before", F.col("_ahead") + F.coalesce(F.sum("load").over(among), F.lit(0).cast("long")))
-            front = front.select("curve", "depth", "load", "before", "total")
-    return settled
+    tree = pyramid(work, top).persist()
+    try:
+        first = tree.where(F.col("depth") == top).orderBy("curve").limit(MOST_TOP + 1).collect()
+        if len(first) > MOST_TOP:
+            raise ValueError(f"more than {MOST_TOP} blocks at the top; start higher")
+        total, fronts, settled = sum(r["load"] for r in first), {}, []
+        for p in processors:
+            before, fronts[p] = 0, []
+            for r in first:
+                fronts[p].append((r["curve"], r["load"], before))
+                before += r["load"]
+        for depth in range(top, -1, -1):
+            torn: dict[int, dict[int, int]] = {}
+            for p, front in fronts.items():
+                torn[p] = {}
+                for block, load, before in front:
+                    # middles lie strictly inside a block
+                    low, high = (min(p - 1, at * p // (2 * total)) for at in (2 * before, 2 * (before + load) - 1))
+                    if depth == 0:
+                        settled.append((p, block, 0, min(p - 1, (2 * before + load) * p // (2 * total))))
+                    elif low == high:
+                        settled.append((p, block, depth, low))
+                    else:
+                        torn[p][block] = before
+            parents = sorted({block for t in torn.values() for block in t})
+            if not parents:
+                break
+            up = F.shiftright("curve", 2)
+            children = tree.where((F.col("depth") == depth - 1) & up.isin(parents)).orderBy("curve").collect()
+            fronts = {}
+            for p, t in torn.items():
+                fronts[p] = []
+                for r in children:
+                    if (parent := r["curve"] >> 2) in t:
+                        fronts[p].append((r["curve"], r["load"], t[parent]))
+                        t[parent] += r["load"]
+    finally:
+        tree.unpersist()
+    return work.sparkSession.createDataFrame(settled, "P int, curve long, depth int, owner int")
 
 
 def assign(work: DataFrame, processors: list[int], rule: str = "prefix", by: list[str] = (), weight: str = "load", unit: str = "grains") -> DataFrame:
@@ -197,14 +212,9 @@ def assign(work: DataFrame, processors: list[int], rule: str = "prefix", by: lis
 
 def spread_lazy(work: DataFrame, processors: list[int], top: int = 4) -> DataFrame:
     """The lazy rule's blocks taken down to grains."""
-    out = None
-    for count in processors:
-        blocks = assign_lazy(work, count, top)
-        size = F.expr("shiftleft(1L, 2 * depth)")
-        low = F.col("curve") * size
-        rows = blocks.select(F.lit(count).alias("P"), F.explode(F.sequence(low, low + size - 1)).alias("curve"), "owner")
-        out = rows if out is None else out.unionByName(rows)
-    return out
+    size = F.expr("shiftleft(1L, 2 * depth)")
+    low = F.col("curve") * size
+    return assign_lazy(work, processors, top).select("P", F.explode(F.sequence(low, low + size - 1)).alias("curve"), "owner")
 
 
 def intervals(owners: DataFrame, by: list[str] = ()) -> DataFrame:
