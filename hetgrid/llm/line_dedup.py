@@ -33,7 +33,7 @@ CHARS, PERCENT = 5, 80
 ANCHORED, LONG_RUN = 8, 24
 #: LONG is the threshold's share of SHORT: of two similar lines, one above SHORT means both above LONG.
 SHORT, LONG = 80, 64
-BANDS, ROWS = 10, 3
+BANDS, ROWS = 14, 4
 #: Characters in a block of the second round.
 BLOCK_CHARS = 20_000
 
@@ -116,8 +116,9 @@ def line_texts(seen: DataFrame, wanted: DataFrame) -> DataFrame:
     Texts travel, not sets of shingles, which are eight times as large; a pair's sets are made where
     the pair is verified.
     """
-    texts = seen.where("norm is not null").select("k", "norm").join(wanted.hint("shuffle_hash"), "k", "left_semi")
-    return texts.groupBy("k").agg(F.first("norm").alias("norm"))
+    # copies of a line come down to one in each task before they are dealt out
+    texts = seen.where("norm is not null").groupBy("k").agg(F.first("norm").alias("norm"))
+    return texts.join(wanted.hint("shuffle_hash"), "k", "left_semi")
 
 
 def _set_of(norm: Column) -> Column:
@@ -128,8 +129,8 @@ def _set_of(norm: Column) -> Column:
 
 
 def _alike(one: Column, two: Column, percent: int) -> Column:
-    shared = F.size(F.array_intersect(one, two))
-    return 100 * shared >= percent * (F.size(one) + F.size(two) - shared)
+    # the same as 100 * shared >= percent * union, with the intersection named once
+    return (100 + percent) * F.size(F.array_intersect(one, two)) >= percent * (F.size(one) + F.size(two))
 
 
 def _fits(one: Column, two: Column, percent: int) -> Column:
@@ -143,8 +144,10 @@ def star_links(members: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     one = texts.select(F.col("k").alias("a"), F.col("norm").alias("x"))
     two = texts.select(F.col("k").alias("b"), F.col("norm").alias("y"))
     both = pairs.hint("merge").join(one, "a").hint("merge").join(two, "b")
-    both = both.select("a", "b", _set_of(F.col("x")).alias("x"), _set_of(F.col("y")).alias("y"))
-    return both.where(_fits(F.col("x"), F.col("y"), percent)).where(_alike(F.col("x"), F.col("y"), percent)).select("a", "b")
+    # bound to a lambda's variable, so that each set is made once
+    pair = F.array(F.struct("a", "b", _set_of(F.col("x")).alias("x"), _set_of(F.col("y")).alias("y")))
+    hits = F.filter(pair, lambda p: _fits(p["x"], p["y"], percent) & _alike(p["x"], p["y"], percent))
+    return both.select(F.inline(F.transform(hits, lambda p: F.struct(p["a"].alias("a"), p["b"].alias("b")))))
 
 
 def across(members: DataFrame, labels: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
@@ -180,20 +183,25 @@ def across(members: DataFrame, labels: DataFrame, texts: DataFrame, percent: int
     met = outer.hint("merge").join(packed(dealt, "cols", "theirs").drop("cols").hint("merge"), ["key", "theirs_block"])
 
     def with_sets(name: str) -> Column:
-        return F.transform(name, lambda x: F.struct(x["k"].alias("k"), x["comp"].alias("comp"), x["keys"].alias("keys"), _set_of(x["norm"]).alias("found")))
-
-    # explode stands between, so that the sets are made before and not for each comparison
-    rows = met.select("key", with_sets("mine").alias("mine"), with_sets("theirs").alias("theirs"))
-    rows = rows.select("key", "theirs", F.explode("mine").alias("one"))
-    one = F.col("one")
-    hits = F.filter(
-        "theirs",
-        lambda m: (m["comp"] != one["comp"])
-        & _fits(m["found"], one["found"], percent)
-        & (F.array_min(F.array_intersect(m["keys"], one["keys"])) == F.col("key"))
-        & _alike(m["found"], one["found"], percent),
-    )
-    return rows.select(one["k"].alias("a"), F.explode(F.transform(hits, lambda m: m["k"])).alias("b"))
+        return F.transform(
+            name,
+            lambda x: F.struct(x["k"].alias("k"), x["comp"].alias("comp"), x["keys"].alias("keys"), _set_of(x["norm"]).alias("found")),
+        )
+
+    def links_of(one: Column, theirs: Column) -> Column:
+        hits = F.filter(
+            theirs,
+            lambda m: (m["comp"] != one["comp"])
+            & _fits(m["found"], one["found"], percent)
+            & (F.array_min(F.array_intersect(m["keys"], one["keys"])) == F.col("key"))
+            & _alike(m["found"], one["found"], percent),
+        )
+        return F.transform(hits, lambda m: F.struct(one["k"].alias("a"), m["k"].alias("b")))
+
+    # bound to a lambda's variable, so that each set is made once for a pair of blocks
+    blocks = F.array(F.struct(with_sets("mine").alias("mine"), with_sets("theirs").alias("theirs")))
+    links = F.transform(blocks, lambda b: F.flatten(F.transform(b["mine"], lambda one: links_of(one, b["theirs"]))))
+    return met.select(F.inline(F.flatten(links)))
 
 
 def line_components(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS) -> tuple[DataFrame, DataFrame]:
@@ -201,7 +209,7 @@ def line_components(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS,
     signed = cut(signatures(docs, bands, rows), "signatures")
     spread = signed.select("k", F.explode("keys").alias("key"))
     heads = spread.groupBy("key").agg(F.min("k").alias("head"), F.max("k").alias("tail"))
-    heads = heads.where("head <> tail").select("key", "head")
+    heads = cut(heads.where("head <> tail").select("key", "head"), "heads")
     members = cut(spread.hint("merge").join(heads.hint("merge"), "key"), "members")
     wanted = cut(members.select("k").distinct(), "wanted")
     seen = cut(occurrences(docs, wanted), "occurrences")

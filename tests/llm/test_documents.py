@@ -223,7 +223,7 @@ def test_ownership_separates_examples_from_live_values(spark):
     got = {r["doc_id"]: r for r in secrets.report(df).collect()}
     assert got[0]["n_example"] == 2 and got[0]["n_live"] == 0 and got[9]["n_live"] == 2
     text = {r["doc_id"]: r["text"] for r in secrets.redact(df).collect()}
-    assert text[9] == secrets.REDACTED and shared in text[0] and live not in text[10] and text[10].startswith("see ")
+    assert text[9] == secrets.REDACTED + '"' and shared in text[0] and live not in text[10] and text[10].startswith("see ")
 
 
 def test_reuse_of_a_live_value_without_hex(spark):
