@@ -17,7 +17,7 @@ from hetgrid import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
 from hetgrid.llm import line_dedup, near_dedup, packing, secrets, toxicity
-from hetgrid.llm.common import cut, table
+from hetgrid.llm.common import cut, release, table, written
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -55,8 +55,13 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over ``documents``; every stage but the last is written and read back."""
+    """All stages over ``documents``; every stage but the last is written and read back.
+
+    A stage's intermediate tables are deleted once its result is written.
+    """
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
+        before = len(written())
         docs = cut(stage(spark, docs, sf_dir), name)
+        release(spark, before, keep=written()[-1])
     return STAGES[-1][1](spark, docs, sf_dir)

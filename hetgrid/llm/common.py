@@ -35,9 +35,27 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/hetgrid-{uuid.uuid4().hex}/{name}"
     df.write.parquet(path)
+    _written.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Intermediate tables that this process wrote and has not deleted.
+_written: list[str] = []
+
+
+def release(spark: SparkSession, since: int = 0, keep: str | None = None) -> None:
+    """Delete the intermediate tables written since a point, but for one; nothing may read them any more."""
+    for path in [p for p in _written[since:] if p != keep]:
+        folder = spark._jvm.org.apache.hadoop.fs.Path(path).getParent()
+        folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
+        _written.remove(path)
+
+
+def written() -> list[str]:
+    """Paths of the intermediate tables, oldest first."""
+    return list(_written)
+
+
 @contextmanager
 def batches_of(spark: SparkSession, rows: int):
     """Rows in an Arrow batch for the jobs run inside, so that wide rows stay within memory."""
