@@ -36,7 +36,7 @@ def interpolate(grains: DataFrame) -> DataFrame:
         start = F.array(F.struct(x["level"].cast("int").alias("level"), x["n_pts"].cast("long").alias("n_pts"), F.coalesce(x["w"], x["n_pts"]).cast("long").alias("w")))
         below = F.get(done, F.size(done) - 1)
         twice = 2 * x["n_pts"] * below["w"] + below["n_pts"]
-        mean = (twice - twice % (2 * below["n_pts"])) / (2 * below["n_pts"])
+        mean = (twice - twice % (2 * below["n_pts"])).cast("decimal(38,0)") / (2 * below["n_pts"])
         w = F.coalesce(x["w"], mean.cast("long")).cast("long")
         more = F.concat(done, F.array(F.struct(x["level"].cast("int").alias("level"), x["n_pts"].cast("long").alias("n_pts"), w.alias("w"))))
         return F.when(F.size(done) == 0, start).otherwise(more)
