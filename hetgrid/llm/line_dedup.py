@@ -4,10 +4,11 @@ Lines are trimmed and put in small letters.  A signature holds ``BANDS * ROWS``
 character shingles: for lines of up to ``SHORT`` characters all shingles of ``CHARS``, for lines of
 ``LONG`` or more the ``ANCHORED`` characters from each word start (and from every character of a run
 longer than ``LONG_RUN``), so that their number follows the words.  Lines between have both
-signatures, so two similar lines always share a kind.  Bands of few hashes give high recall.  Candidates are verified exactly: the Jaccard similarity of the sets
-of all ``CHARS``-character shingles reaches ``PERCENT``; lines too short for one shingle are
-compared as they are.  Verified links are joined by a distributed union-find, and of each
-component the first line in (doc_id, line_no) order stays.
+signatures, so two similar lines always share a kind.  Bands of few hashes give high recall.
+Candidates are verified exactly: the Jaccard similarity of the sets of all ``CHARS``-character
+shingles reaches ``PERCENT``; lines too short for one shingle are compared as they are.  Verified
+links are joined by a distributed union-find, and of each component the first line in
+(doc_id, line_no) order stays.
 
 Candidates are drawn in two rounds: every line of a band meets the band's smallest line; after
 those links are joined, lines outside the largest component of their band are laid against the
