@@ -120,6 +120,13 @@ def state(s, d, n: int = 32, steps: int = 2, method: str = "euler_adaptive"):
     return kernel.run(s, n, steps, centres(s, d, n), size=8, method=method, width=2.5, cut_every=2)
 
 
+@_add("split_step_1")
+def split_step_1(s, d):
+    """One split step from the start: half diffusion, reaction, half diffusion."""
+    made = kernel.split_step(kernel.pack(kernel.hotspots(s, N, centres(s, d, N), 2.5), 8), N, 8, 0.1)
+    return kernel.unpack(made, 8).select("i", "j", F.round("temp", 6).alias("temp"), F.round("y", 6).alias("y"), "nsub")
+
+
 @_add("rd_snapshot")
 def rd_snapshot(s, d):
     return kernel.unpack(state(s, d), 8).select("i", "j", F.round("temp", 6).alias("temp"), F.round("y", 6).alias("y"))
