@@ -286,7 +286,8 @@ def near_duplicates(
     with batches_of(spark, TEXT_ROWS):
         signed = cut(sign(docs, words, bands, rows), "signed")
     named = signed.where("set_hi is not null and doc_id is not null")
-    firsts = named.groupBy("set_hi", "set_lo").agg(F.min("doc_id").alias("first"))
+    # written, so that the join below reads it as it is and can split a set that many documents share
+    firsts = cut(named.groupBy("set_hi", "set_lo").agg(F.min("doc_id").alias("first")), "firsts")
     named = named.hint("merge").join(firsts.hint("merge"), ["set_hi", "set_lo"])
     copies = named.where("doc_id <> first").select(F.col("doc_id").alias("a"), F.col("first").alias("b"))
     signs = cut(named.where("doc_id = first").select("doc_id", "n_shingles", "sig", "keys"), "signs")
@@ -294,7 +295,7 @@ def near_duplicates(
     # bands with two members or more, and the smallest of each
     spread = signs.select("doc_id", F.explode("keys").alias("key"))
     heads = spread.groupBy("key").agg(F.min("doc_id").alias("head"), F.max("doc_id").alias("tail"))
-    heads = heads.where("head <> tail").select("key", "head")
+    heads = cut(heads.where("head <> tail").select("key", "head"), "heads")
     members = cut(spread.hint("merge").join(heads.hint("merge"), "key"), "members")
     star = members.where("doc_id <> head").select(F.col("doc_id").alias("a"), F.col("head").alias("b")).distinct()
     seen = cut(plausible(star, signs, percent, miss, bands, rows), "plausible")
