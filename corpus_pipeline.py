@@ -63,5 +63,5 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     for name, stage in STAGES[:-1]:
         before = len(written())
         docs = cut(stage(spark, docs, sf_dir), name)
-        release(spark, before, keep=written()[-1])
+        release(spark, before, keep=(written()[-1],))
     return STAGES[-1][1](spark, docs, sf_dir)

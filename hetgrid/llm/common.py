@@ -43,9 +43,9 @@ def cut(df: DataFrame, name: str) -> DataFrame:
 _written: list[str] = []
 
 
-def release(spark: SparkSession, since: int = 0, keep: str | None = None) -> None:
-    """Delete the intermediate tables written since a point, but for one; nothing may read them any more."""
-    for path in [p for p in _written[since:] if p != keep]:
+def release(spark: SparkSession, since: int = 0, keep: tuple[str, ...] = ()) -> None:
+    """Delete the intermediate tables written since a point, but for some; nothing may read them any more."""
+    for path in [p for p in _written[since:] if p not in keep]:
         folder = spark._jvm.org.apache.hadoop.fs.Path(path).getParent()
         folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
         _written.remove(path)

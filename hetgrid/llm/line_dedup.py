@@ -28,7 +28,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from hetgrid.llm.common import components, cut, whole
+from hetgrid.llm.common import components, cut, release, whole, written
 
 CHARS, PERCENT = 5, 80
 ANCHORED, LONG_RUN = 8, 24
@@ -207,18 +207,23 @@ def across(members: DataFrame, labels: DataFrame, texts: DataFrame, percent: int
 
 def line_components(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS) -> tuple[DataFrame, DataFrame]:
     """All lines that are not blank, and ``(v, p)``: names of near-duplicate lines and the smallest name of their component."""
+    start = len(written())
     signed = cut(signatures(docs, bands, rows), "signatures")
     spread = signed.select("k", F.explode("keys").alias("key"))
     heads = spread.groupBy("key").agg(F.min("k").alias("head"), F.max("k").alias("tail"))
     heads = cut(heads.where("head <> tail").select("key", "head"), "heads")
     members = cut(spread.hint("merge").join(heads.hint("merge"), "key"), "members")
+    release(docs.sparkSession, start, (written()[-1],))
     wanted = cut(members.select("k").distinct(), "wanted")
     seen = cut(occurrences(docs, wanted), "occurrences")
+    kept = written()[-1]
     texts = cut(line_texts(seen, wanted), "texts")
     links = cut(star_links(members, texts, percent), "links")
     labels = components(links)
     more = cut(across(members.select("key", "k"), labels, texts, percent), "links")
-    return seen, labels if more.isEmpty() else components(links.unionByName(more))
+    labels = cut(labels if more.isEmpty() else components(links.unionByName(more)), "labels")
+    release(docs.sparkSession, start, (kept, written()[-1]))
+    return seen, labels
 
 
 def judge_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
