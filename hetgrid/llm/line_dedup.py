@@ -1,14 +1,11 @@
 """Fuzzy line dedup by MinHash, in DataFrame functions only.
 
-Lines are trimmed and put in small letters.  A signature holds ``BANDS * ROWS`` minima over
-character shingles: for lines of up to ``SHORT`` characters all shingles of ``CHARS``, for lines of
-``LONG`` or more the ``ANCHORED`` characters from each word start (and from every character of a run
-longer than ``LONG_RUN``), so that their number follows the words.  Lines between have both
-signatures, so two similar lines always share a kind.  Bands of few hashes give high recall.
-Candidates are verified exactly: the Jaccard similarity of the sets of all ``CHARS``-character
-shingles reaches ``PERCENT``; lines too short for one shingle are compared as they are.  Verified
-links are joined by a distributed union-find, and of each component the first line in
-(doc_id, line_no) order stays.
+Lines are trimmed and put in small letters.  A signature holds ``BANDS * ROWS`` minima over all
+shingles of ``CHARS`` characters, whatever the line's length, so the banding measures the same
+similarity as the verification: a pair at exactly 0.8 shares a band with 1 - (1 - 0.8 ** 4) ** 14,
+which is 0.9994.  Candidates are verified exactly: the Jaccard similarity of those sets reaches
+``PERCENT``; lines too short for one shingle are compared as they are.  Verified links are joined
+by a distributed union-find, and of each component the first line in (doc_id, line_no) order stays.
 
 Candidates are drawn in two rounds: every line of a band meets the band's smallest line; after
 those links are joined, lines outside the largest component of their band are laid against the
@@ -31,10 +28,9 @@ from pyspark.sql import functions as F
 from hetgrid.llm.common import components, cut, release, whole, written
 
 CHARS, PERCENT = 5, 80
-ANCHORED, LONG_RUN = 8, 24
-#: LONG is the threshold's share of SHORT: of two similar lines, one above SHORT means both above LONG.
-SHORT, LONG = 80, 64
 BANDS, ROWS = 14, 4
+#: Shingles in a window of a long line; finding a place in a text takes time in proportion to the place.
+WINDOW = 256
 #: Characters in a block of the second round.
 BLOCK_CHARS = 20_000
 
@@ -42,9 +38,10 @@ BLOCK_CHARS = 20_000
 BITS = 1 << 20
 # Fixed value: step between the numbers that are XORed with the shingle hashes.
 STEP = 0x9E3779B97F4A7C15
+# Fixed value: bits by which the hashes of a band's rows are shifted against each other.
+SHIFT = 13
 
-WORD_STARTS = r"(?s)(?<!\S)(?=(\S.{0,%d}))" % (ANCHORED - 1)
-IN_LONG_RUNS = r"(?s)(?:(?<!\S)|(?<=\S{%d}))(?=(\S.{0,%d}))" % (LONG_RUN, ANCHORED - 1)
+WINDOWS = r"(?s)(?=(.{1,%d})).{1,%d}" % (WINDOW + CHARS - 1, WINDOW)
 SHINGLES = r"(?s)(?=(.{%d}))" % CHARS
 
 
@@ -71,23 +68,24 @@ def _norms(docs: DataFrame) -> DataFrame:
 
 
 def signatures(docs: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """``(k, keys)``: the band keys of each distinct line, a row for each kind of signature.
+    """``(k, keys)``: the band keys of each distinct line.
 
     The minima are plain long aggregates over exploded shingles, so each task brings a line down to
     one row before the shuffle.  Shingles are hashed once; a minimum under XOR with a fixed number is
-    the hash nearest to that number, and with random hashes any shingle is as likely as another.
+    the hash nearest to that number, and with random hashes any shingle is as likely as another.  The
+    rows of a band read the hash from different bits on, as in a line of few shingles two close
+    numbers would choose the same one, and two bands would be found or missed together.
     """
-    starts = F.regexp_extract_all("norm", F.lit(WORD_STARTS), F.lit(1))
     size = F.length("norm")
-    named = _norms(docs).withColumn("starts", F.when(size >= LONG, starts))
-    runs = F.size("starts") * (LONG_RUN + 1) < size
-    anchors = F.when(runs, F.regexp_extract_all("norm", F.lit(IN_LONG_RUNS), F.lit(1))).otherwise(F.col("starts"))
-    short = F.when(size < CHARS, F.array("norm")).when(size <= SHORT, F.regexp_extract_all("norm", F.lit(SHINGLES), F.lit(1)))
-    kinds = F.array(F.struct(F.lit(0).alias("kind"), short.alias("shingles")), F.struct(F.lit(1).alias("kind"), anchors.alias("shingles")))
-    each = named.select("k", F.inline(kinds)).where("shingles is not null").select("k", "kind", F.explode("shingles").alias("s"))
-    each = each.select("k", "kind", F.xxhash64("s").alias("h"))
-    lows = each.groupBy("k", "kind").agg(*[F.min(F.col("h").bitwiseXOR(F.lit(_long(STEP * (i + 1))))).alias(f"m{i}") for i in range(bands * rows)])
-    keys = [F.xxhash64("kind", F.lit(b), *[f"m{b * rows + r}" for r in range(rows)]) for b in range(bands)]
+    windows = F.when(size < WINDOW + CHARS, F.array("norm")).otherwise(F.regexp_extract_all("norm", F.lit(WINDOWS), F.lit(1)))
+    named = _norms(docs).select("k", (size < CHARS).alias("tiny"), F.explode(windows).alias("part"))
+    named = named.where(F.col("tiny") | (F.length("part") >= CHARS))
+    places = F.sequence(F.lit(1), F.greatest(F.length("part") - (CHARS - 1), F.lit(1)))
+    each = named.select("k", "part", F.explode(places).alias("place"))
+    each = each.select("k", F.xxhash64(F.col("part").substr(F.col("place"), F.lit(CHARS))).alias("h"))
+    each = each.select("k", *[F.shiftleft("h", SHIFT * r % 64).alias(f"h{r}") for r in range(rows)])
+    lows = each.groupBy("k").agg(*[F.min(F.col(f"h{i % rows}").bitwiseXOR(F.lit(_long(STEP * (i + 1))))).alias(f"m{i}") for i in range(bands * rows)])
+    keys = [F.xxhash64(F.lit(b), *[f"m{b * rows + r}" for r in range(rows)]) for b in range(bands)]
     return lows.select("k", F.array(*keys).alias("keys"))
 
 
@@ -220,7 +218,8 @@ def line_components(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS,
     texts = cut(line_texts(seen, wanted), "texts")
     links = cut(star_links(members, texts, percent), "links")
     labels = components(links)
-    more = cut(across(members.select("key", "k"), labels, texts, percent), "links")
+    # the first round has compared a band's head with all its members
+    more = cut(across(members.where("k <> head").select("key", "k"), labels, texts, percent), "links")
     labels = cut(labels if more.isEmpty() else components(links.unionByName(more)), "labels")
     release(docs.sparkSession, start, (kept, written()[-1]))
     return seen, labels
