@@ -68,3 +68,14 @@ def test_short_lines_of_few_shingles_become_candidates(spark):
         if jaccard(line, other) >= 0.8:
             pairs.append((line, other))
     assert found(spark, pairs) >= 0.99
+
+
+def test_pairs_on_both_sides_of_a_size_are_joined(spark):
+    rnd = random.Random(29)
+    docs = [(0, "-" * 60), (1, "-" * 100), (2, "=-" * 30), (3, "=-" * 50)]
+    for i in range(4, 24, 2):
+        # 100 characters in 4 words: one character more is more than 25 characters a word
+        line = " ".join("".join(rnd.choice("abcdefghijklmnoprstuvw") for _ in range(n)) for n in (24, 24, 24, 25))
+        docs += [(i, line), (i + 1, line + "x")]
+    got = line_dedup.judge_lines(spark.createDataFrame(docs, "doc_id long, text string")).collect()
+    assert {r["doc_id"]: r["first_doc_id"] for r in got} == {i: i - i % 2 for i in range(24)}
