@@ -1,6 +1,8 @@
 """Licence scans by Dice coefficient over word bigrams, in DataFrame functions only.
 
-Each line of a text, and the whole text where it has several lines, is a unit.  Units and
+Each line of a text, and the whole text where it has several lines, is a unit.  So is each window of
+a text's words, across lines, whose bigrams are as many as a match allows; windows find notices that
+are wrapped over lines of a longer text or stand inside a line.  Units and
 templates are normalised (small letters; runs of other characters than letters and digits part
 words) and turned into sets of word bigrams.  Dice is ``2 * shared / (size of unit + size of
 template)``.  A unit is laid only against templates whose size lets it reach the threshold:
@@ -11,6 +13,11 @@ A unit that reaches the threshold shares so many of a template's bigrams that of
 the rest at least one is there.  For each template such few are chosen, those with the longest
 words, and a text that holds none of these words is left out before it is cut up; no match is lost.
 
+For windows, a text that matches a template as a whole is done, and words of lines that match it are
+blanked.  Best windows begin and end with a bigram of the template, as cutting others off never lowers
+Dice, so only those are laid against it; of windows that overlap, the one of the highest Dice stays,
+then the first.
+
 Cases: null and empty texts and units or templates of fewer than two words match nothing; repeated
 rows give repeated matches; null ids are kept; an empty table gives no rows; other columns are not
 read.
@@ -21,7 +28,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hetgrid.llm.common import whole
+from hetgrid.llm.common import cut, whole
 
 PERCENT = 80
 MOST_TEMPLATES = 2000
@@ -57,11 +64,20 @@ def notices(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame([(n, *row) for n, row in enumerate(NOTICES)], "template_id int, license string, text string")
 
 
+def words_of(text: Column) -> Column:
+    """The words of a normalised text."""
+    return F.filter(F.split(F.lower(text), r"[^\p{L}\p{N}]+", -1), lambda w: w != "")
+
+
+def pairs_of(words: Column) -> Column:
+    """The word bigrams in order, repeated ones too."""
+    pairs = F.zip_with(words, F.slice(words, 2, F.greatest(F.size(words) - 1, F.lit(0))), lambda a, b: F.concat_ws(" ", a, b))
+    return F.slice(pairs, 1, F.greatest(F.size(words) - 1, F.lit(0)))
+
+
 def bigrams(text: Column) -> Column:
     """The distinct word bigrams of a normalised text."""
-    words = F.filter(F.split(F.lower(text), r"[^\p{L}\p{N}]+", -1), lambda w: w != "")
-    pairs = F.zip_with(words, F.slice(words, 2, F.greatest(F.size(words) - 1, F.lit(0))), lambda a, b: F.concat_ws(" ", a, b))
-    return F.array_distinct(F.slice(pairs, 1, F.greatest(F.size(words) - 1, F.lit(0))))
+    return F.array_distinct(pairs_of(words_of(text)))
 
 
 def units(docs: DataFrame) -> DataFrame:
@@ -83,6 +99,66 @@ def needed_words(templates: list[list[str]], percent: int) -> list[str]:
     return sorted(words)
 
 
+def _reaches(shared: Column, a: Column, b: Column, percent: int) -> Column:
+    return 200 * shared >= percent * (a + b)
+
+
+def windows(docs: DataFrame, known: DataFrame, every: list[str], percent: int) -> DataFrame:
+    """Matches of word windows, as ``match`` gives them; ``unit`` is minus the number of the first word, from 1.
+
+    ``every`` holds the bigrams of all templates; a text comes down to those once, before it meets each template.
+    """
+    b = F.size("t")
+    least = F.ceil(b * percent / F.lit(200 - percent)).cast("int")
+    most = F.floor(b * (200 - percent) / F.lit(percent)).cast("int")
+    held = docs.select("doc_id", "text", bigrams(whole("text")).alias("d"))
+    held = held.select("doc_id", "text", F.size("d").alias("n"), F.array_intersect("d", F.lit(every)).alias("d")).where(F.size("d") > 0)
+    met = held.join(F.broadcast(known), F.size(F.array_intersect("d", "t")) >= least)
+    met = met.where(~_reaches(F.size(F.array_intersect("d", "t")), F.col("n"), b, percent)).drop("d", "n")
+
+    def blanked(line: Column) -> Column:
+        own = F.array(F.struct(words_of(line).alias("w"), bigrams(line).alias("u")))
+        matched = lambda x: _reaches(F.size(F.array_intersect(x["u"], F.col("t"))), F.size(x["u"]), b, percent)
+        return F.flatten(F.transform(own, lambda x: F.when(matched(x), F.transform(x["w"], lambda w: F.lit(""))).otherwise(x["w"])))
+
+    words = F.flatten(F.transform(F.split(whole("text"), "\n", -1), blanked))
+    met = met.select("doc_id", "template_id", "license", "t", least.alias("least"), most.alias("most"), pairs_of(words).alias("pairs"))
+    places = F.filter(F.transform("pairs", lambda x, i: F.when(F.array_contains("t", x), i)), lambda i: i.isNotNull())
+    met = met.withColumn("places", places).where(F.size("places") >= F.col("least"))
+    # a window of the least number of shared bigrams has that many places, and no more than the most
+    ends = F.flatten(
+        F.transform(
+            "places",
+            lambda i, n: F.transform(
+                F.filter(F.slice("places", n + F.col("least"), F.col("most")), lambda j: j - i < F.col("most")),
+                lambda j: F.struct(i.alias("start"), j.alias("end")),
+            ),
+        )
+    )
+    met = met.withColumn("ends", ends).where(F.size("ends") > 0)
+
+    def sized(x: Column) -> Column:
+        own = F.array(F.array_distinct(F.slice("pairs", x["start"] + 1, x["end"] - x["start"] + 1)))
+        fields = lambda u: F.struct(x["start"].alias("start"), x["end"].alias("end"), F.size(F.array_intersect(u, "t")).alias("shared"), F.size(u).alias("a"))
+        return F.get(F.transform(own, fields), F.lit(0))
+
+    met = met.select("doc_id", "template_id", "license", b.alias("b"), F.transform("ends", sized).alias("found"))
+    near = F.filter("found", lambda x: _reaches(x["shared"], x["a"], F.col("b"), percent))
+    order = F.transform(near, lambda x: F.struct((-2 * x["shared"] / (x["a"] + F.col("b"))).alias("less"), x["start"], x["end"], x["shared"], x["a"]))
+    met = met.select("doc_id", "template_id", "license", "b", F.array_sort(order).alias("found")).where(F.size("found") > 0)
+    apart = lambda acc, x: ~F.exists(acc, lambda y: (y["start"] <= x["end"]) & (x["start"] <= y["end"]))
+    none = F.filter("found", lambda x: F.lit(False))
+    best = F.aggregate("found", none, lambda acc, x: F.when(apart(acc, x), F.concat(acc, F.array(x))).otherwise(acc))
+    met = met.select("doc_id", "template_id", "license", "b", F.explode(best).alias("x"))
+    shared, a = F.col("x.shared"), F.col("x.a")
+    return _rows(met, -(F.col("x.start") + 1), shared, a, F.col("b"))
+
+
+def _rows(met: DataFrame, unit: Column, shared: Column, a: Column, b: Column) -> DataFrame:
+    dice = F.round(2 * shared / (a + b), 6)
+    return met.select("doc_id", unit.alias("unit"), "template_id", "license", shared.alias("shared"), a.alias("unit_size"), b.alias("template_size"), dice.alias("dice"))
+
+
 def match(docs: DataFrame, templates: DataFrame, percent: int = PERCENT) -> DataFrame:
     """``(doc_id, unit, template_id, license, shared, unit_size, template_size, dice)`` of all matches."""
     known = templates.select("template_id", "license", bigrams(F.col("text")).alias("t")).where(F.size("t") > 0)
@@ -91,8 +167,9 @@ def match(docs: DataFrame, templates: DataFrame, percent: int = PERCENT) -> Data
         raise ValueError(f"more than {MOST_TEMPLATES} templates")
     words = needed_words([r["t"] for r in held], percent)
     hint = F.lower("text").rlike("|".join(words)) if words else F.lit(False)
-    docs = docs.select("doc_id", "text").where(hint)
+    docs = cut(docs.select("doc_id", "text").where(hint), "hinted")
     sizes = [len(r["t"]) for r in held]
+    every = sorted({x for r in held for x in r["t"]})
     # the two sizes may differ by this factor at most
     low = min(sizes, default=1) * percent // (200 - percent)
     high = -(-max(sizes, default=0) * (200 - percent) // percent)
@@ -102,6 +179,6 @@ def match(docs: DataFrame, templates: DataFrame, percent: int = PERCENT) -> Data
     a, b = F.size("u"), F.size("t")
     near = percent * (a + b) <= 200 * F.least(a, b)
     shared = F.size(F.array_intersect("u", "t"))
-    met = each.join(F.broadcast(known), near).withColumn("shared", shared).where(200 * F.col("shared") >= percent * (a + b))
-    dice = F.round(2 * F.col("shared") / (a + b), 6)
-    return met.select("doc_id", "unit", "template_id", "license", "shared", a.alias("unit_size"), b.alias("template_size"), dice.alias("dice"))
+    met = each.join(F.broadcast(known), near).withColumn("shared", shared).where(_reaches(F.col("shared"), a, b, percent))
+    found = _rows(met, F.col("unit"), F.col("shared"), a, b)
+    return found.unionByName(windows(docs, known, every, percent)) if every else found
