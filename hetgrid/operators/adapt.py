@@ -99,16 +99,32 @@ def cluster_signature(tags: DataFrame, tile: int, efficiency: float = 0.7) -> Da
     return tags.select("i", "j", *spots).groupBy("_ti", "_tj").applyInPandas(boxes, "lo_i int, lo_j int, hi_i int, hi_j int")
 
 
-def nest(blocks: DataFrame, parents: DataFrame, buffer: int, n: int) -> DataFrame:
+def nest(blocks: DataFrame, parents: DataFrame, buffer: int, n: int, by: list[str] = ()) -> DataFrame:
     """Blocks grown by ``buffer`` blocks to each side, within the grid and within the next coarser level.
 
-    ``blocks`` and ``parents`` are ``(bi, bj)`` block places of one size; ``n`` is blocks a side.
+    ``blocks`` and ``parents`` are ``(by, bi, bj)`` block places of one size; ``n`` is blocks a side.
     """
     reach = F.sequence(F.lit(-buffer), F.lit(buffer))
-    grown = blocks.select("bi", "bj", F.explode(reach).alias("_di")).select("bi", "bj", "_di", F.explode(reach).alias("_dj"))
-    grown = grown.select((F.col("bi") + F.col("_di")).alias("bi"), (F.col("bj") + F.col("_dj")).alias("bj")).distinct()
+    grown = blocks.select(*by, "bi", "bj", F.explode(reach).alias("_di")).select(*by, "bi", "bj", "_di", F.explode(reach).alias("_dj"))
+    grown = grown.select(*by, (F.col("bi") + F.col("_di")).alias("bi"), (F.col("bj") + F.col("_dj")).alias("bj")).distinct()
     inside = grown.where(F.col("bi").between(0, n - 1) & F.col("bj").between(0, n - 1))
-    return inside.join(parents.select("bi", "bj").distinct(), ["bi", "bj"], "left_semi")
+    return inside.join(parents.select(*by, "bi", "bj").distinct(), [*by, "bi", "bj"], "left_semi")
+
+
+def error_levels(u: DataFrame, n: int, levels: int, tolerance: float, block: int, value: str = "w", estimator: str = "gradient", buffer: int = 1, by: list[str] = ()) -> DataFrame:
+    """The hierarchy that the error estimate asks for: ``(by, bi, bj, level)`` of blocks of ``block`` points a side.
+
+    Points are tagged, any tagged point takes its whole block, blocks grow by ``buffer`` and stay within
+    the next coarser level.  The tolerance doubles with each level; the base level has all blocks.
+    """
+    place = [F.expr(f"{c} div {block}").cast("int").alias(f"b{c}") for c in "ij"]
+    worst = indicator(u, value, estimator, by).groupBy(*by, *place).agg(F.max("err").alias("err"))
+    parents = worst.select(*by, "bi", "bj")
+    out = parents.withColumn("level", F.lit(0))
+    for level in range(1, levels):
+        parents = nest(worst.where(F.col("err") > tolerance * 2 ** (level - 1)), parents, buffer, n // block, by)
+        out = out.unionByName(parents.withColumn("level", F.lit(level)))
+    return out
 
 
 def refine(points: DataFrame, factor: int = 2) -> DataFrame:
@@ -140,14 +156,12 @@ def regrid(old: DataFrame, new: DataFrame, keys: list[str]) -> DataFrame:
 
 
 def build(work: DataFrame, levels: int, share: int = 2) -> DataFrame:
-    """``(curve, level)`` of a hierarchy over grains: each level keeps the grains of ``share`` times the mean load or more.
+    """``work`` with ``level``, a row for each level that a grain carries: heavier grains carry more.
 
-    The bar doubles with each level, so finer levels lie within coarser ones.
+    Level l stands on the grains of ``share * 2 ** (l - 1)`` times the mean load or more, so finer levels
+    lie within coarser ones.
     """
     total = work.agg(F.sum("load").alias("_t"), F.count("*").alias("_g"))
-    rows = work.join(F.broadcast(total))
-    out = rows.select("curve", F.lit(0).alias("level"))
-    for level in range(1, levels):
-        kept = rows.where(F.col("load") * F.col("_g") >= share * 2 ** (level - 1) * F.col("_t"))
-        out = out.unionByName(kept.select("curve", F.lit(level).alias("level")))
-    return out
+    bars = F.array(*[F.lit(share * 2 ** (level - 1)).cast("long") for level in range(1, levels)]) if levels > 1 else F.array().cast("array<bigint>")
+    carried = F.size(F.filter(bars, lambda bar: F.col("load") * F.col("_g") >= bar * F.col("_t")))
+    return work.join(F.broadcast(total)).select(*work.columns, F.explode(F.sequence(F.lit(0), carried)).alias("level"))

@@ -53,11 +53,14 @@ def middle_owner(before: str, weight: str, total: str, processors: str) -> str:
     return f"cast(least({processors} - 1, ({doubled} * {processors}) div (2 * cast({total} as decimal(38,0)))) as int)"
 
 
-def assign_prefix(work: DataFrame, processors: list[int], by: list[str] = (), weight: str = "load") -> DataFrame:
-    """``(by, P, curve, owner)`` for each number of processors; the sums are made once for all of them."""
+def assign_prefix(work: DataFrame, processors: list[int], by: list[str] = (), weight: str = "load", keep: list[str] = ()) -> DataFrame:
+    """``(by, P, curve, owner, keep)`` for each number of processors; the sums are made once for all of them.
+
+    Columns named in ``keep`` come along, so that nothing has to be joined back.
+    """
     summed = prefix_sums(work, by, weight=weight).withColumnRenamed(weight, "_w")
     spread = summed.withColumn("P", F.explode(F.array(*map(F.lit, processors))))
-    return spread.select(*by, "P", "curve", F.expr(middle_owner("before", "_w", "total", "P")).alias("owner"))
+    return spread.select(*by, "P", "curve", F.expr(middle_owner("before", "_w", "total", "P")).alias("owner"), *keep)
 
 
 def walk(loads: np.ndarray, processors: int, rule: str) -> np.ndarray:
@@ -228,13 +231,14 @@ def intervals(owners: DataFrame, by: list[str] = ()) -> DataFrame:
 def own(points: DataFrame, shares: DataFrame, shift: int = 0) -> DataFrame:
     """Points with the owner of the interval that holds them.
 
-    The shares are one row a processor; they travel as one sorted array of interval starts in a
-    one-row table, and a point's owner is found by counting the starts up to its index.
+    The shares are one row a processor.  Each is cut into the buckets of the curve that it reaches,
+    which are few more than processors and buckets; a point meets the shares of its own bucket only.
     """
-    starts = shares.agg(F.array_sort(F.collect_list(F.struct("curve_lo", "owner"))).alias("_shares"))
-    key = F.shiftright("curve", shift)
-    held = F.filter("_shares", lambda s: s["curve_lo"] <= key)
-    return points.join(F.broadcast(starts)).withColumn("owner", F.element_at(held, -1)["owner"]).drop("_shares")
+    bucket = F.shiftright("curve", shift + BUCKET_BITS)
+    reach = F.explode(F.sequence(F.shiftright("curve_lo", BUCKET_BITS), F.shiftright("curve_hi", BUCKET_BITS)))
+    spread = shares.select("curve_lo", "curve_hi", "owner").select(reach.alias("_bucket"), "curve_lo", "curve_hi", "owner")
+    met = points.withColumn("_bucket", bucket).join(spread, "_bucket")
+    return met.where(F.shiftright("curve", shift).between(F.col("curve_lo"), F.col("curve_hi"))).drop("_bucket", "curve_lo", "curve_hi")
 
 
 def diffusive(loads: dict[int, int], grains_of: list[tuple[int, int]], rounds: int) -> list[int]:

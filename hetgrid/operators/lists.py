@@ -71,6 +71,17 @@ def pyramid(work: DataFrame, levels: int, by: list[str] = ()) -> DataFrame:
     return out
 
 
+def rolled_up(cells: DataFrame, depths: list[int], by: list[str] = (), weight: str = "w") -> DataFrame:
+    """Work lists of several grain sizes at once, ``(by, depth, curve, n_pts, load)``, in one pass over the points.
+
+    Points come down to the finest of the sizes first, so that what is spread over the sizes is small.
+    """
+    finest = min(depths)
+    fine = work_list(cells, finest, by, weight).select("*", F.explode(F.array(*map(F.lit, depths))).alias("depth"))
+    block = F.expr(f"shiftright(curve, 2 * (depth - {finest}))").alias("curve")
+    return fine.groupBy(*by, "depth", block).agg(F.sum("n_pts").cast("long").alias("n_pts"), F.sum("load").cast("long").alias("load"))
+
+
 def pyramid_rollup(work: DataFrame, levels: int) -> DataFrame:
     """The same for one list by a single ROLLUP over the enclosing indices."""
     names = [f"a{d}" for d in range(levels, -1, -1)]

@@ -80,20 +80,17 @@ def halo_volume(cells: DataFrame, by: list[str] = ()) -> DataFrame:
 def patches(owners: DataFrame, top: int, by: list[str] = ()) -> DataFrame:
     """Blocks of each owner after sibling blocks with the same owner are merged.
 
-    A block counts at the highest depth at which all its grains have one owner.
+    A block counts at the highest depth at which all its grains have one owner.  Every grain is summed
+    into all blocks around it at once; a block that is whole counts unless the one around it is whole.
     """
-    level = owners.select(*by, "curve", F.col("owner").alias("lo"), F.col("owner").alias("hi"))
-    counted = None
-    for depth in range(top + 1):
-        whole = level.where("lo = hi")
-        up = level.groupBy(*by, F.shiftright("curve", 2).alias("_up")).agg(F.min("lo").alias("_lo"), F.max("hi").alias("_hi"))
-        if depth < top:
-            part = whole.withColumn("_up", F.shiftright("curve", 2)).join(up.where("_lo <> _hi"), [*by, "_up"]).select(*by, F.col("lo").alias("owner"))
-        else:
-            part = whole.select(*by, F.col("lo").alias("owner"))
-        counted = part if counted is None else counted.unionByName(part)
-        level = up.select(*by, F.col("_up").alias("curve"), F.col("_lo").alias("lo"), F.col("_hi").alias("hi"))
-    return counted.groupBy(*by, "owner").agg(F.count("*").alias("patches"))
+    around = F.explode(F.sequence(F.lit(0), F.lit(top))).alias("depth")
+    spread = owners.select(*by, "curve", "owner", around).withColumn("curve", F.expr("shiftright(curve, 2 * depth)"))
+    blocks = spread.groupBy(*by, "depth", "curve").agg(F.min("owner").alias("owner"), F.max("owner").alias("_hi"))
+    whole = blocks.where("owner = _hi").select(*by, "depth", "curve", "owner")
+    # a whole block takes its four parts' places away: a part stands beside its parent's whole or torn state
+    parent = whole.where(F.col("depth") > 0).select(*by, (F.col("depth") - 1).alias("depth"), F.explode(F.transform(F.sequence(F.lit(0), F.lit(3)), lambda q: 4 * F.col("curve") + q)).alias("curve"))
+    top_most = whole.join(parent, [*by, "depth", "curve"], "left_anti")
+    return top_most.groupBy(*by, "owner").agg(F.count("*").alias("patches"))
 
 
 def weight_skew(cells: DataFrame, by: list[str] = ()) -> DataFrame:

@@ -13,9 +13,10 @@ from pyspark.sql import functions as F
 FACTORS = ("split", "subcycle", "none")
 
 
-def attach(grains: DataFrame, observed: DataFrame, keys: list[str], default: int = 1) -> DataFrame:
-    """Observed weights of existing blocks; a point never seen weighs ``default``."""
-    return grains.join(observed, keys, "left").withColumn("w", F.coalesce("w", F.lit(default).cast("long")))
+def attach(grains: DataFrame, observed: DataFrame, keys: list[str], default: int | None = 1) -> DataFrame:
+    """Observed weights of existing blocks; a point never seen weighs ``default``, or stays unknown with None."""
+    seen = grains.join(observed, keys, "left")
+    return seen if default is None else seen.withColumn("w", F.coalesce("w", F.lit(default).cast("long")))
 
 
 def levels_of(rows: DataFrame, by: list[str] = ()) -> DataFrame:

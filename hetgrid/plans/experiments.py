@@ -8,8 +8,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hetgrid.functions.curve import hilbert
 from hetgrid.operators import balance, baselines, lists, metrics, remap
+from hetgrid.plans.shared import written
 from hetgrid.sources import grids
 
 #: Model clock: time a unit of load, a halo side and a block.
@@ -36,11 +36,19 @@ def loads_of(work: DataFrame, cuts: dict[str, DataFrame], by: list[str]) -> Data
     return out
 
 
+def side_by_side(work: DataFrame, processors: list[int], by: list[str] = ()) -> DataFrame:
+    """``(strategy, by, P, owner, load)`` under the uniform and the weighted cut, both from one pass over the list."""
+    sides = F.array(*[F.struct(F.lit(k).alias("strategy"), F.col(c).alias("weight")) for k, c in (("uniform", "n_pts"), ("weighted", "load"))])
+    both = work.select(*by, "curve", "load", F.inline(sides))
+    keys = ["strategy", *by]
+    owners = balance.assign_prefix(both, processors, keys, "weight", ["load"])
+    return owners.groupBy(*keys, "P", "owner").agg(F.sum("load").cast("long").alias("load"))
+
+
 def balance_table(spark: SparkSession, d: str, name: str, bits: int, depth: int, processors: list[int]) -> DataFrame:
     """Uniform against weighted cut for each number of processors."""
     work = lists.work_list(keyed_grid(spark, d, name, bits), depth)
-    cuts = {"uniform": baselines.uniform_curve(work, processors), "weighted": balance.assign(work, processors)}
-    return metrics.summary(loads_of(work, cuts, ["P"]), ["strategy"])
+    return metrics.summary(side_by_side(work, processors), ["strategy"])
 
 
 def texec(stats: DataFrame, keys: list[str], steps: int = 200) -> DataFrame:
@@ -49,12 +57,12 @@ def texec(stats: DataFrame, keys: list[str], steps: int = 200) -> DataFrame:
     return wide.withColumn("improvement_pct", metrics.improvement(F.col("uniform"), F.col("weighted")))
 
 
-def strategy_matrix(spark: SparkSession, d: str, name: str = "g_emb", bits: int = 6, depth: int = 1, p: int = 16) -> DataFrame:
-    """All strategies side by side on one grid."""
-    cells = keyed_grid(spark, d, name, bits)
-    work = lists.work_list(cells, depth)
+def strategy_matrix(spark: SparkSession, d: str, name: str = "g_emb", bits: int = 6, depth: int = 1, p: int = 16, rules: tuple[str, ...] = ("prefix", "lazy", "strict", "half", "optimal")) -> DataFrame:
+    """All strategies side by side on one grid, which is rastered once and summed once."""
+    cells = written(keyed_grid(spark, d, name, bits))
+    work = written(lists.work_list(cells, depth))
     cuts = {"uniform": baselines.uniform_curve(work, [p])}
-    for rule in ("prefix", "lazy", "strict", "half", "optimal"):
+    for rule in rules:
         cuts[rule] = balance.assign(work, [p], rule)
     loads = loads_of(work, cuts, ["P"])
     points = {
@@ -70,13 +78,9 @@ def strategy_matrix(spark: SparkSession, d: str, name: str = "g_emb", bits: int
 
 def granularity(spark: SparkSession, d: str, name: str, bits: int, processors: list[int], depths: list[int]) -> DataFrame:
     """Balance against grain size, and the bound that the heaviest grain sets; every size is summed from the finest."""
-    finest = lists.work_list(keyed_grid(spark, d, name, bits), 0)
-    tree = lists.pyramid(finest, max(depths)).where(F.col("depth").isin(depths))
-    cuts = {
-        "uniform": baselines.uniform_curve(tree, processors, ["depth"]),
-        "weighted": balance.assign(tree, processors, by=["depth"]),
-    }
-    stats = metrics.summary(loads_of(tree, cuts, ["depth", "P"]), ["strategy", "depth"])
+    tree = written(lists.rolled_up(keyed_grid(spark, d, name, bits), depths))
+    loads = side_by_side(tree, processors, ["depth"])
+    stats = metrics.summary(loads, ["strategy", "depth"])
     heaviest = tree.groupBy("depth").agg(F.max("load").alias("heaviest"))
     stats = stats.join(F.broadcast(heaviest), "depth")
     bound = F.greatest(F.col("heaviest"), F.ceil("mu_comp").cast("long"))
@@ -136,8 +140,7 @@ def hierarchy(spark: SparkSession, d: str, bits: int, levels: int, depth: int) -
     """
     from hetgrid.operators import adapt, weights
 
-    work = lists.work_list(keyed_grid(spark, d, "g_emb", bits), depth)
-    levelled = adapt.build(work, levels).join(work, "curve")
+    levelled = adapt.build(lists.work_list(keyed_grid(spark, d, "g_emb", bits), depth), levels)
     n = F.col("n_pts") * F.pow(F.lit(4), F.col("level")).cast("long")
     w = F.when(F.col("level") == 0, F.col("load"))
     rows = levelled.select("curve", "level", n.cast("long").alias("n_pts"), w.cast("long").alias("w"))
@@ -150,21 +153,19 @@ def levels_table(spark: SparkSession, d: str, bits: int, levels: int, depth: int
 
     grains = hierarchy(spark, d, bits, levels, depth)
     work = grains.select("curve", weights.uniform_cost().alias("n_pts"), weights.block_load(factor).alias("load"))
-    cuts = {"uniform": baselines.uniform_curve(work, processors), "weighted": balance.assign(work, processors)}
-    return metrics.summary(loads_of(work, cuts, ["P"]), ["strategy"])
+    return metrics.summary(side_by_side(work, processors), ["strategy"])
 
 
-def scaling(spark: SparkSession, d: str, name: str, bits: int, depth: int, processors: list[int]) -> DataFrame:
-    """Run times at n and at 2n points a side under constant cost a point: four times the points, four times the time."""
-    out = None
-    for b in (bits, bits + 1):
-        cells = keyed_grid(spark, d, name, bits)
-        if b > bits:
-            from hetgrid.operators import adapt
+def scaling(spark: SparkSession, bits: int, depth: int, processors: list[int]) -> DataFrame:
+    """Largest loads of the weighted cut at n and at 2n points a side, rastered apart from one field.
 
-            cells = adapt.refine(cells.select("i", "j", "w")).withColumn("curve", hilbert("i", "j", b))
-        work = lists.work_list(cells, depth)
-        stats = metrics.summary(loads_of(work, {"weighted": balance.assign(work, processors)}, ["P"]), ["strategy"])
-        one = stats.select(F.lit(1 << b).alias("n"), "P", "max_load")
-        out = one if out is None else out.unionByName(one)
-    return out
+    ``(P, at_n, at_2n, ratio, slope)``; the slope is the power of the points a side, 2 where four times
+    the points take four times the time.
+    """
+    out = None
+    for b, name in ((bits, "at_n"), (bits + 1, "at_2n")):
+        work = lists.work_list(lists.keyed(grids.g_move(spark, 1 << b, 1), b), depth)
+        most = side_by_side(work, processors).where("strategy = 'weighted'").groupBy("P").agg(F.max("load").alias(name))
+        out = most if out is None else out.join(most, "P")
+    ratio = F.col("at_2n") / F.col("at_n")
+    return out.select("P", "at_n", "at_2n", F.round(ratio, 6).alias("ratio"), F.round(F.log2(ratio), 6).alias("slope"))

@@ -84,14 +84,14 @@ CAST(sum(cents) AS BIGINT) AS s FROM (SELECT user_id, epoch_us(ts) - epoch_us(TI
 (SELECT max(user_id) m FROM events WHERE epoch_us(ts) - epoch_us(TIMESTAMP '2024-01-01') < {EPOCHS * length}) WHERE us < {EPOCHS * length} GROUP BY 1, 2, 3"""
 
 
-def epoch_cells(name: str, n: int) -> dict[str, str]:
+def epoch_cells(name: str, n: int, epochs: int = EPOCHS) -> dict[str, str]:
     """Parts ``cells`` with ``epoch``."""
     if name == "g_move":
         w = " + ".join(
             f"greatest(0, 200 - 125000 * ((i - ({ci * n // 8} + {di} * (epoch * {n} // 40))) ** 2 + (j - ({cj * n // 8} + {dj} * (epoch * {n} // 40))) ** 2)::BIGINT // {9 * n * n})"
             for ci, cj, di, dj in SPOTS
         )
-        return {"grid": grid(n), "cells": f"SELECT CAST(epoch AS INT) AS epoch, i, j, CAST(1 + {w} AS BIGINT) AS w FROM range({EPOCHS}) e(epoch), grid"}
+        return {"grid": grid(n), "cells": f"SELECT CAST(epoch AS INT) AS epoch, i, j, CAST(1 + {w} AS BIGINT) AS w FROM range({epochs}) e(epoch), grid"}
     seen = events(n) if name == "g_evt" else f"SELECT label AS epoch, i, j, 100 * count(*) AS s FROM ({embedded(n)}) WHERE label BETWEEN 0 AND {EPOCHS - 1} GROUP BY 1, 2, 3"
     return {
         "grid": grid(n),

@@ -19,6 +19,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hetgrid.operators.adapt import neighbour_values
+from hetgrid.plans.shared import written
 from hetgrid.sources.grids import skeleton
 
 #: Rate constants of the one-step reaction: factor, activation and heat.
@@ -83,9 +84,9 @@ def rate_bound(temp: Column, dt: float) -> Column:
     return F.greatest(F.lit(1), F.ceil(F.lit(dt) * rate(temp) / STEP_SHARE)).cast("long")
 
 
-def measured(nsub: Column) -> Column:
-    """Weight of a point: its diffusive 1 and its sub-steps."""
-    return F.lit(1).cast("long") + nsub
+def measured(nsub: Column, steps: int = 1) -> Column:
+    """Weight of a point: a diffusive 1 for each step and its sub-steps."""
+    return F.lit(steps).cast("long") + nsub
 
 
 # ---------------------------------------------------------------- arrays
@@ -245,26 +246,65 @@ def split_step(blocks: DataFrame, n: int, size: int, dt: float, h: float = 1.0,
     return diffuse_blocks(react_blocks(half, dt, method), n, size, dt / 2, h, diffusivity)
 
 
-def _checkpointed(df: DataFrame) -> DataFrame:
-    """The lineage cut in the shared folder that the session names; a folder of its own only where it names none."""
-    context = df.sparkSession.sparkContext
-    if not context._jsc.sc().getCheckpointDir().isDefined():
-        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints")
-    return df.checkpoint()
+def advance_blocks(blocks: DataFrame, n: int, size: int, dt: float, steps: int, h: float = 1.0, diffusivity: float = 1.0, method: str = "euler_adaptive") -> DataFrame:
+    """Several whole split steps with one exchange.
+
+    A split step reaches four points far, so a rim of ``4 * steps`` points holds all that the block's own
+    points will feel.  The rims are computed twice, by their owner and by the neighbour, in exchange
+    for one shuffle instead of two a step; ``nsub`` counts the block's own points only.
+    """
+    rim = 2 * RIM * steps
+    if size < rim:
+        raise ValueError(f"blocks must be at least as wide as the rim of {rim}")
+    last = n // size - 1
+    schema = "home_i int, home_j int, di int, dj int, temp array<double>, y array<double>, nsub array<bigint>"
+
+    def send(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        span = {-1: slice(size - rim, size), 0: slice(0, size), 1: slice(0, rim)}
+        for batch in batches:
+            out = []
+            for b in batch.itertuples(index=False):
+                t, y = np.reshape(b.temp, (size, size)), np.reshape(b.y, (size, size))
+                for di, dj in ((di, dj) for di in (-1, 0, 1) for dj in (-1, 0, 1)):
+                    if 0 <= b.bi - di <= last and 0 <= b.bj - dj <= last:
+                        out.append((b.bi - di, b.bj - dj, di, dj, t[span[di], span[dj]].ravel(), y[span[di], span[dj]].ravel(), b.nsub if di == dj == 0 else []))
+            yield pd.DataFrame(out, columns=["home_i", "home_j", "di", "dj", "temp", "y", "nsub"])
+
+    def advance(key: tuple, group: pd.DataFrame) -> pd.DataFrame:
+        # where each part lies in the block with its rims, the parts beyond the domain's rim left out
+        up, left = (rim if k > 0 else 0 for k in key)
+        down, right = (rim if k < last else 0 for k in key)
+        shape = (up + size + down, left + size + right)
+        rows = {-1: slice(0, up), 0: slice(up, up + size), 1: slice(up + size, None)}
+        columns = {-1: slice(0, left), 0: slice(left, left + size), 1: slice(left + size, None)}
+        temp, y, before = np.zeros(shape), np.zeros(shape), np.zeros((size, size), np.int64)
+        for r in group.itertuples(index=False):
+            at = rows[r.di], columns[r.dj]
+            temp[at], y[at] = (np.reshape(v, temp[at].shape) for v in (r.temp, r.y))
+            if r.di == r.dj == 0:
+                before = np.reshape(np.asarray(r.nsub, np.int64), (size, size))
+        own = slice(up, up + size), slice(left, left + size)
+        for _ in range(steps):
+            temp, y = (heun_array(v, dt / 2, h, diffusivity) for v in (temp, y))
+            temp, y, nsub = react(temp, y, dt, method)
+            before = before + nsub[own]
+            temp, y = (heun_array(v, dt / 2, h, diffusivity) for v in (temp, y))
+        return pd.DataFrame({"bi": [key[0]], "bj": [key[1]], "temp": [temp[own].ravel()], "y": [y[own].ravel()], "nsub": [before.ravel()]})
+
+    return blocks.mapInPandas(send, schema).groupBy("home_i", "home_j").applyInPandas(advance, BLOCKS)
 
 
 def run(spark: SparkSession, n: int, steps: int, centres: list[tuple[int, int]], size: int = 16, dt: float = 0.1, width: float | None = None, method: str = "euler_adaptive", keep=None, cut_every: int = 4) -> DataFrame:
     """A whole run in block form from the hot-spot start.
 
-    ``keep(blocks, step)`` sees the state every ``cut_every`` steps, after the lineage is cut into
-    the shared folder; that is where weights are taken and the grid is partitioned anew.
+    ``cut_every`` steps are made with one exchange, and ``keep(blocks, step)`` sees the state after them,
+    its lineage cut in the shared folder; that is where weights are taken and the grid is cut anew.
     """
     check_dt(dt, 1.0, 1.0)
-    state = pack(hotspots(spark, n, centres, width or n / 25), size)
-    for step in range(1, steps + 1):
-        state = split_step(state, n, size, dt, method=method)
-        if step % cut_every == 0 or step == steps:
-            state = _checkpointed(state)
-            if keep:
-                keep(state, step)
+    state, step = pack(hotspots(spark, n, centres, width or n / 25), size), 0
+    while step < steps:
+        many = min(cut_every, steps - step)
+        state, step = written(advance_blocks(state, n, size, dt, many, method=method)), step + many
+        if keep:
+            keep(state, step)
     return state

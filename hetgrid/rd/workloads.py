@@ -4,8 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from hetgrid.operators import adapt, balance, baselines, lists, metrics
+from hetgrid.operators import adapt, lists, metrics
 from hetgrid.plans import experiments, sql
+from hetgrid.plans.shared import written
 from hetgrid.rd import kernel
 from hetgrid.sources import grids
 
@@ -89,7 +90,11 @@ def tag_curvature(s, d):
     return adapt.tag(grids.g_emb(s, d, N), 300, "w", "curvature")
 
 
-@_add("tag_richardson")
+_at = "coalesce({}(w, 2) OVER (PARTITION BY {} ORDER BY {}), w)"
+_wide = " + ".join(_at.format(f, a, b) for f, a, b in (("lag", "j", "i"), ("lead", "j", "i"), ("lag", "i", "j"), ("lead", "i", "j")))
+
+
+@_add("tag_richardson", sql.with_(f"SELECT i, j FROM (SELECT i, j, abs((w_ + e_ + s_ + n_ - 4 * w) - (wide - 4 * w) / 4) / 15 AS err FROM (SELECT *, {_wide} AS wide FROM near)) WHERE err > 20", **{k: v for k, v in _jump.items() if k != "tags"}))
 def tag_richardson(s, d):
     return adapt.tag(grids.g_emb(s, d, N), 20, "w", "richardson")
 
@@ -116,8 +121,12 @@ def centres(s, d, n: int) -> list[tuple[int, int]]:
     return [(r["i"] * n // 16, r["j"] * n // 16) for r in rows]
 
 
-def state(s, d, n: int = 32, steps: int = 2, method: str = "euler_adaptive"):
-    return kernel.run(s, n, steps, centres(s, d, n), size=8, method=method, width=2.5, cut_every=2)
+#: Published settings of the kernel: points a side of the weight map, steps to the snapshot; block and exchange.
+MAP, STEPS, SIZE, EXCHANGE = 128, 100, 32, 8
+
+
+def state(s, d, n: int = MAP, steps: int = STEPS, method: str = "euler_adaptive"):
+    return kernel.run(s, n, steps, centres(s, d, n), size=SIZE, method=method, cut_every=EXCHANGE)
 
 
 @_add("split_step_1")
@@ -129,48 +138,97 @@ def split_step_1(s, d):
 
 @_add("rd_snapshot")
 def rd_snapshot(s, d):
-    return kernel.unpack(state(s, d), 8).select("i", "j", F.round("temp", 6).alias("temp"), F.round("y", 6).alias("y"))
+    return kernel.unpack(state(s, d), SIZE).select("i", "j", F.round("temp", 6).alias("temp"), F.round("y", 6).alias("y"))
 
 
 @_add("rd_bdf3")
 def rd_bdf3(s, d):
-    return kernel.unpack(state(s, d, method="bdf3"), 8).select("i", "j", F.round("temp", 6).alias("temp"), "nsub")
+    return kernel.unpack(state(s, d, steps=EXCHANGE, method="bdf3"), SIZE).select("i", "j", F.round("temp", 6).alias("temp"), "nsub")
+
+
+def weights_at(s, d, n: int):
+    """Weights that the kernel observed on ``n`` points a side: its own workload for the cuts."""
+    return kernel.unpack(state(s, d, n), SIZE).select("i", "j", kernel.measured(F.col("nsub"), STEPS).alias("w"))
 
 
 @_add("weight_map")
 def weight_map(s, d):
-    return kernel.unpack(state(s, d), 8).select("i", "j", kernel.measured(F.col("nsub")).alias("w"))
+    return weights_at(s, d, MAP)
+
+
+def rd_cuts(s, d, bits: int, depth: int, processors: list[int]):
+    work = written(lists.work_list(lists.keyed(weights_at(s, d, 1 << bits), bits), depth))
+    return metrics.summary(experiments.side_by_side(work, processors), ["strategy"])
 
 
 @_add("rd_balance")
 def rd_balance(s, d):
     """The kernel's own sub-step counts charged to the uniform and the weighted cut."""
-    cells = lists.keyed(weight_map(s, d), 5)
-    work = lists.work_list(cells, 1)
-    cuts = {"uniform": baselines.uniform_curve(work, [8, 16]), "weighted": balance.assign(work, [8, 16])}
-    return metrics.summary(experiments.loads_of(work, cuts, ["P"]), ["strategy"])
+    return rd_cuts(s, d, 7, 2, [8, 16])
+
 
+@_add("uni256_texec_rd")
+def uni256_texec_rd(s, d):
+    """Run times of the kernel's own weights on 256 points a side."""
+    return experiments.texec(rd_cuts(s, d, 8, 2, [8, 16, 32, 64, 128]), ["P"])
 
-@_add("cosine_decay")
+
+PI = 3.141592653589793
+_decay = {}
+for _n in (16, 32):
+    _dt, _h2 = 0.125 / (_n * _n), 1.0 / (_n * _n)
+    _decay |= {
+        f"grid{_n}": sql.grid(_n),
+        f"field{_n}": f"SELECT i, j, cos({PI}::DOUBLE * (i + 0.5::DOUBLE) / {_n}) AS v FROM grid{_n}",
+        f"near{_n}": _near.format(v="v", f=f"field{_n}"),
+        f"mid{_n}": f"SELECT i, j, v, ((w_ + e_) + (s_ + n_) - 4 * v) / {_h2}::DOUBLE AS k1 FROM near{_n}",
+        f"more{_n}": f"SELECT i, j, v, k1, v + {_dt}::DOUBLE * k1 AS m FROM mid{_n}",
+        f"next{_n}": _near.format(v="m", f=f"more{_n}"),
+        f"gap{_n}": f"SELECT {_n} AS n, max(abs(v + {_dt / 2}::DOUBLE * (k1 + ((w_ + e_) + (s_ + n_) - 4 * m) / {_h2}::DOUBLE) - v * exp(-{PI**2}::DOUBLE * {_dt}::DOUBLE))) / {_dt}::DOUBLE AS error FROM next{_n}",
+    }
+
+
+@_add("cosine_decay", sql.with_("SELECT CAST(n AS INT) AS n, round(error, 6) AS error FROM gap16 UNION ALL SELECT CAST(n AS INT), round(error, 6) FROM gap32", **_decay))
 def cosine_decay(s, d):
     """Error of one diffusion step on a cosine mode at two resolutions: four times smaller on the finer grid."""
     out = None
     for n in (16, 32):
         h = 1.0 / n
-        mode = F.cos(F.lit(3.141592653589793) * (F.col("i") + 0.5) / n)
+        mode = F.cos(F.lit(PI) * (F.col("i") + 0.5) / n)
         u = grids.skeleton(s, n).select("i", "j", mode.alias("temp"))
         dt = 0.125 * h * h
-        exact = mode * F.exp(F.lit(-(3.141592653589793**2) * dt))
+        exact = mode * F.exp(F.lit(-(PI**2) * dt))
         stepped = kernel.heun(u, "temp", dt, h).withColumn("gap", F.abs(F.col("temp") - exact))
-        one = stepped.agg(F.max("gap").alias("error")).select(F.lit(n).alias("n"), (F.col("error") / dt).alias("error"))
+        one = stepped.agg(F.max("gap").alias("error")).select(F.lit(n).alias("n"), F.round(F.col("error") / dt, 6).alias("error"))
         out = one if out is None else out.unionByName(one)
     return out
 
 
-@_add("solution_error")
+def _sub(k: int, source: str) -> dict[str, str]:
+    """Parts of one fine diffusion step of 0.03 at half the spacing; the last is ``fine<k>``."""
+    return {
+        f"fnear{k}": _near.format(v="v", f=source),
+        f"fmid{k}": f"SELECT i, j, v, ((w_ + e_) + (s_ + n_) - 4 * v) / 0.25::DOUBLE AS k1 FROM fnear{k}",
+        f"fmore{k}": f"SELECT i, j, v, k1, v + 0.03::DOUBLE * k1 AS m FROM fmid{k}",
+        f"fnext{k}": _near.format(v="m", f=f"fmore{k}"),
+        f"fine{k}": f"SELECT i, j, v + 0.015::DOUBLE * (k1 + ((w_ + e_) + (s_ + n_) - 4 * m) / 0.25::DOUBLE) AS v FROM fnext{k}",
+    }
+
+
+_error = {
+    **_heun,
+    "fine0": "SELECT CAST(i * 2 + a AS INT) AS i, CAST(j * 2 + b AS INT) AS j, v FROM field, range(2) x(a), range(2) y(b)",
+    **_sub(1, "fine0"),
+    **_sub(2, "fine1"),
+    "down": "SELECT i // 2 AS i, j // 2 AS j, avg(v) AS r FROM fine2 GROUP BY 1, 2",
+}
+
+
+@_add("solution_error", sql.with_(f"SELECT round(avg(abs(v - r)), {DIGITS}) AS l1, round(sqrt(avg((v - r) * (v - r))), {DIGITS}) AS l2, round(max(abs(v - r)), {DIGITS}) AS linf FROM stepped JOIN down USING (i, j)", **_error))
 def solution_error(s, d):
     """The coarse solution against the finer one brought down to its points."""
     coarse = kernel.heun(start(s, d), "temp", 0.125)
     fine = adapt.prolong(start(s, d), adapt.refine(grids.skeleton(s, N)), "temp")
     fine = kernel.heun(kernel.heun(fine, "temp", 0.03, 0.5), "temp", 0.03, 0.5)
-    return metrics.error_norms(coarse, adapt.restrict(fine, "temp"), ["i", "j"], "temp")
+    norms = metrics.error_norms(coarse, adapt.restrict(fine, "temp"), ["i", "j"], "temp")
+    return norms.select(*[F.round(c, DIGITS).alias(c) for c in ("l1", "l2", "linf")])

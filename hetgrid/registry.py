@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import functions as F
 
 from hetgrid.functions import curve, sqlapi
 from hetgrid.operators import adapt, balance, baselines, lists, metrics, relops, remap, weights
+from hetgrid.plans import dynamic, sql
 from hetgrid.plans import experiments as x
-from hetgrid.plans import sql
 from hetgrid.rd import workloads
 from hetgrid.sources import grids, hotspot
 from hetgrid.streaming import events as stream
@@ -277,10 +279,32 @@ add(
     sql.with_("SELECT P, u.max_load * 200 AS uniform, w.max_load * 200 AS weighted, round(100 * (u.max_load * 200 - w.max_load * 200) / (u.max_load * 200), 6) AS improvement_pct FROM (SELECT * FROM stats WHERE strategy = 'uniform') u JOIN (SELECT * FROM stats WHERE strategy = 'weighted') w USING (P)", **_stats),
 )
 add("comp_comm_ratio", lambda s, d: metrics.comp_comm_ratio(metrics.summary(emb_loads(s, d), ["strategy"])).select("strategy", "P", "ratio"), sql.with_("SELECT strategy, P, round(mu_comp / nullif(mu_sync, 0), 6) AS ratio FROM stats", **_stats))
+
+
+def _bottleneck(p: int) -> dict[str, str]:
+    """Parts ``b1`` to ``bp``: the smallest possible largest load of the first grains over so many processors."""
+    parts = {"ahead": "SELECT row_number() OVER (ORDER BY curve) AS pos, sum(load) OVER (ORDER BY curve) AS s FROM grains"}
+    parts["sums"] = "SELECT CAST(0 AS BIGINT) AS pos, CAST(0 AS BIGINT) AS s UNION ALL SELECT pos, CAST(s AS BIGINT) FROM ahead"
+    parts["b1"] = "SELECT pos, s AS best FROM sums"
+    for k in range(2, p + 1):
+        parts[f"b{k}"] = f"SELECT a.pos, CAST(min(greatest(p.best, a.s - q.s)) AS BIGINT) AS best FROM sums a JOIN b{k - 1} p ON p.pos <= a.pos JOIN sums q ON q.pos = p.pos GROUP BY 1"
+    return parts | {"optimum": f"SELECT best FROM b{p} WHERE pos = (SELECT max(pos) FROM sums)"}
+
+
+def _gaps(s, d):
+    """Largest load of each parallel or sequential rule over the smallest possible one."""
+    work = emb_work(s, d)
+    most = x.loads_of(work, {r: balance.assign(work, [P], r) for r in ("prefix", "strict", "half", "optimal")}, ["P"]).groupBy("strategy").agg(F.max("load").alias("max_load"))
+    best = most.where("strategy = 'optimal'").select(F.col("max_load").alias("optimum"))
+    return most.where("strategy <> 'optimal'").join(F.broadcast(best)).select("strategy", "max_load", "optimum", F.round(100 * (F.col("max_load") / F.col("optimum") - 1), 6).alias("gap_pct"))
+
+
+_ends = " UNION ALL ".join(f"SELECT '{k}' AS strategy, CAST(max(l) AS BIGINT) AS max_load FROM (SELECT sum(load) l FROM {v} JOIN grains USING (curve) GROUP BY owner)" for k, v in (("prefix", "ow"), ("strict", "walked"), ("half", "half_walked")))
+_half = {f"half_{k}": v.replace(" listed", " half_listed").replace("FROM r ", "FROM half_r r ").replace("half_half_", "half_") for k, v in sql.walk("half", P).items()}
 add(
     "optimality_gap",
-    lambda s, d: x.loads_of(emb_work(s, d), {r: balance.assign(emb_work(s, d), [P], r) for r in ("prefix", "strict")}, ["P"]).groupBy("strategy").agg(F.max("load").alias("max_load")),
-    sql.with_("SELECT 'prefix' AS strategy, CAST(max(l) AS BIGINT) AS max_load FROM (SELECT sum(load) l FROM ow JOIN grains USING (curve) GROUP BY owner) UNION ALL SELECT 'strict', CAST(max(l) AS BIGINT) FROM (SELECT sum(load) l FROM walked JOIN grains USING (curve) GROUP BY owner)", **_emb, ow=_prefix, **sql.walk("strict", P)),
+    _gaps,
+    sql.with_("SELECT strategy, max_load, best AS optimum, round(100 * (max_load / best - 1), 6) AS gap_pct FROM ends, optimum", **_emb, ow=_prefix, **sql.walk("strict", P), **_half, **_bottleneck(P), ends=_ends),
 )
 add("weight_skew", lambda s, d: metrics.weight_skew(grids.g_emb(s, d, N)), sql.with_("SELECT count(*) AS points, max(w) AS hottest, round(max(w) / avg(w), 6) AS hot_over_mean, round(stddev_pop(w) / avg(w), 6) AS cv, CAST(quantile_cont(w, 0.5) AS DOUBLE) AS p50, CAST(quantile_cont(w, 0.99) AS DOUBLE) AS p99 FROM cells", **sql.cells("g_emb", N)))
 add(
@@ -379,8 +403,7 @@ def _sweep(name: str, bits: int, depth: int, ps) -> dict[str, str]:
 
 
 PAPER_SWEEP = [8, 16, 32, 64, 128]
-for _size, _bits in ((256, 6), (512, 7)):
-    # the oracle runs on grids four times smaller a side
+for _size, _bits in ((256, 8), (512, 9)):
     for _grid in ("g_emb", "g_doc", "g_line"):
         add(f"uni{_size}_balance_{_grid[2:]}", lambda s, d, g=_grid, b=_bits: x.balance_table(s, d, g, b, 1, PAPER_SWEEP), sql.with_("SELECT strategy, P, mu_comp, sigma_comp, max_load, min_load, mu_sync, imbalance_pct, spread FROM stats", **_sweep(_grid, _bits, 1, PAPER_SWEEP)))
         add(
@@ -407,7 +430,14 @@ _rows.append(f"SELECT 'geometric', {P}, CAST(i * 4 // {N} * 4 + j * 4 // {N} AS
 _rows.append(f"SELECT 'snake', {P}, owner, CAST(sum(w) AS BIGINT) FROM turned GROUP BY owner")
 _rows.append(f"SELECT 'hash', {P}, CAST(((curve % 1000003) * 7919 + 104729) % {P} AS INT), CAST(sum(w) AS BIGINT) FROM keyed GROUP BY 3")
 add("strategy_matrix", lambda s, d: x.strategy_matrix(s, d).where("strategy <> 'optimal'"), sql.with_(sql.summary("loads", "strategy, P"), **_matrix, loads=" UNION ALL ".join(_rows)))
-add("strategy_matrix_optimal", lambda s, d: x.strategy_matrix(s, d).where("strategy = 'optimal'"))
+_filled_up = {
+    **sql.grains(sql.cells("g_emb", N), BITS, 1),
+    **_bottleneck(P),
+    "listed": "SELECT row_number() OVER (ORDER BY curve) AS pos, curve, CAST(load AS BIGINT) AS w FROM grains",
+    "r": "SELECT CAST(0 AS BIGINT) AS pos, CAST(-1 AS BIGINT) AS curve, 0 AS p, CAST(0 AS BIGINT) AS acc, (SELECT best FROM optimum) AS most UNION ALL SELECT g.pos, g.curve, CASE WHEN r.acc = 0 OR r.acc + g.w <= r.most THEN r.p ELSE r.p + 1 END, CASE WHEN r.acc = 0 OR r.acc + g.w <= r.most THEN r.acc + g.w ELSE g.w END, r.most FROM r JOIN listed g ON g.pos = r.pos + 1",
+    "loads": f"SELECT 'optimal' AS strategy, {P} AS P, r.p AS owner, CAST(sum(load) AS BIGINT) AS load FROM r JOIN grains USING (curve) WHERE r.pos > 0 GROUP BY r.p",
+}
+add("strategy_matrix_optimal", lambda s, d: x.strategy_matrix(s, d, rules=("optimal",)).where("strategy = 'optimal'"), sql.with_(sql.summary("loads", "strategy, P"), **_filled_up))
 
 _sizes = [0, 1, 2, 3, 4]
 _tree = " UNION ALL ".join(f"SELECT {k} AS depth, curve >> {2 * k} AS curve, count(*) AS n_pts, CAST(sum(w) AS BIGINT) AS load FROM keyed GROUP BY ALL" for k in _sizes)
@@ -425,7 +455,20 @@ add(
     lambda s, d: x.granularity(s, d, "g_emb", BITS, [16, 64], _sizes),
     sql.with_("SELECT strategy, CAST(1 << depth AS INT) AS grain, P, max_load, imbalance_pct, greatest((SELECT max(load) FROM tree t WHERE t.depth = s.depth), CAST(ceil(mu_comp) AS BIGINT)) AS lower_bound FROM stats s", **_gran),
 )
-add("granularity_tradeoff", lambda s, d: x.tradeoff(s, d, "g_emb", BITS, [16, 64], [0, 1, 2, 3]))
+_side = "SELECT a.strategy, a.depth, a.P, a.owner AS one, b.owner AS two FROM placed a JOIN placed b ON a.strategy = b.strategy AND a.depth = b.depth AND a.P = b.P AND a.i + {} = b.i AND a.j + {} = b.j WHERE a.owner <> b.owner"
+_trade = {
+    **{k: v for k, v in _gran.items() if k not in ("loads", "stats")},
+    "cuts": "SELECT 'uniform' AS strategy, * FROM ou WHERE depth < 4 UNION ALL SELECT 'weighted', * FROM ow WHERE depth < 4",
+    "loaded": "SELECT strategy, depth, P, max(l) AS load, max(n) AS blocks FROM (SELECT strategy, depth, P, owner, CAST(sum(load) AS BIGINT) AS l, count(*) AS n FROM cuts JOIN tree USING (depth, curve) GROUP BY ALL) GROUP BY ALL",
+    "placed": "SELECT c.strategy, c.depth, c.P, k.i, k.j, c.owner FROM cuts c JOIN keyed k ON c.curve = k.curve >> (2 * c.depth)",
+    "sides": f"{_side.format(1, 0)} UNION ALL {_side.format(0, 1)}",
+    "rims": "SELECT strategy, depth, P, max(n) AS halo FROM (SELECT strategy, depth, P, owner, count(*) AS n FROM (SELECT strategy, depth, P, one AS owner FROM sides UNION ALL SELECT strategy, depth, P, two FROM sides) GROUP BY ALL) GROUP BY ALL",
+}
+add(
+    "granularity_tradeoff",
+    lambda s, d: x.tradeoff(s, d, "g_emb", BITS, [16, 64], [0, 1, 2, 3]),
+    sql.with_("SELECT strategy, CAST(1 << depth AS INT) AS grain, P, load, halo, blocks, CAST(load * {} + halo * {} + blocks * {} AS DOUBLE) AS time FROM loaded JOIN rims USING (strategy, depth, P)".format(*x.CLOCK), **_trade),
+)
 
 
 def _levels_sql(levels: int, factor: str = "(1 << level) * n_pts + (w - n_pts)") -> dict[str, str]:
@@ -447,14 +490,17 @@ for _word, _levels in (("two", 2), ("three", 3)):
         lambda s, d, n=_levels: x.texec(x.levels_table(s, d, BITS, n, DEPTH, SWEEP), ["P"]),
         sql.with_("SELECT P, u.max_load * 200 AS uniform, w.max_load * 200 AS weighted, round(100 * (u.max_load * 200 - w.max_load * 200) / (u.max_load * 200), 6) AS improvement_pct FROM (SELECT * FROM stats WHERE strategy = 'uniform') u JOIN (SELECT * FROM stats WHERE strategy = 'weighted') w USING (P)", **_levels_sql(_levels)),
     )
-_own2 = "SELECT {n} AS n, P, curve, {m} AS owner FROM g{n}, (VALUES " + in_list([8, 16]) + ") v(P)"
-_scale = {**sql.keyed(sql.cells("g_emb", N), BITS), "g64": "SELECT curve >> 2 AS curve, CAST(sum(w) AS BIGINT) AS load FROM keyed GROUP BY 1"}
-_scale |= {"fine": "SELECT CAST(c.i * 2 + a AS INT) AS i, CAST(c.j * 2 + b AS INT) AS j, c.w FROM cells c, range(2) x(a), range(2) y(b)", "hf": sql.curve(7).replace("FROM hc", "FROM hf"), "g128": "SELECT h.d >> 2 AS curve, CAST(sum(w) AS BIGINT) AS load FROM fine f JOIN hf h ON h.k = 7 AND h.x = f.i AND h.y = f.j GROUP BY 1"}
-_scale |= {f"o{n}": _own2.format(n=n, m=sql.middle("load", "P", "PARTITION BY P")) for n in (64, 128)}
+_scale = {"hc": sql.curve(7)}
+for _n, _b in ((64, 6), (128, 7)):
+    for _k, _v in sql.grains(sql.epoch_cells("g_move", _n, 1), _b, 1).items():
+        if _k != "hc":
+            _scale[f"{_k}_{_n}"] = re.sub(r"\b(grid|cells|keyed)\b", rf"\1_{_n}", _v)
+    _scale[f"own_{_n}"] = f"SELECT P, curve, {sql.middle('load', 'P', 'PARTITION BY P')} AS owner FROM grains_{_n}, (VALUES {in_list([8, 16])}) v(P)"
+    _scale[f"most_{_n}"] = f"SELECT P, CAST(max(l) AS BIGINT) AS most FROM (SELECT P, owner, sum(load) AS l FROM own_{_n} JOIN grains_{_n} USING (curve) GROUP BY ALL) GROUP BY P"
 add(
     "scaling_4x",
-    lambda s, d: x.scaling(s, d, "g_emb", BITS, 1, [8, 16]),
-    sql.with_(" UNION ALL ".join(f"SELECT CAST({n} AS INT) AS n, P, CAST(max(l) AS BIGINT) AS max_load FROM (SELECT P, owner, sum(load) AS l FROM o{n} JOIN g{n} USING (curve) GROUP BY ALL) GROUP BY P" for n in (64, 128)), **_scale),
+    lambda s, d: x.scaling(s, BITS, 1, [8, 16]),
+    sql.with_("SELECT P, a.most AS at_n, b.most AS at_2n, round(b.most / a.most, 6) AS ratio, round(log2(b.most / a.most), 6) AS slope FROM most_64 a JOIN most_128 b USING (P)", **_scale),
 )
 
 # ---------------------------------------------------------------- finest grid, triggers, reports
@@ -539,6 +585,6 @@ add(
 
 # ---------------------------------------------------------------- kernel, relational surround, streams
 
-for _module in (workloads, relops, stream):
+for _module in (dynamic, workloads, relops, stream):
     for _name, (_query, _oracle) in _module.QUERIES.items():
         add(_name, _query, _oracle)
