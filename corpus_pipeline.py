@@ -22,7 +22,7 @@ from hetgrid.llm.common import cut, release, table, written
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     judged = toxicity.classify(docs, table(spark, sf_dir, "labels"))
-    return judged.where("predicted = 0").select(*docs.columns)
+    return judged.where("predicted = 0").select("row.*")
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
