@@ -151,16 +151,25 @@ def assign_sequential(work: DataFrame, processors: list[int], rule: str, by: lis
     return rows.groupBy(*by, "P").applyInPandas(cut, schema)
 
 
-def assign_lazy(work: DataFrame, processors: list[int], top: int = 4) -> DataFrame:
+def top_of(work: DataFrame, least: int = 4) -> int:
+    """Bisections from the grains up to blocks of which there are no more than ``MOST_TOP``."""
+    last, top = work.agg(F.max("curve")).first()[0] or 0, least
+    while last >> 2 * top >= MOST_TOP:
+        top += 1
+    return top
+
+
+def assign_lazy(work: DataFrame, processors: list[int], top: int | None = None) -> DataFrame:
     """``(P, curve, depth, owner)`` of settled blocks; equals ``prefix`` on their grains.
 
-    Starts at the blocks ``top`` bisections above the grains, of which there may be ``MOST_TOP``.  A
+    Starts at the blocks ``top`` bisections above the grains, by default as many as ``MOST_TOP`` asks for.  A
     block is settled when the middles of all its grains must fall in one share; only blocks that a cut
     goes through are taken apart, at most one for each cut and level, so the driver sees about
     ``4 * processors`` rows a level however long the list is.  Sums are summed once, for all levels.
     """
     from hetgrid.operators.lists import pyramid
 
+    top = top_of(work) if top is None else top
     tree = pyramid(work, top).persist()
     try:
         first = tree.where(F.col("depth") == top).orderBy("curve").limit(MOST_TOP + 1).collect()
@@ -213,7 +222,7 @@ def assign(work: DataFrame, processors: list[int], rule: str = "prefix", by: lis
     return assign_sequential(work, processors, rule, by, weight, unit)
 
 
-def spread_lazy(work: DataFrame, processors: list[int], top: int = 4) -> DataFrame:
+def spread_lazy(work: DataFrame, processors: list[int], top: int | None = None) -> DataFrame:
     """The lazy rule's blocks taken down to grains."""
     size = F.expr("shiftleft(1L, 2 * depth)")
     low = F.col("curve") * size

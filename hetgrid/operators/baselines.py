@@ -18,12 +18,6 @@ def uniform_curve(work: DataFrame, processors: list[int], by: list[str] = (), co
     return balance.assign(work, processors, rule, by, cost)
 
 
-def uniform_once(work: DataFrame, processors: list[int], cost: str = "n_pts") -> DataFrame:
-    """The uniform cut of the first epoch, kept for all epochs."""
-    first = uniform_curve(work.where("epoch = 0"), processors, cost=cost)
-    return work.select("epoch").distinct().join(F.broadcast(first))
-
-
 def tiling(processors: int) -> tuple[int, int]:
     """The most nearly square pair of factors, rows first."""
     rows = next(r for r in range(math.isqrt(processors), 0, -1) if processors % r == 0)
@@ -41,20 +35,31 @@ def scatter_hash(processors: int) -> Column:
     return F.expr(f"cast(pmod((curve % 1000003) * 7919 + 104729, {processors}) as int)")
 
 
+#: Ranges of weights whose totals are added up in one task.
+RANGES = 256
+
+
 def dealt_rank(points: DataFrame, weight: str = "w") -> DataFrame:
     """Rank by falling weight, ties by index, without one task that sorts all points.
 
-    Points are counted by weight and the counts added up; each weight then ranks its own points, in
-    buckets of the curve, so that a weight that most points share is spread too.
+    Points are counted by weight and bucket of the curve.  Counts are added up inside ranges of weights
+    between approximate quantiles, and only the ranges' totals meet in one task; each weight then ranks
+    its own points bucket by bucket, so that a weight that most points share is spread too.
     """
     rows = points.withColumn("_spot", F.shiftright("curve", balance.BUCKET_BITS))
     counts = rows.groupBy(F.col(weight).alias("_w"), "_spot").agg(F.count("*").alias("_n"))
-    ahead = Window.orderBy(F.desc("_w"), "_spot").rowsBetween(Window.unboundedPreceding, -1)
-    counts = counts.withColumn("_ahead", F.coalesce(F.sum("_n").over(ahead), F.lit(0).cast("long"))).drop("_n")
-    inside = Window.partitionBy(weight, "_spot").orderBy("curve")
-    ranked = rows.withColumn("_r", F.row_number().over(inside) - 1)
-    joined = ranked.join(counts, (F.col(weight) == F.col("_w")) & (ranked["_spot"] == counts["_spot"])).drop(counts["_spot"])
-    return joined.withColumn("rank", F.col("_ahead") + F.col("_r")).drop("_spot", "_w", "_ahead", "_r")
+    ends = points.agg(F.percentile_approx(weight, F.array(*[F.lit(k / RANGES) for k in range(1, RANGES)]), 10_000).alias("_ends"))
+    heavier = F.size(F.filter("_ends", lambda e: e > F.col("_w")))
+    counts = counts.join(F.broadcast(ends)).withColumn("_range", heavier).drop("_ends")
+    totals = counts.groupBy("_range").agg(F.sum("_n").alias("_sum"))
+    along = Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
+    totals = totals.select("_range", F.coalesce(F.sum("_sum").over(along), F.lit(0).cast("long")).alias("_before"))
+    inside = Window.partitionBy("_range").orderBy(F.desc("_w"), "_spot").rowsBetween(Window.unboundedPreceding, -1)
+    counts = counts.withColumn("_within", F.coalesce(F.sum("_n").over(inside), F.lit(0).cast("long"))).join(F.broadcast(totals), "_range")
+    counts = counts.select("_w", F.col("_spot").alias("_at"), (F.col("_before") + F.col("_within")).alias("_ahead"))
+    ranked = rows.withColumn("_r", F.row_number().over(Window.partitionBy(weight, "_spot").orderBy("curve")) - 1)
+    joined = ranked.join(counts, (F.col(weight) == F.col("_w")) & (F.col("_spot") == F.col("_at")))
+    return joined.withColumn("rank", F.col("_ahead") + F.col("_r")).drop("_spot", "_at", "_w", "_ahead", "_r")
 
 
 def scatter_snake(points: DataFrame, processors: int, weight: str = "w") -> DataFrame:

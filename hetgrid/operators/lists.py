@@ -6,6 +6,8 @@ up has index ``curve >> 2 d``.  ``by`` names the columns that tell lists apart,
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -97,11 +99,12 @@ def classify(blocks: DataFrame) -> DataFrame:
 
 
 def diff(previous: DataFrame, current: DataFrame, keys: list[str]) -> DataFrame:
-    """``existing``, ``new`` and ``gone`` blocks of two lists."""
+    """``existing``, ``new`` and ``gone`` blocks of two lists; a key that is null equals another null."""
     old = previous.select(*keys, F.lit(True).alias("_old")).distinct()
-    now = current.select(*keys, F.lit(True).alias("_now")).distinct()
+    now = current.select(*[F.col(k).alias(f"_{k}") for k in keys], F.lit(True).alias("_now")).distinct()
+    same = reduce(Column.__and__, [F.col(k).eqNullSafe(F.col(f"_{k}")) for k in keys])
     status = F.when(F.col("_old") & F.col("_now"), "existing").when(F.col("_now"), "new").otherwise("gone")
-    return old.join(now, keys, "full_outer").select(*keys, status.alias("status"))
+    return old.join(now, same, "full_outer").select(*[F.coalesce(k, f"_{k}").alias(k) for k in keys], status.alias("status"))
 
 
 def local_work(work: DataFrame, owners: DataFrame, by: list[str] = ()) -> DataFrame:

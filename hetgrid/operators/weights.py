@@ -117,8 +117,3 @@ def last_known(sparse: DataFrame, epochs: DataFrame) -> DataFrame:
     order = Window.partitionBy("curve").orderBy("epoch").rowsBetween(Window.unboundedPreceding, 0)
     joined = every.join(sparse, ["curve", "epoch"], "left")
     return joined.withColumn("w", F.last("w", ignorenulls=True).over(order)).where("w is not null")
-
-
-def store(grid: DataFrame, path: str) -> None:
-    """Write grid functions by epoch and level, clustered by the curve so that row groups can be skipped."""
-    grid.repartitionByRange("epoch", "curve").sortWithinPartitions("epoch", "curve").write.mode("overwrite").partitionBy("epoch").parquet(path)

@@ -12,9 +12,10 @@ def grid(cells: DataFrame, path: str, partition_by: list[str] = ("epoch", "level
     ranged.write.mode("overwrite").partitionBy(*keys).parquet(path)
 
 
-def bucketed(cells: DataFrame, name: str, buckets: int, by: str = "curve") -> None:
+def bucketed(cells: DataFrame, name: str, buckets: int, by: str = "curve", path: str | None = None) -> None:
     """A table bucketed by the join key: state and weights bucketed alike join without a shuffle."""
-    cells.write.mode("overwrite").bucketBy(buckets, by).sortBy(by).saveAsTable(name)
+    writer = cells.write.mode("overwrite").bucketBy(buckets, by).sortBy(by)
+    (writer.option("path", path) if path else writer).saveAsTable(name)
 
 
 def runs(records: DataFrame, path: str, fmt: str = "json") -> None:

@@ -12,6 +12,9 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from hetgrid.operators import balance
+from hetgrid.plans import sql
+from hetgrid.plans.shared import shared_dir
 from hetgrid.schema import SOURCES
 
 QUERIES: dict = {}
@@ -19,8 +22,7 @@ QUERIES: dict = {}
 
 def shared(spark: SparkSession) -> str:
     """A fresh folder below the shared one."""
-    named = spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints"
-    return f"{named.rstrip('/')}/hetgrid-stream-{uuid.uuid4().hex}"
+    return f"{shared_dir(spark)}/hetgrid-stream-{uuid.uuid4().hex}"
 
 
 def events(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -88,6 +90,48 @@ def with_owner(rows: DataFrame, users: DataFrame) -> DataFrame:
     return rows.join(users, "user_id").select("event_id", "user_id", "owner")
 
 
+def newest_first(spark: SparkSession, sf_dir: str, days: tuple[int, int] = (22, 15)) -> DataFrame:
+    """The table as a stream of three batches: what came after the first day named, after the second, and all before.
+
+    Spark drops late rows by the watermark of the batch before, so the third batch is the first to lose any.
+    """
+    path, rows = f"{shared(spark)}/parts", spark.read.schema(SOURCES["events"]).parquet(f"{sf_dir}/events.parquet")
+    new, old = (F.col("ts") >= F.lit("2024-01-01").cast("timestamp_ntz") + F.expr(f"interval {n} days") for n in days)
+    for number, part in enumerate((rows.where(new), rows.where(old & ~new), rows.where(~old))):
+        part.coalesce(1).write.mode("append").parquet(f"{path}/part{number}")
+    stream = spark.readStream.schema(SOURCES["events"]).option("maxFilesPerTrigger", 1).parquet(f"{path}/part*")
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def late_rows(rows: DataFrame) -> DataFrame:
+    """``(batches_with_late, dropped, kept)``: rows that came behind the watermark and were dropped, by Spark's own count."""
+    spark, path = rows.sparkSession, shared(rows.sparkSession)
+    stream = dedup(rows)
+    query = stream.writeStream.format("parquet").option("path", f"{path}/out").option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    late = [sum(o.numRowsDroppedByWatermark for o in p.stateOperators) for p in query.recentProgress]
+    kept = spark.read.schema(stream.schema).parquet(f"{path}/out").count()
+    return spark.createDataFrame([(sum(n > 0 for n in late), sum(late), kept)], "batches_with_late long, dropped long, kept long")
+
+
+def regridded(rows: DataFrame, processors: int) -> DataFrame:
+    """After every batch the users' curve is cut anew by the loads so far; the last cut comes back."""
+    loads = rows.groupBy(F.col("user_id").alias("curve")).agg(F.sum(F.round(F.col("value") * 100).cast("long")).alias("load"))
+    return finished(loads, "complete", lambda batch: balance.assign(batch, [processors]))
+
+
+def latest(rows: DataFrame) -> DataFrame:
+    """Loads by user in update mode: a batch holds the users that it changed, and the last word on each counts."""
+    spark, path = rows.sparkSession, shared(rows.sparkSession)
+    loads = rows.groupBy("user_id").agg(_cents())
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/out/batch={number}")
+
+    loads.writeStream.outputMode("update").foreachBatch(keep).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{path}/out").groupBy("user_id").agg(F.max_by("w", "batch").alias("w"))
+
+
 _win = "SELECT {s} AS start_us, user_id, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS w FROM events{x} GROUP BY 1, 2"
 _three = 259_200_000_000
 #: Windows that the watermark has closed when the input ends: the largest time less a day.
@@ -115,3 +159,13 @@ QUERIES["stream_with_owner"] = (
     lambda s, d: finished(with_owner(events(s, d), s.read.schema(SOURCES["events"]).parquet(f"{d}/events.parquet").select("user_id").distinct().withColumn("owner", (F.col("user_id") % 16).cast("int")))),
     "SELECT event_id, user_id, CAST(user_id % 16 AS INT) AS owner FROM events",
 )
+_late = "epoch_us(ts) < epoch_us(TIMESTAMP '2024-01-16')"
+QUERIES["stream_late_rows"] = (
+    lambda s, d: late_rows(newest_first(s, d)),
+    f"SELECT CAST(1 AS BIGINT) AS batches_with_late, count(*) FILTER (late) AS dropped, count(*) FILTER (NOT late) AS kept FROM (SELECT {_late} AND epoch_us(ts) <= (SELECT max(epoch_us(ts)) FROM events) - 86400000000 AS late FROM events)",
+)
+QUERIES["stream_regrid"] = (
+    lambda s, d: regridded(newest_first(s, d), 16),
+    sql.with_(f"SELECT CAST(16 AS INT) AS P, curve, {sql.middle('load', '16')} AS owner FROM loads", loads="SELECT user_id AS curve, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS load FROM events GROUP BY 1"),
+)
+QUERIES["stream_update"] = (lambda s, d: latest(newest_first(s, d)), "SELECT user_id, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS w FROM events GROUP BY 1")
