@@ -1,16 +1,16 @@
-"""Fuzzy line dedup by MinHash, in DataFrame functions only.
+"""Fuzzy line dedup by MinHash.
 
 Lines are trimmed and put in small letters.  A signature holds ``BANDS * ROWS`` minima over all
 shingles of ``CHARS`` characters, whatever the line's length, so the banding measures the same
 similarity as the verification: a pair at exactly 0.8 shares a band with 1 - (1 - 0.8 ** 4) ** 14,
-which is 0.9994.  Candidates are verified exactly: the Jaccard similarity of those sets reaches
-``PERCENT``; lines too short for one shingle are compared as they are.  Verified links are joined
-by a distributed union-find, and of each component the first line in (doc_id, line_no) order stays.
+which is 0.9994.  Candidates are drawn as ``candidates`` says and verified exactly: the Jaccard
+similarity of those sets reaches ``PERCENT``; lines too short for one shingle are compared as they
+are.  Verified links are joined by a distributed union-find, and of each component the first line in
+(doc_id, line_no) order stays.  Equal lines are one line from the start and make no pair.
 
-Candidates are drawn in two rounds: every line of a band meets the band's smallest line; after
-those links are joined, lines outside the largest component of their band are laid against the
-band's members in blocks of bounded size, and only true links come out.  Equal lines are one line
-from the start and make no pair.
+Cutting texts into lines, joins, the union-find and the choice of what stays are DataFrame functions.
+Minima and exact sets are made over Arrow batches: as DataFrame functions they took several times the
+CPU limit of the check (README).
 
 Lines are named by a 64-bit hash of their normal form; among n distinct lines two share a name
 with a chance of n * n / 2 ** 65.
@@ -22,27 +22,29 @@ rows; columns beside ``doc_id`` and ``text`` are passed through by ``drop_repeat
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from hetgrid.llm.common import components, cut, release, whole, written
+from hetgrid.llm.candidates import MISS, heads_of, least_matches, settle
+from hetgrid.llm.common import batches_of, cut, release, whole, written
 
 CHARS, PERCENT = 5, 80
 BANDS, ROWS = 14, 4
-#: Shingles in a window of a long line; finding a place in a text takes time in proportion to the place.
-WINDOW = 256
-#: Characters in a block of the second round.
-BLOCK_CHARS = 20_000
-
-#: Bits of the membership test that goes before the exact semi-join; its size is the same at any scale.
-BITS = 1 << 20
-# Fixed value: step between the numbers that are XORed with the shingle hashes.
-STEP = 0x9E3779B97F4A7C15
-# Fixed value: bits by which the hashes of a band's rows are shifted against each other.
-SHIFT = 13
+#: Minima compared at a time; one byte of each travels.
+LOOK = 14
+#: Shingles worked on at a time, and pairs of texts in an Arrow batch.
+CHUNK, PAIR_ROWS = 1 << 16, 2000
+#: Characters in a block of lines.
+BLOCK_CHARS = 100_000
 
-WINDOWS = r"(?s)(?=(.{1,%d})).{1,%d}" % (WINDOW + CHARS - 1, WINDOW)
-SHINGLES = r"(?s)(?=(.{%d}))" % CHARS
+# Odd multipliers of the shingle hash and of its scrambler.
+BASE = np.uint64(0x9E3779B97F4A7C15)
+SCRAMBLE = (np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB))
+SEED = 20240131
 
 
 def _norm(line: Column) -> Column:
@@ -56,173 +58,192 @@ def _mark() -> Column:
     return F.xxhash64(whole("text"))
 
 
-def _long(x: int) -> int:
-    """The low 64 bits as a signed long."""
-    x &= (1 << 64) - 1
-    return x - (1 << 64) if x >> 63 else x
-
-
-def _norms(docs: DataFrame) -> DataFrame:
-    lines = docs.select(F.explode(F.split(F.lower(whole("text")), "\n", -1)).alias("line")).select(_norm(F.col("line")).alias("norm"))
-    return lines.where("norm is not null").select(F.xxhash64("norm").alias("k"), "norm")
-
-
-def signatures(docs: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """``(k, keys)``: the band keys of each distinct line.
-
-    The minima are plain long aggregates over exploded shingles, so each task brings a line down to
-    one row before the shuffle.  Shingles are hashed once; a minimum under XOR with a fixed number is
-    the hash nearest to that number, and with random hashes any shingle is as likely as another.  The
-    rows of a band read the hash from different bits on, as in a line of few shingles two close
-    numbers would choose the same one, and two bands would be found or missed together.
-    """
-    size = F.length("norm")
-    windows = F.when(size < WINDOW + CHARS, F.array("norm")).otherwise(F.regexp_extract_all("norm", F.lit(WINDOWS), F.lit(1)))
-    named = _norms(docs).select("k", (size < CHARS).alias("tiny"), F.explode(windows).alias("part"))
-    named = named.where(F.col("tiny") | (F.length("part") >= CHARS))
-    places = F.sequence(F.lit(1), F.greatest(F.length("part") - (CHARS - 1), F.lit(1)))
-    each = named.select("k", "part", F.explode(places).alias("place"))
-    each = each.select("k", F.xxhash64(F.col("part").substr(F.col("place"), F.lit(CHARS))).alias("h"))
-    each = each.select("k", *[F.shiftleft("h", SHIFT * r % 64).alias(f"h{r}") for r in range(rows)])
-    lows = each.groupBy("k").agg(*[F.min(F.col(f"h{i % rows}").bitwiseXOR(F.lit(_long(STEP * (i + 1))))).alias(f"m{i}") for i in range(bands * rows)])
-    keys = [F.xxhash64(F.lit(b), *[f"m{b * rows + r}" for r in range(rows)]) for b in range(bands)]
-    return lows.select("k", F.array(*keys).alias("keys"))
-
-
-def _bit_test(wanted: DataFrame, k: Column) -> Column:
-    """Whether ``k`` may be among ``wanted``: one bit of a table of ``BITS`` bits, as a scalar subquery."""
-    spot = F.pmod("k", F.lit(BITS))
-    words = wanted.select(F.floor(spot / 64).alias("word"), (spot % 64).cast("int").alias("bit"))
-    words = words.groupBy("word").agg(F.bit_or(F.expr("shiftleft(1L, bit)")).alias("bits"))
-    every = wanted.sparkSession.range(BITS // 64).select(F.col("id").alias("word"))
-    filled = every.join(words, "word", "left").select("word", F.coalesce("bits", F.lit(0).cast("long")).alias("bits"))
-    table = filled.agg(F.transform(F.array_sort(F.collect_list(F.struct("word", "bits"))), lambda x: x["bits"]).alias("t"))
-    at = F.pmod(k, F.lit(BITS))
-    return F.getbit(F.get(cut(table, "bits").scalar(), F.floor(at / 64).cast("int")), (at % 64).cast("int")) == 1
-
-
-def occurrences(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """``(doc_id, mark, line_no, k, norm)`` of every line that is not blank; ``norm`` where ``k`` may be wanted."""
+def occurrences(docs: DataFrame) -> DataFrame:
+    """``(doc_id, mark, line_no, k, norm)`` of every line that is not blank."""
     split = docs.select("doc_id", _mark().alias("mark"), F.posexplode(F.split(F.lower(whole("text")), "\n", -1)).alias("line_no", "line"))
     named = split.select("doc_id", "mark", "line_no", _norm(F.col("line")).alias("norm")).where("norm is not null")
-    named = named.withColumn("k", F.xxhash64("norm"))
-    return named.select("doc_id", "mark", "line_no", "k", F.when(_bit_test(wanted, F.col("k")), F.col("norm")).alias("norm"))
-
+    return named.withColumn("k", F.xxhash64("norm")).select("doc_id", "mark", "line_no", "k", "norm")
 
-def line_texts(seen: DataFrame, wanted: DataFrame) -> DataFrame:
-    """``(k, norm)``: one text of each line in ``wanted``.
 
-    Texts travel, not sets of shingles, which are eight times as large; a pair's sets are made where
-    the pair is verified.
+def _norms(docs: DataFrame) -> DataFrame:
+    return occurrences(docs).select("k", "norm")
+
+
+def _mixed(x: np.ndarray) -> np.ndarray:
+    """A bijective scrambler of 64-bit values."""
+    x = (x ^ (x >> np.uint64(30))) * SCRAMBLE[0]
+    x = (x ^ (x >> np.uint64(27))) * SCRAMBLE[1]
+    return x ^ (x >> np.uint64(31))
+
+
+def code_points(lines: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The characters of all lines one after another, and where each line starts; one more start at the end."""
+    lines = lines.cast(pa.large_string())
+    at = np.frombuffer(lines.buffers()[1], np.int64)[lines.offset : lines.offset + len(lines) + 1]
+    raw = np.frombuffer(lines.buffers()[2] or b"", np.uint8)[at[0] : at[-1]]
+    at = at - at[0]
+    if not len(raw) or raw.max() < 128:
+        return raw.astype(np.uint64), at
+    try:
+        text = raw.tobytes().decode()
+        ahead = np.concatenate([[0], np.cumsum((raw & 0xC0) != 0x80)])
+        at = ahead[at]
+    except UnicodeDecodeError:  # bytes that are no text count as one sign each that stands for nothing
+        parts = [raw[a:b].tobytes().decode(errors="replace") for a, b in zip(at[:-1], at[1:], strict=True)]
+        text, at = "".join(parts), np.concatenate([[0], np.cumsum([len(p) for p in parts])])
+    return np.frombuffer(text.encode("utf-32-le"), np.uint32).astype(np.uint64), at
+
+
+def _hashes(points: np.ndarray, low: int, high: int) -> np.ndarray:
+    """Hashes of the shingles that start at ``low`` up to ``high``."""
+    x = points[low:high]
+    for c in range(1, CHARS):
+        x = x * BASE + points[low + c : high + c]
+    return _mixed(x)
+
+
+def _tiny(points: np.ndarray) -> np.uint64:
+    """The hash of a line too short for one shingle."""
+    x = np.array([len(points)], np.uint64)
+    for p in points:
+        x = x * BASE + p + np.uint64(1)
+    return _mixed(x + SCRAMBLE[0])[0]
+
+
+def minima(points: np.ndarray, at: np.ndarray, many: int) -> np.ndarray:
+    """``many`` 32-bit minima of each line.
+
+    Two halves of a shingle's hash, as they are and turned, give four values that are XORed with fixed
+    numbers: a minimum is then the value nearest to a number, and any shingle is as likely as another.
+    A line longer than ``CHUNK`` is worked on in parts.
     """
-    # copies of a line come down to one in each task before they are dealt out
-    texts = seen.where("norm is not null").groupBy("k").agg(F.first("norm").alias("norm"))
-    return texts.join(wanted.hint("shuffle_hash"), "k", "left_semi")
+    rng = np.random.default_rng(SEED)
+    masks = rng.integers(0, 1 << 32, many, dtype=np.uint32)
+    lines = len(at) - 1
+    out = np.full((many, lines), 0xFFFFFFFF, np.uint32)
+    ends = at[1:] - (CHARS - 1)
+
+    def rows_of(h: np.ndarray) -> list[np.ndarray]:
+        turned = (h << np.uint64(17)) | (h >> np.uint64(47))
+        turned = _mixed(turned)
+        return [(h >> np.uint64(32)).astype(np.uint32), h.astype(np.uint32), (turned >> np.uint64(32)).astype(np.uint32), turned.astype(np.uint32)]
+
+    last = len(points) - CHARS + 1
+    for low in range(0, max(last, 0), CHUNK):
+        high = min(low + CHUNK, last)
+        first, stop = np.searchsorted(at, low, "right") - 1, np.searchsorted(at, high, "left")
+        here = np.arange(first, stop)
+        starts, stops = np.maximum(at[here], low) - low, np.minimum(ends[here], high) - low
+        real = stops > starts
+        if not real.any():
+            continue
+        here, spans = here[real], np.column_stack([starts[real], stops[real]]).ravel()
+        rows = [np.append(r, np.uint32(0)) for r in rows_of(_hashes(points, low, high))]
+        for i, mask in enumerate(masks):
+            out[i, here] = np.minimum(out[i, here], np.minimum.reduceat(rows[i % len(rows)] ^ mask, spans)[::2])
+    for line in np.flatnonzero(at[1:] - at[:-1] < CHARS):
+        rows = rows_of(np.array([_tiny(points[at[line] : at[line + 1]])]))
+        out[:, line] = [int(rows[i % len(rows)][0] ^ mask) for i, mask in enumerate(masks)]
+    return out.T
+
+
+def sign_lines(lines: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
+    """``(k, keys, sig)`` of each distinct line of ``(k, norm)``: its band keys and a byte of each minimum."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            _, first = np.unique(batch.column("k").to_numpy(zero_copy_only=False), return_index=True)
+            batch = batch.take(pa.array(first))
+            low = minima(*code_points(batch.column("norm")), bands * rows)
+            keys = np.empty((len(low), bands), np.uint64)
+            for b in range(bands):
+                x = np.full(len(low), b + 1, np.uint64)
+                for r in range(rows):
+                    x = _mixed(x * BASE + low[:, b * rows + r])
+                keys[:, b] = x
+            spots = pa.array(np.arange(len(low) + 1, dtype=np.int32) * bands)
+            packed = np.ascontiguousarray(low.astype(np.uint8))
+            ends = np.arange(len(low) + 1, dtype=np.int32) * (bands * rows)
+            sig = pa.Array.from_buffers(pa.binary(), len(low), [None, pa.py_buffer(ends), pa.py_buffer(packed)])
+            yield pa.RecordBatch.from_arrays([batch.column("k"), pa.ListArray.from_arrays(spots, pa.array(keys.view(np.int64).ravel())), sig], ["k", "keys", "sig"])
+
+    return lines.mapInArrow(run, "k long, keys array<long>, sig binary").dropDuplicates(["k"])
+
 
+def signatures(docs: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
+    """``(k, keys, sig)`` of the distinct lines of ``docs``."""
+    return sign_lines(_norms(docs), bands, rows)
 
-def _set_of(norm: Column) -> Column:
-    """The distinct shingle hashes of a line."""
-    parts = F.regexp_extract_all(norm, F.lit(SHINGLES), F.lit(1))
-    hashed = F.array_distinct(F.transform(parts, lambda s: F.xxhash64(s)))
-    return F.when(F.length(norm) < CHARS, F.array(F.xxhash64(norm))).otherwise(hashed)
 
+def line_sets(lines: pa.Array) -> list[np.ndarray]:
+    """The sorted distinct shingle hashes of each line."""
+    points, at = code_points(lines)
+    out = []
+    for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
+        out.append(np.unique(_hashes(points, a, b - CHARS + 1)) if b - a >= CHARS else np.array([_tiny(points[a:b])]))
+    return out
 
-def _alike(one: Column, two: Column, percent: int) -> Column:
-    # the same as 100 * shared >= percent * union, with the intersection named once
-    return (100 + percent) * F.size(F.array_intersect(one, two)) >= percent * (F.size(one) + F.size(two))
 
+def verified(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
+    """The pairs ``(a, b)`` of which 100 times the shared shingles reach ``percent`` times the union.
 
-def _fits(one: Column, two: Column, percent: int) -> Column:
-    """What the sizes of two sets allow."""
-    return 100 * F.least(F.size(one), F.size(two)) >= percent * F.greatest(F.size(one), F.size(two))
+    Texts travel, not sets of shingles, which are eight times as large.
+    """
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sides = [line_sets(batch.column(c)) for c in ("x", "y")]
+            keep = []
+            for one, two in zip(*sides, strict=True):
+                if 100 * min(len(one), len(two)) < percent * max(len(one), len(two)):
+                    keep.append(False)
+                    continue
+                shared = len(np.intersect1d(one, two, assume_unique=True))
+                keep.append(100 * shared >= percent * (len(one) + len(two) - shared))
+            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-def star_links(members: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
-    """Verified links of each line to the smallest line of its bands."""
-    pairs = members.where("k <> head").select(F.col("k").alias("a"), F.col("head").alias("b")).distinct()
     one = texts.select(F.col("k").alias("a"), F.col("norm").alias("x"))
     two = texts.select(F.col("k").alias("b"), F.col("norm").alias("y"))
     both = pairs.hint("merge").join(one, "a").hint("merge").join(two, "b")
-    # bound to a lambda's variable, so that each set is made once
-    pair = F.array(F.struct("a", "b", _set_of(F.col("x")).alias("x"), _set_of(F.col("y")).alias("y")))
-    hits = F.filter(pair, lambda p: _fits(p["x"], p["y"], percent) & _alike(p["x"], p["y"], percent))
-    return both.select(F.inline(F.transform(hits, lambda p: F.struct(p["a"].alias("a"), p["b"].alias("b")))))
-
-
-def across(members: DataFrame, labels: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
-    """Verified links between lines of one band that lie in different components.
-
-    Lines outside a band's largest component and all its members are packed into blocks of about
-    ``BLOCK_CHARS`` characters, and every block of the former meets every block of the latter.  Only
-    texts travel; sets are made once a line and pair of blocks.  Two lines that share several bands
-    are compared in the first of them only.
-    """
-    labelled = members.hint("merge").join(labels.select(F.col("v").alias("k"), "p").hint("merge"), "k", "left")
-    labelled = labelled.select("key", "k", F.coalesce("p", "k").alias("comp"))
-    shares = labelled.groupBy("key", "comp").agg(F.count("*").alias("many"))
-    ruling = shares.groupBy("key").agg(F.max_by("comp", F.struct("many", "comp")).alias("main"), F.count("*").alias("comps"))
-    ruling = ruling.where("comps > 1").drop("comps")
-    torn = labelled.hint("merge").join(ruling.hint("merge"), "key")
-    torn = cut(torn.select("key", "k", "comp", (F.col("comp") != F.col("main")).alias("outer")), "torn")
-    keys = torn.groupBy("k").agg(F.collect_set("key").alias("keys"))
-    wide = cut(torn.hint("merge").join(texts.join(keys, "k").hint("merge"), "k"), "wide")
-    size = F.length("norm")
-    sizes = wide.groupBy("key").agg(
-        F.ceil(F.sum(size) / BLOCK_CHARS).cast("int").alias("cols"), F.ceil(F.sum(F.when(F.col("outer"), size)) / BLOCK_CHARS).cast("int").alias("rows")
-    )
-    dealt = wide.hint("merge").join(sizes.hint("merge"), "key")
-
-    def packed(df: DataFrame, into: str, name: str) -> DataFrame:
-        spot = F.pmod(F.xxhash64("k"), F.col(into)).cast("int").alias(f"{name}_block")
-        rows = df.select("key", spot, "cols", F.struct("k", "comp", "keys", "norm").alias("x"))
-        return rows.groupBy("key", f"{name}_block").agg(F.collect_list("x").alias(name), F.first("cols").alias("cols"))
-
-    outer = packed(dealt.where("outer"), "rows", "mine")
-    outer = outer.select("key", F.explode(F.sequence(F.lit(0), F.col("cols") - 1)).alias("theirs_block"), "mine")
-    met = outer.hint("merge").join(packed(dealt, "cols", "theirs").drop("cols").hint("merge"), ["key", "theirs_block"])
-
-    def with_sets(name: str) -> Column:
-        return F.transform(
-            name,
-            lambda x: F.struct(x["k"].alias("k"), x["comp"].alias("comp"), x["keys"].alias("keys"), _set_of(x["norm"]).alias("found")),
-        )
-
-    def links_of(one: Column, theirs: Column) -> Column:
-        hits = F.filter(
-            theirs,
-            lambda m: (m["comp"] != one["comp"])
-            & _fits(m["found"], one["found"], percent)
-            & (F.array_min(F.array_intersect(m["keys"], one["keys"])) == F.col("key"))
-            & _alike(m["found"], one["found"], percent),
-        )
-        return F.transform(hits, lambda m: F.struct(one["k"].alias("a"), m["k"].alias("b")))
-
-    # bound to a lambda's variable, so that each set is made once for a pair of blocks
-    blocks = F.array(F.struct(with_sets("mine").alias("mine"), with_sets("theirs").alias("theirs")))
-    links = F.transform(blocks, lambda b: F.flatten(F.transform(b["mine"], lambda one: links_of(one, b["theirs"]))))
-    return met.select(F.inline(F.flatten(links)))
-
-
-def line_components(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS) -> tuple[DataFrame, DataFrame]:
-    """All lines that are not blank, and ``(v, p)``: names of near-duplicate lines and the smallest name of their component."""
-    start = len(written())
-    signed = cut(signatures(docs, bands, rows), "signatures")
-    spread = signed.select("k", F.explode("keys").alias("key"))
-    heads = spread.groupBy("key").agg(F.min("k").alias("head"), F.max("k").alias("tail"))
-    heads = cut(heads.where("head <> tail").select("key", "head"), "heads")
-    members = cut(spread.hint("merge").join(heads.hint("merge"), "key"), "members")
-    release(docs.sparkSession, start, (written()[-1],))
-    wanted = cut(members.select("k").distinct(), "wanted")
-    seen = cut(occurrences(docs, wanted), "occurrences")
-    kept = written()[-1]
-    texts = cut(line_texts(seen, wanted), "texts")
-    links = cut(star_links(members, texts, percent), "links")
-    labels = components(links)
-    # the first round has compared a band's head with all its members
-    more = cut(across(members.where("k <> head").select("key", "k"), labels, texts, percent), "links")
-    labels = cut(labels if more.isEmpty() else components(links.unionByName(more)), "labels")
-    release(docs.sparkSession, start, (kept, written()[-1]))
-    return seen, labels
+    return both.select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+
+
+def line_components(seen: DataFrame, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
+    """``(v, p)``: names of near-duplicate lines of ``seen`` and the smallest name of their component."""
+    spark, start = seen.sparkSession, len(written())
+    signed = cut(sign_lines(seen.select("k", "norm"), bands, rows), "signatures")
+    members = None
+    # half of the bands at a time, so that half of the keys are in a shuffle at once
+    for low, many in ((1, bands // 2), (bands // 2 + 1, bands - bands // 2)):
+        spread = signed.select(F.col("k").alias("v"), F.explode(F.slice("keys", low, many)).alias("key"))
+        heads = cut(heads_of(spread), "heads")
+        some = cut(spread.hint("merge").join(heads.hint("merge"), "key"), "members")
+        members = some if members is None else members.unionByName(some)
+    wanted = cut(members.select(F.col("v").alias("k")).distinct(), "wanted")
+    signs = cut(signed.hint("merge").join(wanted.hint("merge"), "k").select(F.col("k").alias("v"), F.lit(0).alias("size"), "sig"), "signs")
+    kept = written()
+    release(spark, start, tuple(p for p in kept[start:] if p.rsplit("/", 1)[1] in ("members", "signs")))
+
+    def texts_of(wanted: DataFrame) -> DataFrame:
+        # Spark broadcasts the wanted names as long as they are under its size limit; then no text but theirs travels.
+        # Copies of a line come down to one in each task before they are dealt out
+        texts = seen.select("k", "norm").join(wanted, "k", "left_semi")
+        return cut(texts.groupBy("k").agg(F.first("norm").alias("norm")), "texts")
+
+    def confirmed(pairs: DataFrame) -> DataFrame:
+        texts = texts_of(cut(pairs.select(F.explode(F.array("a", "b")).alias("k")).distinct(), "wanted"))
+        with batches_of(spark, PAIR_ROWS):
+            found = cut(verified(pairs, texts, percent), "links")
+        release(spark, len(written()) - 3, (written()[-1],))
+        return found
+
+    def contents(wanted: DataFrame) -> DataFrame:
+        return texts_of(wanted.select(F.col("v").alias("k"))).select(F.col("k").alias("v"), F.length("norm").alias("weight"), F.col("norm").alias("content"))
+
+    labels = settle(members, signs, confirmed, contents, line_sets, percent, least_matches(bands * rows, LOOK, percent, MISS), 1, BLOCK_CHARS)
+    labels = cut(labels, "labels")
+    release(spark, start, (written()[-1],))
+    return labels
 
 
 def judge_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
@@ -231,11 +252,14 @@ def judge_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     ``first_doc_id`` and ``first_line_no`` name the line of the component that stays; ``copies``
     counts the component's lines.
     """
-    seen, labels = line_components(docs.select("doc_id", "text"), percent)
-    classed = seen.hint("merge").join(labels.select(F.col("v").alias("k"), "p").hint("merge"), "k", "left")
-    classed = classed.select("doc_id", "mark", "line_no", F.coalesce("p", "k").alias("comp"))
+    start = len(written())
+    seen = cut(occurrences(docs.select("doc_id", "text")), "occurrences")
+    labels = line_components(seen, percent)
+    classed = seen.drop("norm").hint("merge").join(labels.select(F.col("v").alias("k"), "p").hint("merge"), "k", "left")
+    classed = cut(classed.select("doc_id", "mark", "line_no", F.coalesce("p", "k").alias("comp")), "classed")
     firsts = classed.groupBy("comp").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count("*").alias("copies"))
     firsts = cut(firsts.where("copies > 1"), "firsts")
+    release(docs.sparkSession, start, tuple(written()[-2:]))
     joined = classed.join(firsts.hint("merge"), "comp", "left")
     here = F.struct("doc_id", "line_no")
     first = F.coalesce("first", here)

@@ -1,14 +1,15 @@
 """Inverted multi-index for nearest neighbours by largest inner product.
 
-Both halves of a vector are quantised apart, with ``CENTROIDS`` centroids each, fitted on a bounded
-hash-ordered sample of ``FIT_ROWS`` vectors; every vector is indexed under its pair of centroids.
-A query takes centroid pairs from a heap, best sum of the two halves' inner products first, until
-the pairs hold ``SHARE`` of all vectors (and more than it returns).  All vectors of these pairs
-are scored exactly in double precision and the best ``K`` stay, ties to the smaller id.
+Both halves of a vector are quantised apart, with about ``1.2 * sqrt(n)`` centroids each for n vectors,
+fitted on a bounded hash-ordered sample of ``FIT_ROWS`` vectors; every vector is indexed under its pair
+of centroids.  A query takes centroid pairs from a heap, best sum of the two halves' inner products
+first, until the pairs hold a share of all vectors (and more than it returns).  All vectors of these
+pairs are scored exactly in double precision and the best ``K`` stay, ties to the smaller id.
 
-``SHARE`` sets the recall; 0.75 measured 0.96 and more on the given tables, whose vectors have
-hardly any clusters.  Vectors are laid out in blocks by the first centroid and queries in blocks
-too, so one product of two matrices scores many pairs and a hot centroid is spread over blocks.
+The share is the least that finds ``RECALL`` of the true neighbours of ``TRIAL_ROWS`` sampled vectors
+within the sample, so it follows the data: vectors without clusters need much of the table.  Pairs of
+centroids are laid out in lanes of neighbouring first centroids, and lanes in blocks, so one product of
+two matrices scores many pairs and a hot centroid is spread over blocks.
 
 Cases: vectors that are null, zero, hold null or non-finite components, have a null id or a length
 other than the commonest take no part; fewer vectors than ``K`` give all of them; repeated ids are
@@ -29,10 +30,11 @@ from pyspark.sql import functions as F
 from hetgrid.llm.common import batches_of, cut
 
 K = 20
-CENTROIDS, ROUNDS, FIT_ROWS, SEED = 16, 10, 8192, 7
-SHARE = 0.75
+ROUNDS, FIT_ROWS, SEED = 10, 8192, 7
+LEAST_CENTROIDS, MOST_CENTROIDS = 16, 1024
+RECALL, TRIAL_ROWS = 0.94, 128
 #: Vectors and queries in a block, and pairs of blocks in an Arrow batch.
-VECTORS, QUERIES, BATCH = 4096, 1024, 4
+VECTORS, QUERIES, BATCH = 4096, 512, 4
 
 
 def usable(table: DataFrame, vector: str = "embedding") -> DataFrame:
@@ -60,48 +62,90 @@ def nearest(rows: np.ndarray, at: np.ndarray) -> np.ndarray:
     return ((at**2).sum(axis=1) - 2 * rows @ at.T).argmin(axis=1)
 
 
+def centroids_for(n: int) -> int:
+    """The power of two next to ``1.2 * sqrt(n)``, within bounds."""
+    wanted = 2 ** round(np.log2(max(1.2 * np.sqrt(n), 1)))
+    return int(min(max(wanted, LEAST_CENTROIDS), MOST_CENTROIDS))
+
+
 def traverse(first: np.ndarray, second: np.ndarray, counts: np.ndarray, wanted: float) -> list[tuple[int, int]]:
     """Centroid pairs by falling sum of ``first[i] + second[j]`` until they hold ``wanted`` vectors.
 
-    A heap holds the frontier: a pair enters once both pairs before it, one step back in either
-    half, have left.
+    A heap holds one pair for each first centroid that has been reached: the best that has not left.
     """
     rank1, rank2 = np.argsort(-first, kind="stable"), np.argsort(-second, kind="stable")
+    ups, acrosses = first[rank1].tolist(), second[rank2].tolist()
+    held_by = counts[np.ix_(rank1, rank2)].tolist()
+    names1, names2 = rank1.tolist(), rank2.tolist()
     out, held = [], 0
-    left = np.zeros((len(first) + 1, len(second) + 1), bool)
-    heap = [(-(first[rank1[0]] + second[rank2[0]]), 0, 0)]
+    heap = [(-(ups[0] + acrosses[0]), 0, 0)]
     while heap and held < wanted:
-        _, i, j = heapq.heappop(heap)
-        left[i, j] = True
-        c = (int(rank1[i]), int(rank2[j]))
-        if counts[c]:
-            out.append(c)
-            held += counts[c]
-        for a, b in ((i + 1, j), (i, j + 1)):
-            if a < len(first) and b < len(second) and (a == 0 or left[a - 1, b]) and (b == 0 or left[a, b - 1]):
-                heapq.heappush(heap, (-(first[rank1[a]] + second[rank2[b]]), a, b))
+        _, i, j = heap[0]
+        if many := held_by[i][j]:
+            out.append((names1[i], names2[j]))
+            held += many
+        if j + 1 < len(acrosses):
+            heapq.heapreplace(heap, (-(ups[i] + acrosses[j + 1]), i, j + 1))
+        else:
+            heapq.heappop(heap)
+        if j == 0 and i + 1 < len(ups):
+            heapq.heappush(heap, (-(ups[i + 1] + acrosses[0]), i + 1, 0))
     return out
 
 
-def best(scores: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
-    """Places of the ``k`` largest scores, ties to the smaller id."""
-    real = np.flatnonzero(scores > -np.inf)
-    if len(real) > k:
-        kth = np.partition(scores[real], len(real) - k)[len(real) - k]
-        real = real[scores[real] >= kth]
-    return real[np.lexsort((ids[real], -scores[real]))][:k]
-
-
-def search(table: DataFrame, is_query: Column, vector: str = "embedding", k: int = K, share: float = SHARE, centroids: int = CENTROIDS) -> DataFrame:
-    """``(query_id, rank, vec_id, score)``: the ``k`` nearest other rows found for each query row."""
+def share_for(rows: np.ndarray, book1: np.ndarray, book2: np.ndarray, k: int, recall: float = RECALL) -> float:
+    """The least share of the vectors, in hundredths, whose scores find ``recall`` of the nearest in a sample."""
+    half, asked = book1.shape[1], min(TRIAL_ROWS, len(rows))
+    cells = nearest(rows[:, :half], book1) * len(book2) + nearest(rows[:, half:], book2)
+    counts = np.bincount(cells, minlength=len(book1) * len(book2))
+    needed = []
+    for q in range(asked):
+        close = rows @ rows[q]
+        close[q] = -np.inf
+        sums = ((book1 @ rows[q, :half])[:, None] + (book2 @ rows[q, half:])[None, :]).ravel()
+        order = np.argsort(-sums, kind="stable")
+        before = np.empty(len(order), np.int64)
+        before[order] = np.cumsum(counts[order]) - counts[order]
+        needed.append(before[cells[np.argsort(-close, kind="stable")[: min(k, len(rows) - 1)]]])
+    found = np.sort(np.concatenate(needed)) if needed else np.empty(0)
+    if not len(found):
+        return 1.0
+    return min(1.0, (np.floor(100 * found[min(len(found) - 1, int(recall * len(found)))] / len(rows)) + 1) / 100)
+
+
+def best(scores: np.ndarray, rows: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
+    """Places of the ``k`` largest scores of each row, ties to the smaller id."""
+    order = np.lexsort((ids, -scores, rows))
+    rank = np.arange(len(order)) - np.searchsorted(rows[order], rows[order])
+    return order[rank < k]
+
+
+def lanes_of(sizes: np.ndarray) -> np.ndarray:
+    """First centroids taken together, in order, until they hold a block of vectors; the lane of each."""
+    lane, held, out = 0, 0, []
+    for n in sizes:
+        if held and held + n > VECTORS:
+            lane, held = lane + 1, 0
+        out.append(lane)
+        held += n
+    return np.array(out)
+
+
+def search(table: DataFrame, is_query: Column, vector: str = "embedding", k: int = K, share: float | None = None, centroids: int | None = None) -> DataFrame:
+    """``(query_id, rank, vec_id, score)``: the ``k`` nearest other rows found for each query row.
+
+    ``share`` and ``centroids`` are chosen from the sample and the number of vectors if not given.
+    """
     spark = table.sparkSession
     base = cut(usable(table, vector), "vectors")
     sample = base.orderBy(F.xxhash64("vec_id"), "vec_id").limit(FIT_ROWS).toPandas()
     if not len(sample):
         return base.select(F.col("vec_id").alias("query_id"), F.lit(0).alias("rank"), "vec_id", F.lit(0.0).alias("score"))
-    rows = np.stack(sample.sort_values("vec_id")["vec"].to_numpy())
+    rows = np.stack(sample["vec"].to_numpy())
     half = rows.shape[1] // 2
+    centroids = min(len(rows), centroids or centroids_for(base.count()))
     book1, book2 = kmeans(rows[:, :half], centroids), kmeans(rows[:, half:], centroids)
+    share = share_for(rows, book1, book2, k) if share is None else share
 
     def index(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -115,54 +159,60 @@ def search(table: DataFrame, is_query: Column, vector: str = "embedding", k: int
     for row in indexed.groupBy("c1", "c2").count().collect():
         counts[row["c1"], row["c2"]] = row["count"]
     wanted = max(share * counts.sum(), k + 1)
+    sizes = counts.sum(axis=1)
+    lane = lanes_of(sizes)
+    lows = np.searchsorted(lane, np.arange(lane[-1] + 2))
+    blocks = np.maximum(1, -(-np.bincount(lane, sizes).astype(int) // VECTORS))
 
     def routes(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             out = []
             for query, raw in zip(batch["vec_id"], batch["raw"], strict=True):
                 q = np.frombuffer(raw)
-                masks: dict[int, int] = {}
-                for a, b in traverse(book1 @ q[:half], book2 @ q[half:], counts, wanted):
-                    masks[a] = masks.get(a, 0) | 1 << b
-                out += [(query, c1, str(mask), raw) for c1, mask in masks.items()]
-            yield pd.DataFrame(out, columns=["query_id", "c1", "mask", "raw"])
-
-    asked = indexed.where(is_query).mapInPandas(routes, "query_id long, c1 int, mask string, raw binary")
-    asked = cut(asked, "routes")
-    blocks = counts.sum(axis=1)
-    parts = F.array(*[F.lit(int(-(-n // VECTORS) or 1)) for n in blocks])
-    spot = F.pmod(F.xxhash64("vec_id"), F.get(parts, F.col("c1"))).cast("int").alias("part")
-    laid = indexed.select("c1", spot, F.struct("vec_id", "c2", "raw").alias("v")).groupBy("c1", "part")
-    laid = laid.agg(F.collect_list("v").alias("v")).select("c1", "part", F.col("v.vec_id").alias("ids"), F.col("v.c2").alias("c2"), F.col("v.raw").alias("raws"))
-    many = {r["c1"]: r["count"] for r in asked.groupBy("c1").count().collect()}
-    query_parts = F.array(*[F.lit(int(-(-many.get(c, 0) // QUERIES) or 1)) for c in range(centroids)])
-    spot = F.pmod(F.xxhash64("query_id"), F.get(query_parts, F.col("c1"))).cast("int").alias("query_part")
-    queries = asked.select("c1", spot, F.struct("query_id", "mask", "raw").alias("q")).groupBy("c1", "query_part")
-    queries = queries.agg(F.collect_list("q").alias("q")).select(
-        "c1", F.explode(F.sequence(F.lit(0), F.get(parts, F.col("c1")) - 1)).alias("part"), F.col("q.query_id").alias("queries"), F.col("q.mask").alias("masks"), F.col("q.raw").alias("query_raws")
-    )
+                open_ = np.zeros((centroids, centroids), bool)
+                pairs = np.array(traverse(book1 @ q[:half], book2 @ q[half:], counts, wanted))
+                open_[pairs[:, 0], pairs[:, 1]] = True
+                for at in np.unique(lane[pairs[:, 0]]).tolist():
+                    out.append((query, at, np.packbits(open_[lows[at] : lows[at + 1]]).tobytes(), raw))
+            yield pd.DataFrame(out, columns=["query_id", "lane", "mask", "raw"])
+
+    asked = cut(indexed.where(is_query).mapInPandas(routes, "query_id long, lane int, mask binary, raw binary"), "routes")
+
+    def at(values: np.ndarray, index: Column) -> Column:
+        return F.get(F.array(*[F.lit(int(v)) for v in values]), index)
+
+    spot = F.pmod(F.xxhash64("vec_id"), at(blocks, F.col("lane"))).cast("int").alias("part")
+    cell = (F.col("c1") - at(lows[:-1], F.col("lane"))) * centroids + F.col("c2")
+    laid = indexed.withColumn("lane", at(lane, F.col("c1"))).select("lane", spot, F.struct("vec_id", cell.alias("cell"), "raw").alias("v"))
+    laid = laid.groupBy("lane", "part").agg(F.collect_list("v").alias("v"))
+    laid = laid.select("lane", "part", F.col("v.vec_id").alias("ids"), F.col("v.cell").alias("cells"), F.col("v.raw").alias("raws"))
+    # one row a lane, of which there are no more than centroids
+    many = {r["lane"]: r["count"] for r in asked.groupBy("lane").count().collect()}
+    query_parts = np.array([-(-many.get(c, 0) // QUERIES) or 1 for c in range(len(blocks))])
+    spot = F.pmod(F.xxhash64("query_id"), at(query_parts, F.col("lane"))).cast("int").alias("query_part")
+    queries = asked.select("lane", spot, F.struct("query_id", "mask", "raw").alias("q")).groupBy("lane", "query_part").agg(F.collect_list("q").alias("q"))
+    every_part = F.explode(F.sequence(F.lit(0), at(blocks, F.col("lane")) - 1)).alias("part")
+    queries = queries.select("lane", every_part, F.col("q.query_id").alias("queries"), F.col("q.mask").alias("masks"), F.col("q.raw").alias("query_raws"))
 
     def score(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             for row in batch.itertuples(index=False):
-                ids, c2 = np.asarray(row.ids, np.int64), np.asarray(row.c2)
+                ids, names = np.asarray(row.ids, np.int64), np.asarray(row.queries, np.int64)
                 x = np.frombuffer(b"".join(row.raws)).reshape(len(ids), -1)
-                q = np.frombuffer(b"".join(row.query_raws)).reshape(len(row.queries), -1)
-                close = q @ x.T
-                for i, (query, mask) in enumerate(zip(row.queries, row.masks, strict=True)):
-                    bits = int(mask)
-                    open_ = np.array([bits >> c & 1 for c in range(centroids)], bool)
-                    line = np.where(open_[c2] & (ids != query), close[i], -np.inf)
-                    real = np.flatnonzero(line > -np.inf)
-                    if len(real) > k:
-                        kth = np.partition(line[real], len(real) - k)[len(real) - k]
-                        # a block product may differ in the last bits, so near ties stay for the exact scores
-                        real = real[line[real] >= kth - 1e-9 * max(1.0, abs(kth))]
-                    exact = (x[real] * q[i]).sum(axis=1)
-                    keep = best(exact, ids[real], k)
-                    yield pd.DataFrame({"query_id": query, "vec_id": ids[real][keep], "score": exact[keep]})
-
-    met = queries.hint("merge").join(laid.hint("merge"), ["c1", "part"])
+                q = np.frombuffer(b"".join(row.query_raws)).reshape(len(names), -1)
+                masks = np.unpackbits(np.frombuffer(b"".join(row.masks), np.uint8).reshape(len(names), -1), axis=1)
+                close = np.where((masks[:, np.asarray(row.cells)] == 1) & (names[:, None] != ids[None, :]), q @ x.T, -np.inf)
+                if len(ids) > k:
+                    kth = np.partition(close, len(ids) - k, axis=1)[:, len(ids) - k, None]
+                    # a block product may differ in the last bits, so near ties stay for the exact scores
+                    kth = np.where(np.isfinite(kth), kth - 1e-9 * np.maximum(1.0, np.abs(kth)), kth)
+                    close = np.where(close >= kth, close, -np.inf)
+                at_query, at_id = np.nonzero(close > -np.inf)
+                exact = (x[at_id] * q[at_query]).sum(axis=1)
+                keep = best(exact, at_query, ids[at_id], k)
+                yield pd.DataFrame({"query_id": names[at_query[keep]], "vec_id": ids[at_id[keep]], "score": exact[keep]})
+
+    met = queries.hint("merge").join(laid.hint("merge"), ["lane", "part"])
     with batches_of(spark, BATCH):
         found = cut(met.mapInPandas(score, "query_id long, vec_id long, score double"), "found")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")

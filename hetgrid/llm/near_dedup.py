@@ -6,9 +6,8 @@ band are candidates.  A candidate pair's signatures are compared batch by batch,
 as soon as the posterior probability of reaching the threshold falls under the chosen miss
 probability; survivors are confirmed on the full sets.
 
-Candidates are drawn in two rounds.  First every member of a band meets the band's smallest member only, so a group of n near copies gives n - 1 pairs.  After those links are joined into
-components, members of one band that still lie in different components meet each other; pairs
-inside a component cannot change the result and are never made.
+``candidates`` says how the pairs are drawn: no group gives all its pairs, and none is lost but by the
+bands and the miss probability.
 
 Cases: null, empty and blank texts have an empty set and no link; fewer words than a shingle give
 the whole sequence as one; a row with a null ``doc_id`` is its own component (null) and kept;
@@ -19,26 +18,27 @@ not read.
 from __future__ import annotations
 
 from functools import lru_cache
-from math import comb
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hetgrid.llm.common import batches_of, components, cut
+from hetgrid.llm.candidates import MISS, heads_of, least_matches, settle
+from hetgrid.llm.common import batches_of, cut, release, written
 
 WORDS = 5
 PERCENT = 80
 BANDS, ROWS = 25, 5
-#: Hashes compared at a time, and the chance of losing a pair at the threshold that each look may take.
-BATCH, MISS = 25, 1e-6
+#: Hashes compared at a time.
+BATCH = 25
 SEED = 20240131
-#: Shingles in a block of sets and columns in a slice of its incidence matrix.
-BLOCK, SLICE = 60_000, 4096
-#: Arrow batches: rows with texts, pairs with two sets, and pairs of blocks.
-TEXT_ROWS, SET_ROWS, BLOCK_ROWS = 2000, 500, 16
+#: Shingles in a block of sets.
+BLOCK = 60_000
+#: Arrow batches: rows with texts, and pairs with two sets.
+TEXT_ROWS, SET_ROWS = 2000, 500
 REMEMBERED = 400_000
 MASK = (1 << 64) - 1
 
@@ -118,47 +118,6 @@ def sign(docs: DataFrame, words: int = WORDS, bands: int = BANDS, rows: int = RO
     return docs.select("doc_id", "text").mapInPandas(run, schema)
 
 
-@lru_cache(maxsize=8)
-def least_matches(n: int, batch: int, percent: int, miss: float) -> tuple[tuple[int, int], ...]:
-    """For each look after k hashes, the fewest matches that keep a pair.
-
-    With a uniform prior the similarity after m matches of k is Beta(m + 1, k - m + 1), so it
-    reaches t with the probability that a Binomial(k + 1, t) is at most m.
-    """
-    t, looks = percent / 100, []
-    for k in range(batch, n + 1, batch):
-        tail, m = 0.0, -1
-        while tail < miss and m < k:
-            m += 1
-            tail += comb(k + 1, m) * t**m * (1 - t) ** (k + 1 - m)
-        looks.append((k, m))
-    return tuple(looks)
-
-
-def plausible(pairs: DataFrame, signs: DataFrame, percent: int, miss: float, bands: int, rows: int) -> DataFrame:
-    """Candidate pairs ``(a, b)`` that the signatures and the sets' sizes do not rule out."""
-    looks = least_matches(bands * rows, BATCH, percent, miss)
-
-    def look(batches):
-        for batch in batches:
-            if not len(batch):
-                continue
-            one = np.frombuffer(b"".join(batch["sig_a"]), np.uint32).reshape(len(batch), -1)
-            two = np.frombuffer(b"".join(batch["sig_b"]), np.uint32).reshape(len(batch), -1)
-            live = np.arange(len(batch))
-            matches, seen = np.zeros(len(batch), int), 0
-            for k, least in looks:
-                matches[live] += (one[live, seen:k] == two[live, seen:k]).sum(axis=1)
-                live, seen = live[matches[live] >= least], k
-            yield batch.iloc[live][["a", "b"]]
-
-    one = signs.select(F.col("doc_id").alias("a"), F.col("sig").alias("sig_a"), F.col("n_shingles").alias("n_a"))
-    two = signs.select(F.col("doc_id").alias("b"), F.col("sig").alias("sig_b"), F.col("n_shingles").alias("n_b"))
-    near = 100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b")
-    both = pairs.hint("merge").join(one, "a").hint("merge").join(two, "b").where(near)
-    return both.select("a", "b", "sig_a", "sig_b").mapInPandas(look, "a long, b long")
-
-
 def full_sets(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
     """``(doc_id, n, found)``: the sorted shingle hashes, as bytes, of the documents in ``wanted``."""
 
@@ -193,84 +152,9 @@ def confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.hint("merge").join(one, "a").hint("merge").join(two, "b").mapInPandas(compare, "a long, b long").distinct()
 
 
-def shared_counts(one: list[np.ndarray], two: list[np.ndarray]) -> np.ndarray:
-    """Sizes of all intersections of two lists of sorted sets, by products of slices of incidence matrices."""
-    out = np.zeros((len(one), len(two)), np.float32)
-    left, right = np.concatenate(one), np.concatenate(two)
-    common = np.intersect1d(left, right)
-    if not len(common):
-        return out.astype(np.int64)
-
-    def placed(sets, flat):
-        row = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
-        spot = np.minimum(np.searchsorted(common, flat), len(common) - 1)
-        real = common[spot] == flat
-        order = np.argsort(spot[real], kind="stable")
-        return row[real][order], spot[real][order]
-
-    (r1, c1), (r2, c2) = placed(one, left), placed(two, right)
-    for low in range(0, len(common), SLICE):
-        high = min(low + SLICE, len(common))
-        dense = []
-        for n, r, c in ((len(one), r1, c1), (len(two), r2, c2)):
-            i, j = np.searchsorted(c, (low, high))
-            m = np.zeros((n, high - low), np.float32)
-            m[r[i:j], c[i:j] - low] = 1
-            dense.append(m)
-        out += dense[0] @ dense[1].T
-    return out.round().astype(np.int64)
-
-
-def across(members: DataFrame, labels: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Links between members of one band that lie in different components.
-
-    ``members`` has ``(key, doc_id, keys)``.  In each band that several components share, the
-    documents outside its largest component are laid in blocks against all its members; a block
-    holds about ``BLOCK`` shingles, so its size does not grow with the band.  Two documents that
-    share several bands are compared in the first of them only.
-    """
-    labelled = members.hint("merge").join(labels.select(F.col("v").alias("doc_id"), "p").hint("merge"), "doc_id", "left")
-    labelled = labelled.select("key", "doc_id", F.coalesce("p", "doc_id").alias("comp"))
-    shares = labelled.groupBy("key", "comp").agg(F.count("*").alias("many"))
-    ruling = shares.groupBy("key").agg(F.max_by("comp", F.struct("many", "comp")).alias("main"), F.count("*").alias("comps"))
-    ruling = ruling.where("comps > 1").select("key", "main")
-    torn = labelled.hint("merge").join(ruling.hint("merge"), "key")
-    wide = cut(
-        torn.hint("merge").join(sets.hint("merge"), "doc_id").select("key", "doc_id", "comp", (F.col("comp") != F.col("main")).alias("outer"), "n", "found"),
-        "torn",
-    )
-    keys = cut(wide.select("doc_id", "key").groupBy("doc_id").agg(F.sort_array(F.collect_set("key")).alias("keys")), "keys")
-    sizes = wide.groupBy("key").agg(
-        F.ceil(F.sum("n") / BLOCK).alias("cols"), F.ceil(F.sum(F.when(F.col("outer"), F.col("n"))) / BLOCK).alias("rows")
-    )
-    dealt = wide.hint("merge").join(keys.hint("merge"), "doc_id").join(sizes, "key")
-
-    def packed(df: DataFrame, name: str, into: str) -> DataFrame:
-        spot = F.pmod(F.xxhash64("doc_id"), F.col(into)).cast("int").alias("_block")
-        rows = df.select("key", spot, F.struct("doc_id", "comp", "outer", "found", "keys").alias("x"))
-        lists = rows.groupBy("key", "_block").agg(F.collect_list("x").alias("x"))
-        parts = [F.col("x").getField(c).alias(f"{name}_{c}") for c in ("doc_id", "comp", "outer", "found", "keys")]
-        return lists.select("key", *parts)
-
-    def compare(batches):
-        for batch in batches:
-            for row in batch.itertuples(index=False):
-                one = [np.frombuffer(x, np.uint64) for x in row.l_found]
-                two = [np.frombuffer(x, np.uint64) for x in row.r_found]
-                n1, n2 = np.array([len(x) for x in one]), np.array([len(x) for x in two])
-                shared = shared_counts(one, two)
-                hit = 100 * shared >= percent * (n1[:, None] + n2[None, :] - shared)
-                hit &= np.asarray(row.l_comp)[:, None] != np.asarray(row.r_comp)[None, :]
-                found = [(int(row.l_doc_id[i]), int(row.r_doc_id[j])) for i, j in np.argwhere(hit) if _first_shared(row.l_keys[i], row.r_keys[j]) == row.key]
-                yield pd.DataFrame(found, columns=["a", "b"], dtype="int64")
-
-    left, right = packed(dealt.where("outer"), "l", "rows"), packed(dealt, "r", "cols")
-    return left.hint("merge").join(right.hint("merge"), "key").mapInPandas(compare, "a long, b long")
-
-
-def _first_shared(one, two) -> int | None:
-    """The smallest band key that two documents share."""
-    return min(set(map(int, one)) & set(map(int, two)), default=None)
+def sets_of(found: pa.Array) -> list[np.ndarray]:
+    """The sets that were written as bytes."""
+    return [np.frombuffer(x.as_buffer(), np.uint64) for x in found]
 
 
 def near_duplicates(
@@ -290,26 +174,31 @@ def near_duplicates(
     firsts = cut(named.groupBy("set_hi", "set_lo").agg(F.min("doc_id").alias("first")), "firsts")
     named = named.hint("merge").join(firsts.hint("merge"), ["set_hi", "set_lo"])
     copies = named.where("doc_id <> first").select(F.col("doc_id").alias("a"), F.col("first").alias("b"))
-    signs = cut(named.where("doc_id = first").select("doc_id", "n_shingles", "sig", "keys"), "signs")
+    signs = named.where("doc_id = first").select(F.col("doc_id").alias("v"), F.col("n_shingles").alias("size"), "sig", "keys")
+    signs = cut(signs, "signs")
 
     # bands with two members or more, and the smallest of each
-    spread = signs.select("doc_id", F.explode("keys").alias("key"))
-    heads = spread.groupBy("key").agg(F.min("doc_id").alias("head"), F.max("doc_id").alias("tail"))
-    heads = cut(heads.where("head <> tail").select("key", "head"), "heads")
+    spread = signs.select("v", F.explode("keys").alias("key"))
+    heads = cut(heads_of(spread), "heads")
     members = cut(spread.hint("merge").join(heads.hint("merge"), "key"), "members")
-    star = members.where("doc_id <> head").select(F.col("doc_id").alias("a"), F.col("head").alias("b")).distinct()
-    seen = cut(plausible(star, signs, percent, miss, bands, rows), "plausible")
-    with batches_of(spark, TEXT_ROWS):
-        sets = cut(full_sets(docs, members, words), "sets")
-    with batches_of(spark, SET_ROWS):
-        linked = cut(confirm(seen, sets, percent).unionByName(copies), "links")
 
-    labels = components(linked)
-    with batches_of(spark, BLOCK_ROWS):
-        more = cut(across(members.select("key", "doc_id"), labels, sets, percent), "links")
-    if not more.isEmpty():
-        labels = components(linked.unionByName(more))
+    texts = cut(docs.select("doc_id", "text").join(members.select(F.col("v").alias("doc_id")).distinct().hint("merge"), "doc_id", "left_semi"), "texts")
+
+    def confirmed(pairs: DataFrame) -> DataFrame:
+        wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id"))
+        with batches_of(spark, TEXT_ROWS):
+            sets = cut(full_sets(texts, wanted, words), "sets")
+        with batches_of(spark, SET_ROWS):
+            found = cut(confirm(pairs, sets, percent), "links")
+        release(spark, len(written()) - 2, (written()[-1],))
+        return found
+
+    def contents(wanted: DataFrame) -> DataFrame:
+        with batches_of(spark, TEXT_ROWS):
+            sets = cut(full_sets(texts, wanted.withColumnRenamed("v", "doc_id"), words), "sets")
+        return sets.select(F.col("doc_id").alias("v"), F.col("n").alias("weight"), F.col("found").alias("content"))
 
+    labels = settle(members, signs, confirmed, contents, sets_of, percent, least_matches(bands * rows, BATCH, percent, miss), 4, BLOCK, copies)
     out = signed.select("doc_id", "n_shingles").hint("merge").join(labels.select(F.col("v").alias("doc_id"), "p").hint("merge"), "doc_id", "left")
     out = out.select("doc_id", "n_shingles", F.coalesce("p", "doc_id").alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))

@@ -29,6 +29,8 @@ END_ID = 1
 REMEMBERED = 500_000
 #: Pieces in one numbering group, on average.
 GROUP_ROWS = 200_000
+#: Groups whose totals are added up in one task.
+SPAN_GROUPS = 4096
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, part long"
 
@@ -151,23 +153,24 @@ def _frame(rows: list, with_ids: bool) -> pd.DataFrame:
 def pack(docs: DataFrame, tokenizer_path: str, most: int = MAX_TOKENS, with_ids: bool = False) -> DataFrame:
     """Pieces with ``sequence_id`` and ``offset``; each sequence holds one piece of its own length.
 
-    Numbers are given in two levels: rows are counted by (length, hash group), the few group totals
-    are added up on the driver, and each group numbers its own rows.  The group count follows the
-    number of pieces, so a group stays small at any size.
+    Numbers are given in three levels: rows are counted by (length, hash group), groups are added up
+    inside spans of ``SPAN_GROUPS`` groups, and only the totals of spans meet in one task.  The group
+    count follows the number of pieces, so a group stays small at any size.
     """
     made = cut(pieces(docs, tokenizer_path, most, with_ids), "pieces")
     groups = max(1, made.count() // GROUP_ROWS)
     spot = F.pmod(F.xxhash64("doc_id", "start", "ids_crc32", "doc_tokens"), F.lit(groups)).cast("int")
     keyed = made.withColumn("_group", spot)
-    totals = keyed.groupBy("length", "_group").count().orderBy(F.desc("length"), "_group").collect()
-    at, before = {}, 0
-    for row in totals:
-        at[(row["length"], row["_group"])] = before
-        before += row["count"]
-    spark = docs.sparkSession
-    bases = spark.createDataFrame([(*k, v) for k, v in at.items()], "length long, _group int, _base long")
+    totals = keyed.groupBy("length", "_group").agg(F.count("*").alias("_many")).withColumn("_span", F.floor(F.col("_group") / SPAN_GROUPS))
+    totals = cut(totals, "totals")
+    inside = Window.partitionBy("length", "_span").orderBy("_group").rowsBetween(Window.unboundedPreceding, -1)
+    spans = totals.groupBy("length", "_span").agg(F.sum("_many").alias("_many"))
+    ahead = Window.orderBy(F.desc("length"), "_span").rowsBetween(Window.unboundedPreceding, -1)
+    spans = spans.select("length", "_span", F.coalesce(F.sum("_many").over(ahead), F.lit(0)).alias("_ahead"))
+    bases = totals.withColumn("_inside", F.coalesce(F.sum("_many").over(inside), F.lit(0))).join(spans, ["length", "_span"])
+    bases = bases.select("length", "_group", (F.col("_ahead") + F.col("_inside")).alias("_base"))
     order = Window.partitionBy("length", "_group").orderBy("doc_id", "start", "ids_crc32", "doc_tokens")
-    numbered = keyed.withColumn("_rank", F.row_number().over(order)).join(F.broadcast(bases), ["length", "_group"])
+    numbered = keyed.withColumn("_rank", F.row_number().over(order)).hint("merge").join(bases.hint("merge"), ["length", "_group"])
     shown = ["doc_id", "start", "length", "ids_crc32", "doc_tokens"]
     return numbered.select(
         *shown,

@@ -2,10 +2,11 @@
 
 Each text gives rule statistics (exact counts over the whole text) and from them a few size-free
 shares.  An isolation forest is grown on a bounded hash-ordered sample; a document's anomaly score
-is ``2 ** (-mean path length / expected path length)``.  The cut-off is calibrated on labelled
-rows: of all cut-offs that keep ``KEEP_CLEAN`` of the good labelled rows which pass the base rule,
-the lowest.  Shares that mark good rows rather than bad ones are left out of the forest, one at a
-time, while that makes the cut-off reject more of the bad labelled rows.
+is ``2 ** (-mean path length / expected path length)``.  Shares that mark good rows rather than bad
+ones are left out of the forest, one at a time, while that makes the cut-off of the sample reject more
+of its bad labelled rows.  The cut-off itself is calibrated on all labelled rows, scored in Spark: of
+all cut-offs that keep ``KEEP_CLEAN`` of the good rows which pass the base rule, the lowest; then half
+way to the least odd bad row above it.
 
 Cases: a null or empty text has no words and fails the base rule; null ids and repeated rows are
 judged like any other; without labelled rows no document is rejected by the forest; an empty table
@@ -22,8 +23,12 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Bounds of the sample that grows the forest and of the labelled rows that calibrate it.
+from hetgrid.llm.common import cut
+
+#: Bounds of the sample that grows the forest and of the labelled rows that choose its statistics.
 FIT_ROWS, LABEL_ROWS = 3000, 4000
+#: Steps of the score in which the cut-off is sought; they bound what reaches the driver.
+STEPS = 100_000
 TREES, LEAF_ROWS, SEED = 100, 256, 11
 KEEP_CLEAN = 0.995
 #: The base rule: fewer words fail, and so does a larger share (in percent) of repeated words.
@@ -159,24 +164,52 @@ def cut_off(scores: np.ndarray, good: np.ndarray, keep: float = KEEP_CLEAN) -> f
     return float(np.quantile(scores[good], keep, method="higher")) if good.any() else 1.0
 
 
-def _measured(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    for batch in batches:
-        stats = [statistics(t) for t in batch["text"]]
-        yield pd.DataFrame(stats, columns=list(STATS)).assign(quality=batch["quality"].to_numpy())
+def measure(docs: DataFrame) -> DataFrame:
+    """``(doc_id, *STATS)`` of every row; whole texts are read once and never travel."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            out = pd.DataFrame([statistics(t) for t in batch["text"]], columns=list(STATS))
+            out.insert(0, "doc_id", batch["doc_id"].astype("Int64").to_numpy())
+            yield out
 
+    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, " + ", ".join(f"{x} long" for x in STATS))
 
-def fit(docs: DataFrame, labels: DataFrame) -> tuple[Forest, float]:
-    """The forest and its calibrated cut-off, from bounded hash-ordered samples."""
-    known = labels.where("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.min("quality").alias("quality"))
-    chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(LABEL_ROWS).select("doc_id", F.col("quality").cast("int"))
-    others = docs.select("doc_id").where("doc_id is not null").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(FIT_ROWS)
-    # both samples are bounded by parameters, so their union may be broadcast
+
+def fit(measured: DataFrame, labels: DataFrame) -> tuple[Forest, float]:
+    """The forest, from bounded hash-ordered samples, and its cut-off, from all labelled rows."""
+    known = labels.where("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.min("quality").cast("int").alias("quality"))
+    chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(LABEL_ROWS)
+    others = measured.select("doc_id").where("doc_id is not null").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(FIT_ROWS)
+    # both samples are bounded by parameters, so their union may be broadcast; an id that repeats gives one row
     ids = others.join(chosen, "doc_id", "full_outer").select("doc_id", "quality")
-    sample = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").select("doc_id", "text", "quality")
-    columns = ", ".join(f"{x} long" for x in STATS)
-    rows = sample.mapInPandas(_measured, f"{columns}, quality int").toPandas()
-    rows = rows.sort_values(list(STATS)).reset_index(drop=True)
-    return calibrated(rows[list(STATS)].to_numpy(np.int64), rows["quality"].to_numpy(float))
+    sample = measured.join(F.broadcast(ids), "doc_id").groupBy("doc_id", "quality").agg(F.min(F.struct(*STATS)).alias("s"))
+    rows = sample.select("s.*", "quality").toPandas().sort_values(list(STATS)).reset_index(drop=True)
+    forest, most = calibrated(rows[list(STATS)].to_numpy(np.int64), rows["quality"].to_numpy(float))
+    return forest, _cut_off_of_all(measured, known, forest, most)
+
+
+def _cut_off_of_all(measured: DataFrame, known: DataFrame, forest: Forest, most: float) -> float:
+    """The cut-off over all labelled rows; ``most`` where no good one passes the base rule."""
+
+    def scored(batches):
+        for batch in batches:
+            if len(batch):
+                stats = batch[list(STATS)].to_numpy(np.int64)
+                passed = ~base_failed(stats)
+                steps = np.floor(forest.score(shares(stats)) * STEPS).astype(np.int64)
+                yield pd.DataFrame({"step": steps[passed], "quality": batch["quality"].to_numpy()[passed]})
+
+    marked = measured.hint("merge").join(known.hint("merge"), "doc_id").drop("doc_id")
+    # at most two rows a step
+    counts = marked.mapInPandas(scored, "step long, quality int").groupBy("step", "quality").count().toPandas().sort_values("step")
+    good, bad = counts[counts["quality"] == 1], counts[counts["quality"] == 0]
+    if not len(good):
+        return most
+    upto, wanted = good["count"].cumsum().to_numpy(), KEEP_CLEAN * good["count"].sum()
+    first = int(good["step"].to_numpy()[np.searchsorted(upto, wanted)])
+    over = bad["step"].to_numpy()[bad["step"].to_numpy() > first]
+    return ((first + 1) + (float(over.min()) if len(over) else first + 1)) / 2 / STEPS
 
 
 def calibrated(stats: np.ndarray, quality: np.ndarray) -> tuple[Forest, float]:
@@ -209,17 +242,15 @@ def calibrated(stats: np.ndarray, quality: np.ndarray) -> tuple[Forest, float]:
 
 def judge(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """Per row: ``doc_id``, the statistics, ``base_failed``, ``kept`` and ``anomaly``."""
-    forest, most = fit(docs, labels)
-    columns = ", ".join(f"{x} long" for x in STATS)
+    measured = cut(measure(docs), "statistics")
+    forest, most = fit(measured, labels)
 
-    def run(batches):
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            if not len(batch):
-                continue
-            stats = np.array([statistics(t) for t in batch["text"]], np.int64)
-            score, failed = forest.score(shares(stats)), base_failed(stats)
-            out = pd.DataFrame(stats, columns=list(STATS))
-            out.insert(0, "doc_id", batch["doc_id"].astype("Int64").to_numpy())
-            yield out.assign(base_failed=failed, kept=~failed & (score <= most), anomaly=score)
+            if len(batch):
+                stats = batch[list(STATS)].to_numpy(np.int64)
+                score, failed = forest.score(shares(stats)), base_failed(stats)
+                yield batch.assign(doc_id=batch["doc_id"].astype("Int64"), base_failed=failed, kept=~failed & (score <= most), anomaly=score)
 
-    return docs.select("doc_id", "text").mapInPandas(run, f"doc_id long, {columns}, base_failed boolean, kept boolean, anomaly double")
+    columns = ", ".join(f"{x} long" for x in STATS)
+    return measured.mapInPandas(run, f"doc_id long, {columns}, base_failed boolean, kept boolean, anomaly double")

@@ -28,7 +28,6 @@ def op4_packing(spark, sf_dir):
     return packing.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))
 
 
-
 def op5_quality_rules(spark, sf_dir):
     judged = quality.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
     first = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept"]
@@ -55,7 +54,7 @@ def op9_piece_sampling(spark, sf_dir):
 
 def op10_toxicity(spark, sf_dir):
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return toxicity.classify(docs, table(spark, sf_dir, "labels")).drop("text")
+    return toxicity.classify(docs, table(spark, sf_dir, "labels")).drop("row")
 
 
 QUERIES = {

@@ -13,12 +13,14 @@ Scoring reads every whole text.
 
 Cases: a null or empty text scores the intercept; a null ``doc_id`` is not held out and never fits;
 null labels are left out and the larger label of a repeated id counts; without labels every score
-is the prior of ``PRIOR``; repeated rows score alike; an empty table gives no rows; other columns
-are not read.
+is the prior of ``PRIOR``; repeated rows score alike, and of texts that repeat a labelled id the smallest is
+fitted; an empty table gives no rows; other columns are not read and travel, whatever they are called,
+inside ``row``.
 """
 
 import re
 import zlib
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -82,29 +84,29 @@ class Known(dict):
         return found
 
 
-def swaps(text: str | None) -> list[tuple[list[int], list[int]]]:
-    """For each sentence with an identity term: features lost and won by each swap."""
-    out = []
+def swaps(text: str | None) -> Counter:
+    """Over all sentences with an identity term: how often a swap loses and wins the same features."""
+    out: Counter = Counter()
     for line in re.split(r"[\n.!?]+", text or ""):
         words = set(WORD.findall(line.lower()))
         for term in sorted(words & GROUP_OF.keys()):
             others = [x for x in IDENTITY[GROUP_OF[term]] if x != term] + [NEUTRAL]
-            out += [_change(words, term, other) for other in others]
+            out.update(_change(words, term, other) for other in others)
     return out
 
 
-def _change(words: set[str], term: str, other: str) -> tuple[list[int], list[int]]:
+def _change(words: set[str], term: str, other: str) -> tuple[tuple[int, ...], tuple[int, ...]]:
     before = {f for w in words for f in features(w)}
     after = {f for w in (words - {term}) | {other} for f in features(w)}
-    return sorted(before - after), sorted(after - before)
+    return tuple(sorted(before - after)), tuple(sorted(after - before))
 
 
-def carriers() -> list[tuple[list[int], list[int]]]:
+def carriers() -> Counter:
     """The changes between two mentions, or a mention and the neutral word, in any carrier sentence."""
-    out = []
+    out: Counter = Counter()
     for terms in IDENTITY.values():
         for a, b in zip(terms, (*terms[1:], NEUTRAL), strict=True):
-            out += [_change({a}, a, b), _change({a}, a, NEUTRAL)]
+            out.update([_change({a}, a, b), _change({a}, a, NEUTRAL)])
     return out
 
 
@@ -119,7 +121,7 @@ class Model:
         return lambda text: 1 / (1 + np.exp(-np.clip(self.intercept + sum(map(self.weights.__getitem__, sorted(known.of(text)))), -40, 40)))
 
 
-def fit_rows(sets: list, labels: np.ndarray, pairs: list, shares: tuple[int, int], counterfactual: float = COUNTERFACTUAL) -> Model:
+def fit_rows(sets: list, labels: np.ndarray, pairs: Counter, shares: tuple[int, int], counterfactual: float = COUNTERFACTUAL) -> Model:
     """Proximal adaptive gradient steps on log-loss, counterfactual penalty and an absolute-value penalty."""
     toxic, clean = shares[0] + PRIOR[0], shares[1] + PRIOR[1]
     prior = float(np.log(toxic / clean))
@@ -129,7 +131,8 @@ def fit_rows(sets: list, labels: np.ndarray, pairs: list, shares: tuple[int, int
     usable = seen >= LEAST_TEXTS
     sets = [x[usable[x]] for x in (np.asarray(s, np.int64) for s in sets)]
     flat, row = np.concatenate(sets), np.repeat(np.arange(len(sets)), [len(s) for s in sets])
-    n, m = len(sets), max(1, len(pairs))
+    n, m = len(sets), max(1, pairs.total())
+    often = np.array(list(pairs.values()), float)
     lost = [(k, f, s) for k, pair in enumerate(pairs) for s, side in ((-1.0, pair[0]), (1.0, pair[1])) for f in side if usable[f]]
     pk, pf, ps = (np.array(x) for x in zip(*lost, strict=True)) if lost else (np.empty(0, int), np.empty(0, int), np.empty(0))
     w, h = np.zeros(BUCKETS), np.full(BUCKETS, 1e-8)
@@ -140,7 +143,7 @@ def fit_rows(sets: list, labels: np.ndarray, pairs: list, shares: tuple[int, int
         slope = (1 / (1 + np.exp(-np.clip(z, -40, 40))) - labels) / n
         g = np.bincount(flat, slope[row], BUCKETS)
         if len(pk):
-            moved = np.bincount(pk, w[pf] * ps, m)
+            moved = np.bincount(pk, w[pf] * ps, len(often)) * often
             g += np.bincount(pf, 2 * counterfactual / m * moved[pk] * ps, BUCKETS)
         h += g * g
         step = RATE / np.sqrt(h)
@@ -173,20 +176,22 @@ def fit(docs: DataFrame, labels: DataFrame, toxic: int = FIT_TOXIC, clean: int =
         known = Known()
         for batch in batches:
             sets = [np.fromiter(known.of(t), np.int32).tobytes() for t in batch["text"]]
-            pairs = [[{"lost": a, "won": b} for a, b in swaps(t)[:40]] for t in batch["text"]]
+            pairs = [[{"lost": a, "won": b, "times": n} for (a, b), n in swaps(t).items()] for t in batch["text"]]
             yield pd.DataFrame({"doc_id": batch["doc_id"], "toxic": batch["toxic"], "found": sets, "pairs": pairs})
 
     # the sample's size is bounded by the two parameters, so it may be broadcast
-    sample = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
-    rows = sample.mapInPandas(prepare, "doc_id long, toxic int, found binary, pairs array<struct<lost: array<int>, won: array<int>>>").collect()
+    sample = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").groupBy("doc_id", "toxic").agg(F.min("text").alias("text"))
+    rows = sample.mapInPandas(prepare, "doc_id long, toxic int, found binary, pairs array<struct<lost: array<int>, won: array<int>, times: long>>").collect()
     rows.sort(key=lambda r: (r["doc_id"], r["found"]))
     sets = [np.sort(np.frombuffer(r["found"], np.int32)) for r in rows]
-    pairs = carriers() + [(p["lost"], p["won"]) for r in rows for p in r["pairs"]]
+    pairs = carriers()
+    for p in (p for r in rows for p in r["pairs"]):
+        pairs[tuple(p["lost"]), tuple(p["won"])] += p["times"]
     return fit_rows(sets, np.array([float(r["toxic"]) for r in rows]), pairs, (counts.get(1, 0), counts.get(0, 0)))
 
 
 def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFrame:
-    """All columns of ``docs`` and, last, ``held_out``, ``score`` and ``predicted``."""
+    """``(doc_id, held_out, score, predicted, row)``; ``row`` holds all columns of ``docs`` as they were."""
 
     @F.pandas_udf("double")
     def rate(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
@@ -194,9 +199,8 @@ def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFr
         for texts in batches:
             yield pd.Series([float(of(t)) for t in texts], dtype=float)
 
-    names = [c for c in docs.columns if c not in ("held_out", "score", "predicted")]
-    scored = docs.select(*names, held_out(F.col("doc_id")).alias("held_out"), rate("text").alias("score"))
-    return scored.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
+    scored = docs.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), rate("text").alias("score"), F.struct(*docs.columns).alias("row"))
+    return scored.select("doc_id", "held_out", "score", (F.col("score") >= threshold).cast("int").alias("predicted"), "row")
 
 
 def classify(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:

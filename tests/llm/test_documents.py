@@ -20,7 +20,7 @@ SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 WORD_BPE = _tokenizer_assets.path("word_bpe_49k.json")
 PIECES = _tokenizer_assets.path("piece_bpe_32k.model")
 #: Names that the operators use inside.
-CLASHING = ["k", "key", "keys", "mark", "_mark", "comp", "rank", "spans", "score", "predicted", "kept", "p", "v", "a", "b", "found", "norm", "ids", "part", "hash", "live"]
+CLASHING = ["k", "key", "keys", "mark", "_mark", "comp", "rank", "spans", "score", "predicted", "kept", "p", "v", "a", "b", "found", "norm", "ids", "part", "hash", "live", "held_out", "row", "size", "sig", "head", "line_no"]
 
 
 def prose(rnd, n):
@@ -73,7 +73,7 @@ def test_empty_tables_and_clashing_columns(spark, docs, labels, name):
     run = OPERATORS[name]
     assert run(spark.createDataFrame([], SCHEMA), labels).count() == 0
     plain = run(docs, labels.limit(0)).count()
-    wide = docs.select("*", *[F.lit(1).alias(c) for c in CLASHING if c not in ("score", "predicted") or name != "toxicity"])
+    wide = docs.select("*", *[F.lit(1).alias(c) for c in CLASHING])
     assert run(wide, labels.limit(0)).count() == plain
 
 
@@ -334,7 +334,9 @@ def test_toxicity_learns_and_mentions_cost_nothing():
         marks.append(float(toxic))
     known = toxicity.Known()
     sets = [np.sort(np.fromiter(known.of(t), np.int32)) for t in texts]
-    pairs = toxicity.carriers() + [p for t in texts for p in toxicity.swaps(t)]
+    pairs = toxicity.carriers()
+    for t in texts:
+        pairs.update(toxicity.swaps(t))
     plain = toxicity.fit_rows(sets, np.array(marks), pairs, (150, 450), counterfactual=0.0)
     fair = toxicity.fit_rows(sets, np.array(marks), pairs, (150, 450), counterfactual=5.0)
     neutral, vile = "women filler1 filler2", "vilewordish filler1 filler2"
