@@ -12,7 +12,7 @@ from hetgrid.functions import curve, sqlapi
 from hetgrid.operators import adapt, balance, baselines, lists, metrics, relops, remap, stored, weights
 from hetgrid.plans import dynamic, sql
 from hetgrid.plans import experiments as x
-from hetgrid.rd import workloads
+from hetgrid.rd import levels, workloads
 from hetgrid.sources import grids, hotspot
 from hetgrid.streaming import events as stream
 from hetgrid.streaming import tracker
@@ -190,19 +190,20 @@ def bottleneck(s, d):
 
 
 add("assign_optimal", bottleneck, sql.with_("SELECT CAST(best AS BIGINT) AS bottleneck FROM b8 WHERE pos = (SELECT max(pos) FROM sums)", **_best))
-@F.pandas_udf("long")
-def smallest_bottleneck(loads: pd.Series) -> int:
-    """Grouped aggregate: the smallest possible largest load of eight contiguous shares of a list given in curve order."""
-    if len(loads) > balance.MOST_SEQUENTIAL:
-        raise ValueError(f"{len(loads)} blocks in one list")
-    each = loads.to_numpy()
-    return int(np.bincount(balance.walk_optimal(each, 8), each).max()) if len(each) else 0
+def _bottleneck_udaf(s, d):
+    """A grouped aggregate: the smallest possible largest load of eight contiguous shares of a list in curve order."""
 
+    def smallest(loads: pd.Series) -> int:
+        if len(loads) > balance.MOST_SEQUENTIAL:
+            raise ValueError(f"{len(loads)} blocks in one list")
+        each = loads.to_numpy()
+        return int(np.bincount(balance.walk_optimal(each, 8), each).max()) if len(each) else 0
 
-def _bottleneck_udaf(s, d):
+    smallest.__annotations__ = {"loads": pd.Series, "return": int}
+    bottleneck = F.pandas_udf(smallest, "long")
     work = lists.work_list(x.keyed_grid(s, d, "g_emb", 5), 2)
     listed = work.agg(F.transform(F.array_sort(F.collect_list(F.struct("curve", "load"))), lambda g: g["load"]).alias("l")).select(F.explode("l").alias("load"))
-    return listed.agg(smallest_bottleneck("load").alias("bottleneck"))
+    return listed.agg(bottleneck("load").alias("bottleneck"))
 
 
 add("bottleneck_udaf", _bottleneck_udaf, sql.with_("SELECT CAST(best AS BIGINT) AS bottleneck FROM b8 WHERE pos = (SELECT max(pos) FROM sums)", **_best))
@@ -603,6 +604,6 @@ add(
 
 # ---------------------------------------------------------------- kernel, relational surround, streams
 
-for _module in (dynamic, workloads, relops, stored, stream):
+for _module in (dynamic, workloads, levels, relops, stored, stream):
     for _name, (_query, _oracle) in _module.QUERIES.items():
         add(_name, _query, _oracle)
