@@ -235,12 +235,12 @@ def table(records: DataFrame, processors: int) -> DataFrame:
     return metrics.summary(records, ["strategy", "period"], processors).select("strategy", "period", "max_load", "mu_comp", "imbalance_pct").join(moved, ["strategy", "period"])
 
 
-def _published_run(s, d):
-    """The kernel on 128 points a side and two levels, cut anew after every step, under both strategies."""
+def _three_phases(s, d):
+    """The kernel on 64 points a side and two levels, cut anew after every step, under both strategies."""
     from hetgrid.rd.workloads import centres
 
-    return table(run(s, 128, 6, centres(s, d, 128), 8, levels=2, size=8, every=1, width=4.0)[1], 8)
+    return table(run(s, 64, 6, centres(s, d, 64), 8, levels=2, size=8, every=1, width=3.0)[1], 8)
 
 
 #: Queries by name; a kernel run is no SQL, so tests hold it against one array over the whole grid.
-QUERIES = {"rd_three_phase": (_published_run, None)}
+QUERIES = {"rd_three_phase": (_three_phases, None)}

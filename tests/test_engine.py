@@ -132,10 +132,10 @@ def test_finer_grains_balance_but_cost_blocks(spark):
     assert rows["weighted", 1]["blocks"] > rows["uniform", 1]["blocks"]
 
 
-def test_constant_cost_scales_with_the_points(spark):
-    rows = {(r["n"], r["P"]): r["max_load"] for r in experiments.scaling(spark, DIR, "g_emb", 5, 1, [8]).collect()}
-    assert 3.5 < rows[64, 8] / rows[32, 8] < 4.5
-
+def test_four_times_the_points_take_four_times_the_time(spark):
+    for r in experiments.scaling(spark, 6, 1, [4, 8]).collect():
+        assert r["ratio"] == round(r["at_2n"] / r["at_n"], 6)
+        assert 1.8 < r["slope"] < 2.2
 
 def test_sinks_write_what_they_are_given(spark, tmp_path):
     cells = experiments.epoch_grid(spark, DIR, "g_move", 4)

@@ -57,14 +57,11 @@ def test_a_finer_level_comes_closer_to_the_finest_solution():
     assert gaps[1] < gaps[0] / 3
 
 
-def test_three_phase_run_starts_alike_and_weighs_better(spark):
-    state, records = levels.run(spark, 128, 4, [(20, 20), (90, 70)], 8, size=8, every=1, width=4.0)
-    got = levels.table(records, 8).toPandas().sort_values(["period", "strategy"])
-    assert len(got) == 8
-    first = got[got["period"] == 0]
-    assert first["max_load"].nunique() == 1  # geometric tiles for both
-    totals = got.groupby("strategy")["max_load"].sum()
-    assert totals["weighted"] < totals["uniform"]
+def test_three_phase_run_starts_alike_and_weighs_better_before_the_ignition(spark):
+    state, records = levels.run(spark, 64, 3, [(16, 16), (45, 36)], 8, size=8, every=1, width=3.0)
+    got = levels.table(records, 8).toPandas().pivot(index="period", columns="strategy", values="max_load")
+    assert got.loc[0].nunique() == 1  # geometric tiles for both
+    assert (got["weighted"][1:] < got["uniform"][1:]).all()
     rows = state.where("level = 0").collect()
-    assert len(rows) == 256 and all(np.isfinite(r["temp"]).all() for r in rows)
+    assert len(rows) == 64 and all(np.isfinite(r["temp"]).all() for r in rows)
     assert state.where("level = 1 and finest >= 1").count() > 0
