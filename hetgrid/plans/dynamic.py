@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 
 from hetgrid.operators import adapt, balance, lists, metrics, weights
 from hetgrid.plans import sql
+from hetgrid.plans.shared import written
 from hetgrid.sources import grids
 
 BLOCK, BLOCK_BITS = 4, 2
@@ -88,14 +89,15 @@ def weighted_curve(blocks: DataFrame, observed: DataFrame, processors: list[int]
 
 def periods(cells: DataFrame, bits: int, levels: int, processors: list[int], depths: list[int], never_again: bool = False) -> DataFrame:
     """Owners of all grains in every period of a run; with ``never_again`` also the uniform cut of the start kept throughout."""
-    blocks = composite_blocks(cells, bits, levels)
+    # read twice below, and what comes out several times: both are written, so no plan repeats them
+    blocks = written(composite_blocks(cells, bits, levels))
     observed = blocks.withColumn("epoch", F.col("epoch") + 1)
     owned = weighted_curve(blocks, observed, processors, ["epoch"], depths)
     if never_again:
         first = owned.where("strategy = 'uniform' and epoch = 0").select("depth", "P", "curve", "owner")
         kept = owned.where("strategy = 'uniform'").drop("owner").join(first, ["depth", "P", "curve"]).withColumn("strategy", F.lit("uniform_once"))
         owned = owned.unionByName(kept)
-    return owned
+    return written(owned)
 
 
 def costs(owned: DataFrame) -> DataFrame:
