@@ -31,8 +31,9 @@ from hetgrid.llm.common import batches_of, components, cut, joined
 MISS = 1e-6
 #: Vertices in a block of signatures, pairs of blocks in an Arrow batch, and pairs compared at a time.
 BLOCK, BLOCK_ROWS, PAIRS = 256, 128, 1 << 18
-#: Pairs of blocks with contents in an Arrow batch.
-CONTENT_ROWS = 8
+#: Pairs of blocks with contents in an Arrow batch, columns in a slice of an incidence matrix, and pairs a set from
+#: which a product of such matrices is cheaper than one pair after the other.
+CONTENT_ROWS, SLICE, DENSE = 8, 4096, 4
 
 
 @lru_cache(maxsize=8)
@@ -132,6 +133,34 @@ def _plausible_in(batch: pa.RecordBatch, percent: int, looks: tuple, width: int)
         yield of[live], i[live], j[live], matches
 
 
+def shared_counts(one: list[np.ndarray], two: list[np.ndarray]) -> np.ndarray:
+    """Sizes of all intersections of two lists of sorted sets, by products of slices of incidence matrices."""
+    out = np.zeros((len(one), len(two)), np.float32)
+    left, right = np.concatenate(one), np.concatenate(two)
+    common = np.intersect1d(left, right)
+    if not len(common):
+        return out.astype(np.int64)
+
+    def placed(sets, flat):
+        row = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+        spot = np.minimum(np.searchsorted(common, flat), len(common) - 1)
+        real = common[spot] == flat
+        order = np.argsort(spot[real], kind="stable")
+        return row[real][order], spot[real][order]
+
+    (r1, c1), (r2, c2) = placed(one, left), placed(two, right)
+    for low in range(0, len(common), SLICE):
+        high = min(low + SLICE, len(common))
+        dense = []
+        for n, r, c in ((len(one), r1, c1), (len(two), r2, c2)):
+            i, j = np.searchsorted(c, (low, high))
+            m = np.zeros((n, high - low), np.float32)
+            m[r[i:j], c[i:j] - low] = 1
+            dense.append(m)
+        out += dense[0] @ dense[1].T
+    return out.round().astype(np.int64)
+
+
 def across(
     members: DataFrame, labels: DataFrame, signs: DataFrame, contents: Callable[[DataFrame], DataFrame], sets_of: Callable[[pa.Array], list[np.ndarray]], percent: int, looks: tuple, width: int, most: int
 ) -> DataFrame:
@@ -178,17 +207,29 @@ def across(
                         x = up
                     return x
 
-                # the most alike first, within each pair of blocks
-                for n in np.lexsort((-matches, of)).tolist():
-                    row, one, two = int(of[n]), int(i[n]), int(j[n])
-                    a, b = find((row, int(comps[0][one]))), find((row, int(comps[1][two])))
-                    if a == b:
-                        continue
-                    x, y = sets[0][one], sets[1][two]
-                    if 100 * min(len(x), len(y)) < percent * max(len(x), len(y)):
-                        continue
-                    both = len(np.intersect1d(x, y, assume_unique=True))
-                    if 100 * both >= percent * (len(x) + len(y) - both):
+                for row in np.unique(of):
+                    here = np.flatnonzero(of == row)
+                    ones, twos = np.unique(i[here]), np.unique(j[here])
+                    known = None
+                    if len(here) > DENSE * (len(ones) + len(twos)):
+                        shared = shared_counts([sets[0][x] for x in ones.tolist()], [sets[1][x] for x in twos.tolist()])
+                        known = shared[np.searchsorted(ones, i[here]), np.searchsorted(twos, j[here])]
+                        many = [np.array([len(sets[side][x]) for x in places.tolist()]) for side, places in ((0, i[here]), (1, j[here]))]
+                        true = 100 * known >= percent * (many[0] + many[1] - known)
+                        here, known = here[true], known[true]
+                    # the most alike first
+                    for n in here[np.argsort(-matches[here], kind="stable")].tolist():
+                        one, two = int(i[n]), int(j[n])
+                        a, b = find((int(row), int(comps[0][one]))), find((int(row), int(comps[1][two])))
+                        if a == b:
+                            continue
+                        if known is None:
+                            x, y = sets[0][one], sets[1][two]
+                            if 100 * min(len(x), len(y)) < percent * max(len(x), len(y)):
+                                continue
+                            both = len(np.intersect1d(x, y, assume_unique=True))
+                            if 100 * both < percent * (len(x) + len(y) - both):
+                                continue
                         parent[a] = b
                         links.append((int(ids[0][one]), int(ids[1][two])))
                 yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in links], pa.int64()) for k in (0, 1)], ["a", "b"])
