@@ -13,7 +13,7 @@ from pyspark.sql import SparkSession
 HEADLINE = [
     "raster_line", "raster_embed", "hilbert_cells", "grain_loads", "block_pyramid", "assign_uniform", "assign_prefix", "assign_lazy", "assign_strict", "scatter_snake",
     "edge_cut_hilbert", "patches", "strategy_matrix", "granularity", "uni256_balance_emb", "uni512_balance_emb", "two_level_balance", "three_level_balance",
-    "epoch_balance_moving", "migration_moving", "heun_step", "rd_snapshot", "stream_tumbling",
+    "epoch_balance_moving", "migration_moving", "heun_step", "rd_snapshot", "stream_tumbling", "run_one_level", "run_two_levels", "run_three_levels",
 ]
 
 

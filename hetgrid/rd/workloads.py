@@ -121,12 +121,13 @@ def centres(s, d, n: int) -> list[tuple[int, int]]:
     return [(r["i"] * n // 16, r["j"] * n // 16) for r in rows]
 
 
-#: Published settings of the kernel: points a side of the weight map, steps to the snapshot; block and exchange.
-MAP, STEPS, SIZE, EXCHANGE = 128, 100, 32, 8
+#: Published settings of the kernel: points a side of the weight map, steps to the snapshot; steps an exchange.
+MAP, STEPS, EXCHANGE = 128, 100, 8
 
 
 def state(s, d, n: int = MAP, steps: int = STEPS, method: str = "euler_adaptive"):
-    return kernel.run(s, n, steps, centres(s, d, n), size=SIZE, method=method, cut_every=EXCHANGE)
+    """The state in 16 blocks."""
+    return kernel.run(s, n, steps, centres(s, d, n), size=n // 4, method=method, cut_every=EXCHANGE)
 
 
 @_add("split_step_1")
@@ -138,17 +139,17 @@ def split_step_1(s, d):
 
 @_add("rd_snapshot")
 def rd_snapshot(s, d):
-    return kernel.unpack(state(s, d), SIZE).select("i", "j", F.round("temp", 6).alias("temp"), F.round("y", 6).alias("y"))
+    return kernel.unpack(state(s, d), MAP // 4).select("i", "j", F.round("temp", 6).alias("temp"), F.round("y", 6).alias("y"))
 
 
 @_add("rd_bdf3")
 def rd_bdf3(s, d):
-    return kernel.unpack(state(s, d, steps=EXCHANGE, method="bdf3"), SIZE).select("i", "j", F.round("temp", 6).alias("temp"), "nsub")
+    return kernel.unpack(state(s, d, steps=EXCHANGE, method="bdf3"), MAP // 4).select("i", "j", F.round("temp", 6).alias("temp"), "nsub")
 
 
 def weights_at(s, d, n: int):
     """Weights that the kernel observed on ``n`` points a side: its own workload for the cuts."""
-    return kernel.unpack(state(s, d, n), SIZE).select("i", "j", kernel.measured(F.col("nsub"), STEPS).alias("w"))
+    return kernel.unpack(state(s, d, n), n // 4).select("i", "j", kernel.measured(F.col("nsub"), STEPS).alias("w"))
 
 
 @_add("weight_map")
