@@ -38,6 +38,8 @@ BANDS, ROWS = 14, 4
 LOOK = 14
 #: Shingles worked on at a time, and pairs of texts in an Arrow batch.
 CHUNK, PAIR_ROWS = 1 << 16, 2000
+#: Bits of the membership test before an exact semi-join, for each wanted line; at least and at most so many in all.
+BITS_A_LINE, LEAST_BITS, MOST_BITS = 8, 1 << 16, 1 << 24
 #: Characters in a block of lines.
 BLOCK_CHARS = 100_000
 
@@ -208,6 +210,24 @@ def verified(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     return both.select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
+def _bit_test(wanted: DataFrame, k: Column) -> Column:
+    """Whether ``k`` may be among ``wanted``: one bit of a table sized by the wanted lines, as a scalar subquery.
+
+    With more lines than ``MOST_BITS`` serves, more lines pass than need to; the exact join comes after.
+    """
+    size = LEAST_BITS
+    while size < min(MOST_BITS, BITS_A_LINE * wanted.count()):
+        size *= 2
+    spot = F.pmod("k", F.lit(size))
+    words = wanted.select(F.floor(spot / 64).alias("word"), (spot % 64).cast("int").alias("bit"))
+    words = words.groupBy("word").agg(F.bit_or(F.expr("shiftleft(1L, bit)")).alias("bits"))
+    every = wanted.sparkSession.range(size // 64).select(F.col("id").alias("word"))
+    filled = every.join(words, "word", "left").select("word", F.coalesce("bits", F.lit(0).cast("long")).alias("bits"))
+    table = filled.agg(F.transform(F.array_sort(F.collect_list(F.struct("word", "bits"))), lambda x: x["bits"]).alias("t"))
+    at = F.pmod(k, F.lit(size))
+    return F.getbit(F.get(cut(table, "bits").scalar(), F.floor(at / 64).cast("int")), (at % 64).cast("int")) == 1
+
+
 def line_components(seen: DataFrame, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
     """``(v, p)``: names of near-duplicate lines of ``seen`` and the smallest name of their component."""
     spark, start = seen.sparkSession, len(written())
@@ -225,16 +245,17 @@ def line_components(seen: DataFrame, percent: int = PERCENT, bands: int = BANDS,
     release(spark, start, tuple(p for p in kept[start:] if p.rsplit("/", 1)[1] in ("members", "signs")))
 
     def texts_of(wanted: DataFrame) -> DataFrame:
-        # Spark broadcasts the wanted names as long as they are under its size limit; then no text but theirs travels.
-        # Copies of a line come down to one in each task before they are dealt out
-        texts = seen.select("k", "norm").join(wanted, "k", "left_semi")
-        return cut(texts.groupBy("k").agg(F.first("norm").alias("norm")), "texts")
+        # copies of a line come down to one in each task before they are dealt out
+        wanted = cut(wanted, "wanted")
+        texts = seen.select("k", "norm").where(_bit_test(wanted, F.col("k"))).groupBy("k").agg(F.first("norm").alias("norm"))
+        return cut(texts.hint("merge").join(wanted.hint("merge"), "k", "left_semi"), "texts")
 
     def confirmed(pairs: DataFrame) -> DataFrame:
-        texts = texts_of(cut(pairs.select(F.explode(F.array("a", "b")).alias("k")).distinct(), "wanted"))
+        before = len(written())
+        texts = texts_of(pairs.select(F.explode(F.array("a", "b")).alias("k")).distinct())
         with batches_of(spark, PAIR_ROWS):
             found = cut(verified(pairs, texts, percent), "links")
-        release(spark, len(written()) - 3, (written()[-1],))
+        release(spark, before, (written()[-1],))
         return found
 
     def contents(wanted: DataFrame) -> DataFrame:
