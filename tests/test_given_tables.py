@@ -10,6 +10,7 @@ from .test_engine import TABLES, plain
 SMALL, LARGER = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
 MOVED = [
     "assign_uniform",
+    "bisect_blocks",
 ]
 
 
