@@ -11,6 +11,7 @@ SMALL, LARGER = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
 MOVED = [
     "assign_uniform",
     "bisect_blocks",
+    "bisection_limits",
 ]
 
 
