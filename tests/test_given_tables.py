@@ -12,6 +12,7 @@ MOVED = [
     "assign_uniform",
     "bisect_blocks",
     "bisection_limits",
+    "cosine_decay",
 ]
 
 
