@@ -13,6 +13,7 @@ MOVED = [
     "bisect_blocks",
     "bisection_limits",
     "cosine_decay",
+    "created_cells",
 ]
 
 
