@@ -14,6 +14,7 @@ MOVED = [
     "bisection_limits",
     "cosine_decay",
     "created_cells",
+    "curve_path",
 ]
 
 
