@@ -15,6 +15,7 @@ MOVED = [
     "cosine_decay",
     "created_cells",
     "curve_path",
+    "diff_null_safe",
 ]
 
 
