@@ -16,6 +16,7 @@ MOVED = [
     "created_cells",
     "curve_path",
     "diff_null_safe",
+    "epoch_balance_moving",
 ]
 
 
