@@ -17,6 +17,7 @@ MOVED = [
     "curve_path",
     "diff_null_safe",
     "epoch_balance_moving",
+    "epoch_texec_moving",
 ]
 
 
