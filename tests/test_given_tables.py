@@ -18,6 +18,7 @@ MOVED = [
     "diff_null_safe",
     "epoch_balance_moving",
     "epoch_texec_moving",
+    "grain_count",
 ]
 
 
