@@ -19,6 +19,7 @@ MOVED = [
     "epoch_balance_moving",
     "epoch_texec_moving",
     "grain_count",
+    "heun_step",
 ]
 
 
