@@ -20,6 +20,7 @@ MOVED = [
     "epoch_texec_moving",
     "grain_count",
     "heun_step",
+    "hilbert_cells",
 ]
 
 
