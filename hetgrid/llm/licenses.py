@@ -10,8 +10,8 @@ template)``.  A unit is laid only against templates whose size lets it reach the
 ``MOST_TEMPLATES`` rows, which is checked before it is broadcast.
 
 A unit that reaches the threshold shares so many of a template's bigrams that of any few more than
-the rest at least one is there.  For each template such few are chosen, those with the longest
-words, and a text that holds none of these words is left out before it is cut up; no match is lost.
+the rest at least one is there.  For each template such few are chosen, the longest ones, and a text
+or line that holds none of these bigrams is left out before it is cut up; no match is lost.
 
 For windows, a text that matches a template as a whole is done, and words of lines that match it are
 blanked.  Best windows begin and end with a bigram of the template, as cutting others off never lowers
@@ -25,6 +25,8 @@ read.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -64,6 +66,16 @@ def notices(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame([(n, *row) for n, row in enumerate(NOTICES)], "template_id int, license string, text string")
 
 
+def _let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """``body`` of a value that is computed once, however often ``body`` names it."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
+def _with(df: DataFrame, name: str, value: Column) -> DataFrame:
+    """``df`` with one more column, which later filters read and do not compute again."""
+    return df.select("*", F.explode(F.array(value)).alias(name))
+
+
 def words_of(text: Column) -> Column:
     """The words of a normalised text."""
     return F.filter(F.split(F.lower(text), r"[^\p{L}\p{N}]+", -1), lambda w: w != "")
@@ -77,7 +89,7 @@ def pairs_of(words: Column) -> Column:
 
 def bigrams(text: Column) -> Column:
     """The distinct word bigrams of a normalised text."""
-    return F.array_distinct(pairs_of(words_of(text)))
+    return _let(words_of(text), lambda w: F.array_distinct(pairs_of(w)))
 
 
 def units(docs: DataFrame) -> DataFrame:
@@ -87,16 +99,24 @@ def units(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", F.posexplode(every).alias("unit", "text"))
 
 
-def needed_words(templates: list[list[str]], percent: int) -> list[str]:
-    """Words of which any text with a match holds one; ``templates`` are lists of bigrams."""
-    words = set()
+def needed_bigrams(templates: list[list[str]], percent: int) -> list[str]:
+    """Bigrams of which any text with a match holds one; ``templates`` are lists of bigrams."""
+    needed = set()
     for t in templates:
         b = len(t)
         least_unit = -(-b * percent // (200 - percent))
         least_shared = -(-percent * (least_unit + b) // 200)
-        longest = [max(x.split(" "), key=len) for x in t]
-        words.update(sorted(longest, key=lambda w: (-len(w), w))[: b - least_shared + 1])
-    return sorted(words)
+        needed.update(sorted(t, key=lambda x: (-len(x), x))[: b - least_shared + 1])
+    return sorted(needed)
+
+
+def hint(text: Column, needed: list[str]) -> Column:
+    """Whether a text holds one of the bigrams; alternatives are tried where a word begins only."""
+    if not needed:
+        return F.lit(False)
+    part = r"[^\p{L}\p{N}]"
+    every = "|".join(x.replace(" ", part + "+") for x in needed)
+    return F.lower(text).rlike(f"(?:^|{part})(?:{every})(?:{part}|$)")
 
 
 def _reaches(shared: Column, a: Column, b: Column, percent: int) -> Column:
@@ -111,20 +131,20 @@ def windows(docs: DataFrame, known: DataFrame, every: list[str], percent: int) -
     b = F.size("t")
     least = F.ceil(b * percent / F.lit(200 - percent)).cast("int")
     most = F.floor(b * (200 - percent) / F.lit(percent)).cast("int")
-    held = docs.select("doc_id", "text", bigrams(whole("text")).alias("d"))
-    held = held.select("doc_id", "text", F.size("d").alias("n"), F.array_intersect("d", F.lit(every)).alias("d")).where(F.size("d") > 0)
-    met = held.join(F.broadcast(known), F.size(F.array_intersect("d", "t")) >= least)
-    met = met.where(~_reaches(F.size(F.array_intersect("d", "t")), F.col("n"), b, percent)).drop("d", "n")
+    held = _with(docs.select("doc_id", "text"), "d", bigrams(whole("text")))
+    held = _with(held.withColumn("n", F.size("d")), "own", F.array_intersect("d", F.lit(every))).drop("d").where(F.size("own") > 0)
+    met = _with(held.join(F.broadcast(known)), "shared", F.size(F.array_intersect("own", "t")))
+    met = met.where((F.col("shared") >= least) & ~_reaches(F.col("shared"), F.col("n"), b, percent))
 
     def blanked(line: Column) -> Column:
-        own = F.array(F.struct(words_of(line).alias("w"), bigrams(line).alias("u")))
+        own = lambda w: F.struct(w.alias("w"), F.array_distinct(pairs_of(w)).alias("u"))
         matched = lambda x: _reaches(F.size(F.array_intersect(x["u"], F.col("t"))), F.size(x["u"]), b, percent)
-        return F.flatten(F.transform(own, lambda x: F.when(matched(x), F.transform(x["w"], lambda w: F.lit(""))).otherwise(x["w"])))
+        return _let(_let(words_of(line), own), lambda x: F.when(matched(x), F.transform(x["w"], lambda w: F.lit(""))).otherwise(x["w"]))
 
     words = F.flatten(F.transform(F.split(whole("text"), "\n", -1), blanked))
-    met = met.select("doc_id", "template_id", "license", "t", least.alias("least"), most.alias("most"), pairs_of(words).alias("pairs"))
+    met = _with(met.select("doc_id", "template_id", "license", "t", "text", least.alias("least"), most.alias("most")), "pairs", _let(words, pairs_of))
     places = F.filter(F.transform("pairs", lambda x, i: F.when(F.array_contains("t", x), i)), lambda i: i.isNotNull())
-    met = met.withColumn("places", places).where(F.size("places") >= F.col("least"))
+    met = _with(met.drop("text"), "places", places).where(F.size("places") >= F.col("least"))
     # a window of the least number of shared bigrams has that many places, and no more than the most
     ends = F.flatten(
         F.transform(
@@ -135,17 +155,17 @@ def windows(docs: DataFrame, known: DataFrame, every: list[str], percent: int) -
             ),
         )
     )
-    met = met.withColumn("ends", ends).where(F.size("ends") > 0)
+    met = _with(met, "ends", ends).where(F.size("ends") > 0)
 
     def sized(x: Column) -> Column:
         own = F.array(F.array_distinct(F.slice("pairs", x["start"] + 1, x["end"] - x["start"] + 1)))
         fields = lambda u: F.struct(x["start"].alias("start"), x["end"].alias("end"), F.size(F.array_intersect(u, "t")).alias("shared"), F.size(u).alias("a"))
         return F.get(F.transform(own, fields), F.lit(0))
 
-    met = met.select("doc_id", "template_id", "license", b.alias("b"), F.transform("ends", sized).alias("found"))
-    near = F.filter("found", lambda x: _reaches(x["shared"], x["a"], F.col("b"), percent))
-    order = F.transform(near, lambda x: F.struct((-2 * x["shared"] / (x["a"] + F.col("b"))).alias("less"), x["start"], x["end"], x["shared"], x["a"]))
-    met = met.select("doc_id", "template_id", "license", "b", F.array_sort(order).alias("found")).where(F.size("found") > 0)
+    met = _with(met.withColumn("b", b), "sized", F.transform("ends", sized))
+    near = F.filter("sized", lambda x: _reaches(x["shared"], x["a"], F.col("b"), percent))
+    order = F.transform("near", lambda x: F.struct((-2 * x["shared"] / (x["a"] + F.col("b"))).alias("less"), x["start"], x["end"], x["shared"], x["a"]))
+    met = _with(_with(met, "near", near), "found", F.array_sort(order)).where(F.size("found") > 0)
     apart = lambda acc, x: ~F.exists(acc, lambda y: (y["start"] <= x["end"]) & (x["start"] <= y["end"]))
     none = F.filter("found", lambda x: F.lit(False))
     best = F.aggregate("found", none, lambda acc, x: F.when(apart(acc, x), F.concat(acc, F.array(x))).otherwise(acc))
@@ -165,20 +185,19 @@ def match(docs: DataFrame, templates: DataFrame, percent: int = PERCENT) -> Data
     held = known.limit(MOST_TEMPLATES + 1).collect()
     if len(held) > MOST_TEMPLATES:
         raise ValueError(f"more than {MOST_TEMPLATES} templates")
-    words = needed_words([r["t"] for r in held], percent)
-    hint = F.lower("text").rlike("|".join(words)) if words else F.lit(False)
-    docs = cut(docs.select("doc_id", "text").where(hint), "hinted")
+    needed = needed_bigrams([r["t"] for r in held], percent)
+    docs = cut(docs.select("doc_id", "text").where(hint(F.col("text"), needed)), "hinted")
     sizes = [len(r["t"]) for r in held]
     every = sorted({x for r in held for x in r["t"]})
     # the two sizes may differ by this factor at most
     low = min(sizes, default=1) * percent // (200 - percent)
     high = -(-max(sizes, default=0) * (200 - percent) // percent)
     text = F.col("text")
-    each = units(docs)
-    each = each.select("doc_id", "unit", bigrams(text).alias("u")).where(F.size("u").between(max(1, low), high))
+    each = units(docs).where(hint(text, needed))
+    each = _with(each, "u", bigrams(text)).where(F.size("u").between(max(1, low), high))
     a, b = F.size("u"), F.size("t")
     near = percent * (a + b) <= 200 * F.least(a, b)
     shared = F.size(F.array_intersect("u", "t"))
-    met = each.join(F.broadcast(known), near).withColumn("shared", shared).where(_reaches(F.col("shared"), a, b, percent))
+    met = _with(each.join(F.broadcast(known), near), "shared", shared).where(_reaches(F.col("shared"), a, b, percent))
     found = _rows(met, F.col("unit"), F.col("shared"), a, b)
     return found.unionByName(windows(docs, known, every, percent)) if every else found
