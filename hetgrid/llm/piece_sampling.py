@@ -8,8 +8,8 @@ total weight.  The draws are a counter-based hash of the row key, so a row's seg
 same in any partitioning, batch or retry.
 
 No piece reaches over a word start or a line feed, so the lattice falls apart into words: each
-distinct word is filtered once and remembered, and all words of a batch are sampled together in
-numpy steps.  Decoding joins the pieces' bytes and gives the text back exactly; a literal word-start
+distinct word is filtered once and remembered, and all words of a batch are filtered and sampled
+together in numpy steps; long words, and those whose weights need a scale, are filtered alone.  Decoding joins the pieces' bytes and gives the text back exactly; a literal word-start
 sign in the text is spelled in bytes, so it is not taken for a blank.
 
 Cases: a null text gives null ids, an empty text none; a null key counts as a key of its own;
@@ -31,6 +31,12 @@ from pyspark.sql import DataFrame
 ALPHA = 1.0
 #: Lattice nodes that a worker remembers before it starts anew, and characters sampled together.
 NODES, CHUNK_CHARS = 5_000_000, 600_000
+#: Characters of a word that is filtered together with others.
+TOGETHER = 200
+#: A smaller weight of a place is scaled up.
+LEAST = 1e-200
+#: A sign behind each word that is in no text.
+BEHIND = 0x110000
 START = "▁"
 #: A literal word-start sign while a text is cut up; never in valid text.
 LITERAL = "\udfff"
@@ -65,6 +71,47 @@ def vocabulary(path: str) -> tuple[dict[str, int], list[float], list[bytes], lis
     return pieces, ranks, spelled, of_byte
 
 
+class Tree:
+    """The letter tree of pieces in flat arrays: the branch behind a branch and a letter, and a branch's piece or -1."""
+
+    def __init__(self, pieces: dict[str, int]):
+        self.root, steps, numbers = np.full(BEHIND + 1, -1, np.int32), {}, []
+        for text, number in pieces.items():
+            at = -1
+            for letter in map(ord, text):
+                at = steps.setdefault((at, letter), len(numbers))
+                if at == len(numbers):
+                    numbers.append(-1)
+            numbers[at] = number
+        self.number, self.plain = np.array(numbers, np.int32), np.full((len(numbers), 128), -1, np.int32)
+        rest = []
+        for (at, letter), to in steps.items():
+            if at < 0:
+                self.root[letter] = to
+            elif letter < 128:
+                self.plain[at, letter] = to
+            else:
+                rest.append((at << 21 | letter, to))
+        rest.sort()
+        self.keys = np.array([k for k, _ in rest] + [np.iinfo(np.int64).max], np.int64)
+        self.to = np.array([to for _, to in rest] + [-1], np.int32)
+
+    def step(self, at: np.ndarray, letter: np.ndarray) -> np.ndarray:
+        """The branches behind ``at``, -1 where there is none."""
+        out = self.plain[at, np.minimum(letter, 127)]
+        other = np.flatnonzero(letter > 127)
+        if len(other):
+            key = at[other].astype(np.int64) << 21 | letter[other]
+            spot = np.searchsorted(self.keys, key)
+            out[other] = np.where(self.keys[spot] == key, self.to[spot], -1)
+        return out
+
+
+@lru_cache(maxsize=2)
+def tree_of(path: str) -> Tree:
+    return Tree(vocabulary(path)[0])
+
+
 class Ends(dict):
     """End nodes by word; a new word is filtered when it is asked for."""
 
@@ -89,6 +136,7 @@ class Lattice:
         self.pieces, ranks, self.spelled, self.of_byte = vocabulary(path)
         last = max((r for r in ranks if r < 1e8), default=1.0)
         self.weight = [(min(r, last) + 1) ** -alpha for r in ranks]
+        self.weights, self.flat_tree = np.array(self.weight), tree_of(path)
         self.fallback = (last + 2) ** -alpha
         #: letter tree of the pieces: (id or -1, further letters) by letter
         self.tree: dict = {}
@@ -120,12 +168,73 @@ class Lattice:
             self.char_ids.append([self.of_byte[b] for b in raw])
         return len(self.spelled) + number, len(raw)
 
+    def _hangs(self, word: str) -> bool:
+        """Whether a word is one that ends with a letter and a closing sign."""
+        return word[-1] in self.closing and len(word) > 1 and word[-2].isalpha()
+
+    def _filter_all(self, words: list[str]) -> None:
+        """Filter and remember words of up to ``TOGETHER`` characters; sums are made in the order of ``_filter``.
+
+        Words whose weights need a scale are not remembered.
+        """
+        sizes = np.array(list(map(len, words)), np.int64)
+        starts = np.cumsum(sizes + 1) - (sizes + 1)
+        slots = int(sizes.sum()) + len(words)
+        letter = np.full(slots, BEHIND, np.int64)
+        at = np.delete(np.arange(slots), starts + sizes)
+        letter[at] = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), np.uint32)
+        tree = self.flat_tree
+        branch = tree.root[letter[at]]
+        number = np.where(branch >= 0, tree.number[branch], -1)
+        bare = np.flatnonzero(number < 0)
+        piece, weight = number.copy(), self.weights[number]
+        if len(bare):
+            chars, of = np.unique(letter[at[bare]], return_inverse=True)
+            spelled = [self.spelling(chr(c)) for c in chars.tolist()]
+            piece[bare] = np.array([x for x, _ in spelled], np.int32)[of]
+            weight[bare] = np.array([self.fallback**size for _, size in spelled])[of]
+        edges = [(at, at + 1, piece, weight)]
+        # a sign that has no piece of its own begins longer ones only where the tree goes on, as in ``_filter``
+        live = np.flatnonzero(branch >= 0)
+        source, branch, end = at[live], branch[live], at[live] + 1
+        while len(source):
+            branch = tree.step(branch, letter[end])
+            on = np.flatnonzero(branch >= 0)
+            source, branch, end = source[on], branch[on], end[on] + 1
+            number = tree.number[branch]
+            found = np.flatnonzero(number >= 0)
+            edges.append((source[found], end[found], number[found], self.weights[number[found]]))
+        source, end, piece, weight = (np.concatenate(x) for x in zip(*edges, strict=True))
+        total, run = np.zeros(slots), np.empty(len(source))
+        total[starts] = 1.0
+        place = source - np.repeat(starts, sizes + 1)[source]
+        order = np.argsort(place, kind="stable")
+        bounds = np.searchsorted(place[order], np.arange(int(sizes.max()) + 1))
+        for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
+            # from one place of a word each edge leads to another place
+            here = order[a:b]
+            run[here] = total[end[here]] = total[end[here]] + total[source[here]] * weight[here]
+        order = np.lexsort((source, end))
+        source, end, piece = source[order], end[order], piece[order]
+        with np.errstate(invalid="ignore", divide="ignore"):
+            share = run[order] / total[end]
+        many = np.bincount(end, minlength=slots)
+        first = len(self.piece) + np.cumsum(many) - many
+        first[starts] = -1
+        self.first.frombytes(first.astype(np.int32).tobytes())
+        self.share.frombytes(share.tobytes())
+        self.source.frombytes((self.nodes + source).astype(np.int32).tobytes())
+        self.piece.frombytes(piece.astype(np.int32).tobytes())
+        fits = np.minimum.reduceat(total, starts) >= LEAST
+        self.ends.update((w, e) for w, e, f in zip(words, (self.nodes + starts + sizes).tolist(), fits.tolist(), strict=True) if f)
+        self.nodes += slots
+
     def _filter(self, word: str) -> int:
         """Weights are kept as plain products; a long word is scaled as it goes.
 
         A closing sign hangs on the lattice of the word before it.
         """
-        if word[-1] in self.closing and len(word) > 1 and word[-2].isalpha():
+        if self._hangs(word):
             before, edges = self.ends[word[:-1]], len(self.piece)
             self.first.append(edges)
             self.share.append(1.0)
@@ -139,7 +248,7 @@ class Lattice:
         total[0] = 1.0
         for i in range(n):
             here = total[i]
-            if here < 1e-200:
+            if here < LEAST:
                 # nothing reaches further than the longest piece, so only these places need the scale
                 for j in range(i, min(n, i + self.longest) + 1):
                     total[j] *= 1e200
@@ -185,12 +294,17 @@ class Lattice:
         """Ids of each text, drawn from its seed."""
         if self.nodes > NODES:
             self.reset()
-        ends: list[int] = []
+        words: list[str] = []
         counts = []
         for text in texts:
-            words = WORDS.findall(START + text.replace(START, LITERAL).replace(" ", START)) if text else []
-            ends.extend(map(self.ends.__getitem__, words))
-            counts.append(len(words))
+            before = len(words)
+            if text:
+                words += WORDS.findall(START + text.replace(START, LITERAL).replace(" ", START))
+            counts.append(len(words) - before)
+        new = {w[:-1] if self._hangs(w) else w for w in set(words) if w not in self.ends}
+        if new := [w for w in new if len(w) <= TOGETHER and w not in self.ends]:
+            self._filter_all(new)
+        ends = list(map(self.ends.__getitem__, words))
         first, share = np.frombuffer(self.first, np.int32), np.frombuffer(self.share, np.float64)
         source, piece = np.frombuffer(self.source, np.int32), np.frombuffer(self.piece, np.int32)
         node, counts = np.array(ends, np.int64), np.array(counts, np.int64)

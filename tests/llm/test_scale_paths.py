@@ -7,9 +7,10 @@ from hetgrid import _tokenizer_assets
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from hetgrid.llm import packing, quality, toxicity
+from hetgrid.llm import packing, piece_sampling, quality, toxicity
 
 WORD_BPE = _tokenizer_assets.path("word_bpe_49k.json")
+PIECES = _tokenizer_assets.path("piece_bpe_32k.model")
 
 
 def texts_of(seed, many):
@@ -83,3 +84,20 @@ def test_the_shipped_weight_lowers_the_score_of_a_mere_mention():
         pairs.update(toxicity.swaps(t))
     plain, fair = (toxicity.fit_rows(sets, np.array(marks), pairs, (150, 450), counterfactual=w).scorer() for w in (0.0, toxicity.COUNTERFACTUAL))
     assert fair("women filler1 filler2") < plain("women filler1 filler2")
+
+
+def test_words_filtered_together_have_the_lattices_of_words_filtered_alone(monkeypatch):
+    texts = ["a word, another word. Two  blanks ▁ literal", "①é中😀" * 40, "x" * 500 + " y", "12,345 line\nfeed!?", "", "\udc80 odd"]
+    alone = []
+    one = piece_sampling.Lattice._filter
+    monkeypatch.setattr(piece_sampling.Lattice, "_filter", lambda self, word: alone.append(word) or one(self, word))
+    drawn = []
+    for most in (0, 6, 200):
+        monkeypatch.setattr(piece_sampling, "TOGETHER", most)
+        lattice = piece_sampling.Lattice(PIECES)
+        alone.clear()
+        drawn.append([lattice.sample(texts, list(range(k, k + len(texts)))) for k in range(50)])
+        lattice.sample(["plain"], [1])
+    assert all(np.array_equal(a, b) for other in drawn[1:] for x, y in zip(drawn[0], other, strict=True) for a, b in zip(x, y, strict=True))
+    # only a long word, one that needs a scale and those with a closing sign are left to themselves
+    assert sorted(alone) == sorted(["▁word,", "▁word.", "▁" + "x" * 500, "▁" + "①é中😀" * 40])
